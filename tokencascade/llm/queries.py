@@ -6,12 +6,16 @@ from collections.abc import Callable
 
 from pyspark.sql import DataFrame, SparkSession
 
-from . import mixing, near_duplicates, quality_rules
+from . import bpe, mixing, near_duplicates, quality_rules, secret_scan, suffix_dedup, topk_search
 
 _MODULES = {
     "op1_mix_sources": mixing,
     "op2_near_duplicates": near_duplicates,
+    "op3_secret_scan": secret_scan,
+    "op4_suffix_dedup": suffix_dedup,
     "op5_quality_rules": quality_rules,
+    "op6_topk_search": topk_search,
+    "op9_bpe": bpe,
 }
 
 
