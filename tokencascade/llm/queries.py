@@ -6,7 +6,7 @@ from collections.abc import Callable
 
 from pyspark.sql import DataFrame, SparkSession
 
-from . import bpe, mixing, near_duplicates, quality_rules, secret_scan, suffix_dedup, topk_search
+from . import bpe, html_extract, language_id, mixing, near_duplicates, quality_rules, secret_scan, suffix_dedup, topk_search, toxicity
 
 _MODULES = {
     "op1_mix_sources": mixing,
@@ -15,7 +15,10 @@ _MODULES = {
     "op4_suffix_dedup": suffix_dedup,
     "op5_quality_rules": quality_rules,
     "op6_topk_search": topk_search,
+    "op7_html_extract": html_extract,
+    "op8_toxicity": toxicity,
     "op9_bpe": bpe,
+    "op10_language_id": language_id,
 }
 
 
