@@ -110,8 +110,11 @@ def keep(docs: DataFrame, bad_rate: float = 0.5) -> DataFrame:
     hosts = materialize(host_rates(measure(docs)), "hosts").select(F.col("host").alias("_h"), "rate")
     if hosts.limit(BROADCAST_HOSTS + 1).count() <= BROADCAST_HOSTS:
         hosts = F.broadcast(hosts)
-    out = measure(docs, carry=True).join(hosts, F.col("host").eqNullSafe(F.col("_h")), "left")
-    return out.where(~(F.col("base_failed") | ((F.col("rate") > bad_rate) & soft_failed()))).select("_row.*")
+    # a filter is not pushed below a non-deterministic column, where it would repeat the nested rule expressions
+    measured = measure(docs, carry=True).withColumn("_barrier", F.rand())
+    out = measured.join(hosts, F.col("host").eqNullSafe(F.col("_h")), "left")
+    bad = F.col("base_failed") | ((F.col("rate") > bad_rate) & soft_failed())
+    return out.where(~bad & (F.col("_barrier") >= 0)).select("_row.*")
 
 
 SQL = r"""
