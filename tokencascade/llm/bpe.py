@@ -23,12 +23,13 @@ import json
 import re
 import unicodedata
 
+import numpy as np
 import pyarrow as pa
 import regex
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-REMEMBERED = 300_000
+REMEMBERED = 800_000
 BATCH_CHARS = 1_500_000
 #: White space as Unicode defines it; Python's own split also takes the four separators 1C to 1F.
 _SPACE = "\t\n\x0b\x0c\r \x85\xa0  -     　"
@@ -53,39 +54,41 @@ class Vocabulary:
         ids = whole["model"]["vocab"]
         end = whole["model"]["end_of_word_suffix"]
         self.text = {i: t for t, i in ids.items()} | {x["id"]: x["content"] for x in whole["added_tokens"]}
+        self.number = {i: str(i) for i in self.text}
         self.special = {x["content"]: x["id"] for x in whole["added_tokens"]}
         letters = byte_letters()
-        self.inner, self.last = [ids[c] for c in letters], [ids[c + end] for c in letters]
-        self.merges = {}
-        for rank, pair in enumerate(whole["model"]["merges"]):
+        self.inner, self.last = (np.array([ids[c + e] for c in letters], np.int64) for e in ("", end))
+        self.pairs = []  # by rank: left, right, merged
+        for pair in whole["model"]["merges"]:
             a, b = pair if isinstance(pair, list) else pair.split(" ")
-            self.merges.setdefault((ids[a], ids[b]), (rank, ids[a + b]))
+            self.pairs.append((ids[a], ids[b], ids[a + b]))
+        self.merges = {a << 16 | b: r for r, (a, b, _) in reversed([*enumerate(self.pairs)])}
+        self.keys = np.array(sorted(self.merges), np.int64)
+        self.ranks = np.array([self.merges[k] for k in self.keys.tolist()], np.int64)
 
 
 def encode_pieces(pieces: list[str], v: Vocabulary) -> list[list[int]]:
     """Token ids of each piece; all pieces share one pair index."""
-    symbol: list[int] = []
-    start = []
-    for p in pieces:
-        data = p.encode("utf-8", "surrogatepass")
-        start.append(len(symbol))
-        symbol += [v.inner[b] for b in data[:-1]]
-        symbol.append(v.last[data[-1]])
-    start.append(len(symbol))
-    n = len(symbol)
-    after, before = list(range(1, n + 1)), list(range(-1, n - 1))
-    for s in start[:-1]:
-        before[s] = -1
-    for s in start[1:]:
-        after[s - 1] = -1
-    merges, places, pairs = v.merges, {}, {}
-    for i in range(n):
-        if (j := after[i]) > 0 and (found := merges.get((symbol[i], symbol[j]))):
-            if found[0] in places:
-                places[found[0]].append(i)
-            else:
-                places[found[0]] = [i]
-                pairs[found[0]] = (symbol[i], symbol[j], found[1])
+    if not pieces:
+        return []
+    data = [p.encode("utf-8", "surrogatepass") for p in pieces]
+    start = np.cumsum([0, *map(len, data)])
+    letters = np.frombuffer(b"".join(data), np.uint8)
+    first = v.inner[letters]
+    first[start[1:] - 1] = v.last[letters[start[1:] - 1]]
+    n = len(first)
+    after, before = np.arange(1, n + 1), np.arange(-1, n - 1)
+    after[start[1:] - 1] = before[start[:-1]] = -1
+    key = first[:-1] << 16 | first[1:]
+    at = np.minimum(np.searchsorted(v.keys, key), len(v.keys) - 1)
+    spots = np.flatnonzero((v.keys[at] == key) & (after[:-1] > 0))
+    ranks = v.ranks[at[spots]]
+    order = np.argsort(ranks, kind="stable")
+    spots, ranks = spots[order], ranks[order]
+    cuts = np.flatnonzero(np.diff(ranks, prepend=-1))
+    places = {r: x.tolist() for r, x in zip(ranks[cuts].tolist(), np.split(spots, cuts[1:]), strict=True)} if len(spots) else {}
+    symbol, after, before, start = first.tolist(), after.tolist(), before.tolist(), start.tolist()
+    merges, pairs = v.merges.get, v.pairs
     heap = list(places)
     heapq.heapify(heap)
     while heap:
@@ -99,28 +102,32 @@ def encode_pieces(pieces: list[str], v: Vocabulary) -> list[list[int]]:
             if symbol[i] != a or (j := after[i]) < 0 or symbol[j] != b:
                 continue
             symbol[i], symbol[j] = new, -1
-            beyond = after[j]
-            after[i] = beyond
+            after[i] = beyond = after[j]
             lower = False
             if beyond > 0:
                 before[beyond] = i
-            for left, right in ((before[i], i), (i, beyond)):
-                if left >= 0 and right > 0 and (found := merges.get((symbol[left], symbol[right]))):
-                    r = found[0]
-                    if r == rank:
-                        lower = True
+                if (r := merges(new << 16 | symbol[beyond])) is not None:
                     if r in places:
-                        places[r].append(left)
+                        places[r].append(i)
                     else:
-                        places[r] = [left]
-                        pairs[r] = (symbol[left], symbol[right], found[1])
+                        places[r] = [i]
                         heapq.heappush(heap, r)
-                    lower |= r < rank
+                    lower = r <= rank
+            if (left := before[i]) >= 0 and (r := merges(symbol[left] << 16 | new)) is not None:
+                if r in places:
+                    places[r].append(left)
+                else:
+                    places[r] = [left]
+                    heapq.heappush(heap, r)
+                lower |= r <= rank
             if lower:
                 places.setdefault(rank, []).extend(spots[k + 1 :])
                 heapq.heappush(heap, rank)
                 break
-    return [[x for x in symbol[s:e] if x >= 0] for s, e in zip(start, start[1:], strict=False)]
+    alive = np.array(symbol, np.int64)
+    ends = np.cumsum(alive >= 0)[np.array(start[1:]) - 1].tolist()
+    ids = alive[alive >= 0].tolist()
+    return [ids[s:e] for s, e in zip([0, *ends], ends, strict=False)]
 
 
 class Encoder:
@@ -151,14 +158,25 @@ class Encoder:
         return out
 
     def learn(self, chunks: set[str]) -> None:
-        new = [c for c in chunks if c not in self.ids]
-        split = [[] if c[0] == " " else _PIECE.findall(c) for c in new]
-        pieces = list({p for ps in split for p in ps})
-        coded = dict(zip(pieces, encode_pieces(pieces, self.v), strict=True))
-        for c, ps in zip(new, split, strict=True):
-            ids = [self.v.special[c[1:]]] if c[0] == " " else [i for p in ps for i in coded[p]]
-            self.ids[c] = " ".join(map(str, ids))
-            self.texts[c] = " ".join([self.v.text[i] for i in ids])
+        """Encode chunks not met before. A piece is also a chunk of its own, so pieces are remembered alike."""
+        ids, texts, number, said = self.ids, self.texts, self.v.number, self.v.text
+        several, pieces = [], set()
+        for c in chunks:
+            if c not in ids:
+                if c[0] == " ":
+                    ids[c], texts[c] = number[self.v.special[c[1:]]], c[1:]
+                    continue
+                found = _PIECE.findall(c)
+                if len(found) > 1:
+                    several.append((c, found))
+                pieces.update(found)
+        pieces = [p for p in pieces if p not in ids]
+        for p, coded in zip(pieces, encode_pieces(pieces, self.v), strict=True):
+            ids[p] = " ".join([number[i] for i in coded])
+            texts[p] = " ".join([said[i] for i in coded])
+        for c, found in several:
+            ids[c] = " ".join([ids[p] for p in found])
+            texts[c] = " ".join([texts[p] for p in found])
 
     def encode(self, texts: list[str | None]) -> list[tuple[str, str]]:
         """(ids joined by a space, decoded text) of each text."""
