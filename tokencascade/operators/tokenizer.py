@@ -52,9 +52,9 @@ def with_spacing(df: DataFrame, text_col: str = "text", keys: tuple[str, ...] =
     out = out.withColumn("_ends", F.aggregate(chunk_ends, F.array(F.lit(0)), lambda a, n: F.concat(a, F.array(F.element_at(a, -1) + n))))
     sizes = F.transform("tokens", lambda t: F.length(F.regexp_replace(t["token"], r"[\s\u00a0]+", "")))
     out = out.withColumn("_at", F.slice(F.aggregate(sizes, F.array(F.lit(0)), lambda a, n: F.concat(a, F.array(F.element_at(a, -1) + n))), 2, F.greatest(F.size("tokens"), F.lit(1))))
-    out = out.withColumn("tokens", F.transform("tokens", lambda t, i: F.struct(t["token"].alias("token"), t["token_class"].alias("token_class"), F.array_contains("_ends", F.get("_at", i)).alias("space_after"))))
-    rows = out.select(*keys, F.posexplode_outer("tokens").alias("token_no", "t")).where("t is not null")
-    return rows.select(*keys, "token_no", "t.token", "t.token_class", "t.space_after")
+    rows = out.select(*keys, "_ends", F.posexplode_outer(F.arrays_zip("tokens", "_at")).alias("token_no", "t")).where("t.tokens is not null")
+    # the generator keeps the offsets' expressions from being moved into a lambda, where each token would repeat them
+    return rows.select(*keys, "token_no", F.col("t.tokens.token").alias("token"), F.col("t.tokens.token_class").alias("token_class"), F.array_contains("_ends", F.col("t._at")).alias("space_after"))
 
 
 def detokenize(tokens: DataFrame, keys: tuple[str, ...] = ("doc_id",)) -> DataFrame:
