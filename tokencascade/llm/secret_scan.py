@@ -54,16 +54,17 @@ _NLOGN = [0.0] + [n * math.log2(n) for n in range(1, WINDOW + 1)]
 def window_entropies(text: str, width: int = WINDOW) -> list[float]:
     """Shannon entropy, in bits a character, of each window of ``width`` characters, by incremental counts."""
     counts: dict[str, int] = {}
+    nlogn = _NLOGN if width == WINDOW else [0.0] + [n * math.log2(n) for n in range(1, width + 1)]
     total, out = 0.0, []
     for i, c in enumerate(text):
-        n = counts.get(c, 0)
-        counts[c] = n + 1
-        total += _NLOGN[n + 1] - _NLOGN[n]
         if i >= width:
             gone = text[i - width]
             n = counts[gone]
             counts[gone] = n - 1
-            total += _NLOGN[n - 1] - _NLOGN[n]
+            total += nlogn[n - 1] - nlogn[n]
+        n = counts.get(c, 0)
+        counts[c] = n + 1
+        total += nlogn[n + 1] - nlogn[n]
         if i >= width - 1:
             out.append(math.log2(width) - total / width)
     return out

@@ -76,18 +76,24 @@ def expressions(some: list[bytes]) -> tuple[np.ndarray, np.ndarray]:
 class Model:
     """Log-likelihood ratios of known expressions, sorted by hash, and of an unknown one."""
 
-    def __init__(self, counted: list[tuple[bytes, int, int]]):
-        """counted: (word, toxic documents, ordinary documents)."""
-        if not counted:
+    def __init__(self, some: list[bytes], toxic: np.ndarray, plain: np.ndarray):
+        """Words with the numbers of toxic and of ordinary documents that hold each."""
+        if not some:
             self.hash, self.ratio, self.unknown = np.empty(0, np.uint64), np.empty(0, np.float32), 0.0
             return
-        found, owner = expressions([w for w, _, _ in counted])
+        found, counts = [], ([], [])
+        for at in range(0, len(some), 50_000):  # keeps the working arrays small
+            h, owner = expressions(some[at : at + 50_000])
+            found.append(h)
+            counts[0].append(toxic[at + owner].astype(np.float32))
+            counts[1].append(plain[at + owner].astype(np.float32))
+        found = np.concatenate(found)
         self.hash, at = np.unique(found, return_inverse=True)
         shared = np.bincount(at).astype(float)
         shared /= shared.sum() + 1
         logs = []
-        for k in (1, 2):
-            count = np.bincount(at, np.array([c[k] for c in counted], float)[owner])
+        for parts in counts:
+            count = np.bincount(at, np.concatenate(parts))
             back = DISCOUNT * max(1, (count > 0).sum())
             logs.append((np.log(np.maximum(count - DISCOUNT, 0) + back * shared) - math.log(max(count.sum(), 1)), math.log(back / max(count.sum(), 1))))
         self.ratio = (logs[0][0] - logs[1][0]).astype(np.float32)
@@ -169,7 +175,7 @@ def _counted(batches):
         yield pa.RecordBatch.from_arrays([pa.array(every, pa.binary()), pa.array([counts[0][w] for w in every], pa.int64()), pa.array([counts[1][w] for w in every], pa.int64())], names=["w", "toxic", "plain"])
 
 
-def train(docs: DataFrame, labels: DataFrame, model_docs: int = 3000, fit_docs: int = 1500):
+def train(docs: DataFrame, labels: DataFrame, model_docs: int = 2000, fit_docs: int = 1000):
     """(Model, coefficients) from bounded samples of the labelled rows outside the held-out third."""
     spark = docs.sparkSession
     known = labels.where(F.col("toxic").isin(0, 1) & F.col("doc_id").isNotNull() & (remainder("doc_id") != 1)).select("doc_id", F.col("toxic").cast("int").alias("label"), remainder("doc_id").alias("part"))
@@ -183,8 +189,9 @@ def train(docs: DataFrame, labels: DataFrame, model_docs: int = 3000, fit_docs:
     picks = materialize(picks, "picks")  # at most 3 * (model_docs + fit_docs) short rows
     sample = materialize(docs.select("doc_id", "text").join(F.broadcast(picks), "doc_id"), "sample")
     counted = sample.where("part = 0").select("label", "text").mapInArrow(_counted, "w binary, toxic long, plain long").groupBy("w").agg(F.sum("toxic").alias("toxic"), F.sum("plain").alias("plain"))
-    table = counted.toArrow().to_pydict()
-    model = Model(list(zip(table["w"], table["toxic"], table["plain"], strict=True)))
+    table = counted.toArrow()
+    model = Model(table["w"].to_pylist(), table["toxic"].to_numpy(), table["plain"].to_numpy())
+    del table
     shared = spark.sparkContext.broadcast(model)
 
     def measured(batches):
