@@ -8,6 +8,7 @@ from __future__ import annotations
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
+from ..sources.corpus import spread
 from .baseline import baseline_arrays
 from .examples import PLANTS
 from .tokenizer import token_arrays
@@ -30,7 +31,7 @@ def plants(spark: SparkSession) -> DataFrame:
 
 def corpus(spark: SparkSession, sf_dir: str) -> DataFrame:
     """(dataset, doc_key, token_class, category, text, gold): conversations for chat, documents for web."""
-    read = lambda t: spark.read.parquet(f"{sf_dir}/{t}.parquet")
+    read = lambda t: spread(spark.read.parquet(f"{sf_dir}/{t}.parquet"))
     cmc = read("conversations").select(F.lit("cmc").alias("dataset"), (F.col("conv_id") * 1000 + F.col("turn")).alias("doc_key"), "text")
     web = read("documents").select(F.lit("web").alias("dataset"), F.col("doc_id").alias("doc_key"), "text")
     sizes = {d: sum(p[0] == d for p in PLANTS) for d in ("cmc", "web")}

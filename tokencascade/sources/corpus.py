@@ -11,6 +11,13 @@ def load(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
     return spark.read.parquet(f"{sf_dir}/{name}.parquet")
 
 
+def spread(df: DataFrame) -> DataFrame:
+    """``df`` dealt over the cores if it comes from fewer files than there are cores: the rules are bound by CPU, and a
+    file of one row group is one task. Larger inputs are left as they are, without an exchange."""
+    cores = df.sparkSession.sparkContext.defaultParallelism
+    return df.repartition(cores) if len(df.inputFiles()) < cores else df
+
+
 def read_text(spark: SparkSession, path: str, whole: bool = False) -> DataFrame:
     """(path, text) of text files, a row a line or a row a file."""
     return spark.read.text(path, wholetext=whole).select(F.col("_metadata.file_path").alias("path"), F.col("value").alias("text"))
