@@ -1,20 +1,24 @@
 """Toxicity by two class-conditional Kneser-Ney models over word pieces.
 
-An expression is a word, or 4 or 6 of its neighbouring bytes with the word's edges. Each class keeps the number of
-sampled documents of its label that hold the expression, less a fixed discount; the mass discounted is given back through counts
+An expression is a word, or 4 or 6 of its neighbouring bytes with the word's edges. Each class keeps the number of its
+documents that hold the expression, less a fixed discount; the mass discounted is given back through counts
 that both classes share: the number of distinct words, over both, in which the expression occurs. A rare expression
 thus gets much the same probability under either class, one that only toxic documents use does not. Of a text are
 taken the log-likelihood ratio a piece (so that length cancels), and the largest ratios a piece over three neighbouring
 pieces of a word (so that a long clean text does not drown an insult). A logistic regression, fitted to labelled rows
 that the two models have not seen, turns them into a score.
 
-Labels are learned only from rows whose crc32 of the id, modulo 3, is not 1: the models from remainder 0, the regression
-from remainder 2, from samples bounded by ``model_docs`` and ``fit_docs`` a class, chosen by a hash of the id. The
-model's size follows from these bounds; it is the only thing broadcast. The weight of the classes is counted over all labels.
-
-Defined results: null and empty texts are scored like texts with no expression; null labels are not used; repeated
-rows are scored one by one; without labels of both classes every score is the share of toxic labels (0 if none); an empty
-table gives an empty result. Labels, languages, sources and ids never enter a score.
+Labels are learned only from rows whose crc32 of the id, modulo 3, is not 1. The counts of the models come from every
+labelled row of remainder 0, by grouped aggregation of distinct words and then of expressions. Expressions share
+2 ** BITS slots by hash, so the table of ratios, all that is broadcast, has one size whatever the corpus: where slots
+are shared, the rare expressions in them act as a background that grows no faster than the counts that matter. Only the
+classifier, the regression, is fitted to a sample: at most ``fit_docs`` toxic and twice as many ordinary rows of
+remainder 2, chosen by a hash of the id. The weight of the classes is counted over all labels outside the held-out third.
+
+Defined results: null and empty texts are scored like texts with no expression; null labels are not used, repeated labels
+of one document count once each; repeated rows are scored one by one; without labels of both classes every score is the
+share of toxic labels (0 if none); an empty table gives an empty result. Labels, languages, sources and ids never enter
+a score.
 """
 
 from __future__ import annotations
@@ -32,6 +36,7 @@ from .storage import materialize
 
 SIZES = (4, 6)
 DISCOUNT = 0.75
+BITS = 22
 REMEMBERED = 400_000
 _U = np.uint64
 _FLAT = bytes(c if chr(c).isalnum() or c >= 128 else 32 for c in range(256))
@@ -73,37 +78,19 @@ def expressions(some: list[bytes]) -> tuple[np.ndarray, np.ndarray]:
     return hashes[order], owners[order]
 
 
+def slots(hashes: np.ndarray) -> np.ndarray:
+    return (hashes >> _U(64 - BITS)).astype(np.int64)
+
+
 class Model:
-    """Log-likelihood ratios of known expressions, sorted by hash, and of an unknown one."""
+    """Log-likelihood ratios by slot; slots that no expression of the training rows fell into have that of an unknown one."""
 
-    def __init__(self, some: list[bytes], toxic: np.ndarray, plain: np.ndarray):
-        """Words with the numbers of toxic and of ordinary documents that hold each."""
-        if not some:
-            self.hash, self.ratio, self.unknown = np.empty(0, np.uint64), np.empty(0, np.float32), 0.0
-            return
-        found, counts = [], ([], [])
-        for at in range(0, len(some), 50_000):  # keeps the working arrays small
-            h, owner = expressions(some[at : at + 50_000])
-            found.append(h)
-            counts[0].append(toxic[at + owner].astype(np.float32))
-            counts[1].append(plain[at + owner].astype(np.float32))
-        found = np.concatenate(found)
-        self.hash, at = np.unique(found, return_inverse=True)
-        shared = np.bincount(at).astype(float)
-        shared /= shared.sum() + 1
-        logs = []
-        for parts in counts:
-            count = np.bincount(at, np.concatenate(parts))
-            back = DISCOUNT * max(1, (count > 0).sum())
-            logs.append((np.log(np.maximum(count - DISCOUNT, 0) + back * shared) - math.log(max(count.sum(), 1)), math.log(back / max(count.sum(), 1))))
-        self.ratio = (logs[0][0] - logs[1][0]).astype(np.float32)
-        self.unknown = logs[0][1] - logs[1][1]
+    def __init__(self, slot: np.ndarray, ratio: np.ndarray, unknown: float):
+        self.ratio = np.full(1 << BITS, unknown, np.float32)
+        self.ratio[slot] = ratio
 
     def look_up(self, hashes: np.ndarray) -> np.ndarray:
-        if not len(self.hash):
-            return np.zeros(len(hashes))
-        at = np.minimum(np.searchsorted(self.hash, hashes), len(self.hash) - 1)
-        return np.where(self.hash[at] == hashes, self.ratio[at], self.unknown)
+        return self.ratio[slots(hashes)].astype(float)
 
 
 class Scorer:
@@ -175,24 +162,53 @@ def _counted(batches):
         yield pa.RecordBatch.from_arrays([pa.array(every, pa.binary()), pa.array([counts[0][w] for w in every], pa.int64()), pa.array([counts[1][w] for w in every], pa.int64())], names=["w", "toxic", "plain"])
 
 
-def train(docs: DataFrame, labels: DataFrame, model_docs: int = 2000, fit_docs: int = 1000):
-    """(Model, coefficients) from bounded samples of the labelled rows outside the held-out third."""
+def _piled(batches):
+    """Words with their document counts to (slot, toxic, plain, in_words), added up over the whole partition."""
+    sums = None
+    for batch in batches:
+        some = batch.column(0).to_pylist()
+        if not some:
+            continue
+        if sums is None:
+            sums = np.zeros((3, 1 << BITS))
+        h, owner = expressions(some)
+        at = slots(h)
+        for row, weight in zip(sums, (batch.column(1).to_numpy()[owner], batch.column(2).to_numpy()[owner], None), strict=True):
+            row += np.bincount(at, weight, 1 << BITS)
+    used = np.flatnonzero(sums[2]) if sums is not None else []
+    for i in range(0, len(used), 100_000):
+        part = used[i : i + 100_000]
+        yield pa.RecordBatch.from_arrays([pa.array(part, pa.int32()), *[pa.array(row[part].astype(np.int64)) for row in sums]], names=["slot", "toxic", "plain", "in_words"])
+
+
+def fit_model(docs: DataFrame, known: DataFrame) -> Model:
+    """The ratios of all labelled rows (doc_id, label) of ``known``. Texts meet their labels by an equi-join; those of
+    other remainders are left out before it. At most 2 ** BITS rows of eight bytes reach the driver."""
+    own = docs.where(F.col("doc_id").isNotNull() & (remainder("doc_id") == 0)).select("doc_id", "text").join(known, "doc_id")
+    counted = own.select("label", "text").mapInArrow(_counted, "w binary, toxic long, plain long").groupBy("w").agg(F.sum("toxic").alias("toxic"), F.sum("plain").alias("plain"))
+    piled = counted.mapInArrow(_piled, "slot int, toxic long, plain long, in_words long").groupBy("slot").agg(*[F.sum(c).alias(c) for c in ("toxic", "plain", "in_words")])
+    piled = materialize(piled, "slots")
+    total = piled.agg(F.sum("in_words").alias("in_words"), *[f(c).alias(f"{n}_{c}") for c in ("toxic", "plain") for n, f in (("sum", F.sum), ("some", lambda c: F.count_if(F.col(c) > 0)))]).first()
+    if not total["in_words"]:
+        return Model(np.empty(0, np.int64), np.empty(0), 0.0)
+    back = {c: DISCOUNT * max(1, total[f"some_{c}"]) for c in ("toxic", "plain")}
+    mass = {c: max(1, total[f"sum_{c}"]) for c in back}
+    log = {c: F.log((F.greatest(F.col(c) - DISCOUNT, F.lit(0.0)) + back[c] * F.col("in_words") / (total["in_words"] + 1)) / mass[c]) for c in back}
+    table = piled.select("slot", (log["toxic"] - log["plain"]).cast("float").alias("ratio")).toArrow()
+    return Model(table["slot"].to_numpy(), table["ratio"].to_numpy(), math.log(back["toxic"] / mass["toxic"]) - math.log(back["plain"] / mass["plain"]))
+
+
+def train(docs: DataFrame, labels: DataFrame, fit_docs: int = 1000):
+    """(Model, coefficients): the model from all labelled rows of remainder 0, the regression from a bounded sample of
+    those of remainder 2."""
     spark = docs.sparkSession
     known = labels.where(F.col("toxic").isin(0, 1) & F.col("doc_id").isNotNull() & (remainder("doc_id") != 1)).select("doc_id", F.col("toxic").cast("int").alias("label"), remainder("doc_id").alias("part"))
     totals = {r["label"]: r["n"] for r in known.groupBy("label").agg(F.count("*").alias("n")).collect()}
     share = totals.get(1, 0) / max(1, sum(totals.values()))
-    picks = None
-    for part, most in ((0, model_docs), (2, fit_docs)):
-        for label in (0, 1):
-            own = known.where((F.col("part") == part) & (F.col("label") == label)).orderBy(F.xxhash64("doc_id"), "doc_id").limit(2 * most if label == 0 else most)
-            picks = own if picks is None else picks.union(own)
-    picks = materialize(picks, "picks")  # at most 3 * (model_docs + fit_docs) short rows
-    sample = materialize(docs.select("doc_id", "text").join(F.broadcast(picks), "doc_id"), "sample")
-    counted = sample.where("part = 0").select("label", "text").mapInArrow(_counted, "w binary, toxic long, plain long").groupBy("w").agg(F.sum("toxic").alias("toxic"), F.sum("plain").alias("plain"))
-    table = counted.toArrow()
-    model = Model(table["w"].to_pylist(), table["toxic"].to_numpy(), table["plain"].to_numpy())
-    del table
-    shared = spark.sparkContext.broadcast(model)
+    shared = spark.sparkContext.broadcast(fit_model(docs, known.where("part = 0").select("doc_id", "label")))
+    picks = [known.where((F.col("part") == 2) & (F.col("label") == label)).orderBy(F.xxhash64("doc_id"), "doc_id").limit((2 - label) * fit_docs) for label in (0, 1)]
+    picks = materialize(picks[0].union(picks[1]), "picks")  # at most 3 * fit_docs short rows
+    sample = docs.select("doc_id", "text").join(F.broadcast(picks), "doc_id")
 
     def measured(batches):
         scorer = Scorer(shared.value)
@@ -200,7 +216,7 @@ def train(docs: DataFrame, labels: DataFrame, model_docs: int = 2000, fit_docs:
             x = scorer.features(batch.column(1).to_pylist())
             yield pa.RecordBatch.from_arrays([batch.column(0), *[pa.array(x[:, k]) for k in range(FEATURES)]], names=["label", *[f"f{k}" for k in range(FEATURES)]])
 
-    rows = sample.where("part = 2").select("label", "text").mapInArrow(measured, "label int, " + ", ".join(f"f{k} double" for k in range(FEATURES))).toPandas()
+    rows = sample.select("label", "text").mapInArrow(measured, "label int, " + ", ".join(f"f{k} double" for k in range(FEATURES))).toPandas()
     y = rows["label"].to_numpy(float)
     if not 0 < y.sum() < len(y):
         return shared, np.r_[np.zeros(FEATURES), math.log(max(share, 1e-9) / max(1 - share, 1e-9))]
@@ -208,7 +224,7 @@ def train(docs: DataFrame, labels: DataFrame, model_docs: int = 2000, fit_docs:
     return shared, fit_logistic(rows.iloc[:, 1:].to_numpy(), y, weight)
 
 
-_scorers: dict[int, Scorer] = {}
+_scorers: dict[int, Scorer] = {}  # one at most: that of the last model a worker has met
 
 
 def score(docs: DataFrame, labels: DataFrame, threshold: float = 0.7, **bounds) -> DataFrame:
@@ -217,7 +233,10 @@ def score(docs: DataFrame, labels: DataFrame, threshold: float = 0.7, **bounds)
 
     def run(batches):
         model = shared.value
-        scorer = _scorers.get(id(model)) or _scorers.setdefault(id(model), Scorer(model))
+        if id(model) not in _scorers:
+            _scorers.clear()
+            _scorers[id(model)] = Scorer(model)
+        scorer = _scorers[id(model)]
         for batch in batches:
             for at in range(0, batch.num_rows, 400):
                 part = batch.slice(at, 400)
