@@ -13,16 +13,16 @@ Four kinds of evidence are taken as independent given the language:
 The first pass is written to the shared folder without page texts; sums by host and domain are pre-aggregated, so a
 host with a third of all pages is no hot group, and joined back by Spark's choice of join.
 
-The trigram model is fitted to at most ``train_docs`` labelled documents, chosen by a hash of the id over the whole
-table; it is all that is broadcast. Defined results: null or empty pages have no text evidence and null or unreadable
-addresses none of theirs, in which case the rest decides; a declared language that no labelled document has counts as
-no declaration; without labelled documents lang is null; repeated rows are judged one by one; an empty table gives an empty result.
+The trigram model counts all documents with a language, pre-aggregated in the tasks; there are at most 2 ** 24 byte
+trigrams a language, and their table is all that is broadcast. Defined results: null or empty pages have no text evidence
+and null or unreadable addresses none of theirs, in which case the rest decides; a declared language that no labelled
+document has counts as no declaration; without labelled documents lang is null; repeated rows are judged one by one; an
+empty table gives an empty result.
 """
 
 from __future__ import annotations
 
 import re
-from collections import Counter
 
 import numpy as np
 import pyarrow as pa
@@ -33,6 +33,7 @@ from .html_extract import main_text
 from .storage import materialize
 
 TEXT_WEIGHT = 60
+PENDING = 4_000_000  # trigrams that a task holds before it counts them
 DECLARED, ADDRESS = 0.9, 0.85
 HOST_WEIGHT, DOMAIN_WEIGHT = 5.0, 20.0
 SUFFIXES = {"de": "de", "at": "de", "es": "es", "mx": "es", "ar": "es", "fr": "fr", "uk": "en", "us": "en", "au": "en", "ie": "en"}
@@ -54,13 +55,14 @@ def trigrams(text: str | None) -> np.ndarray:
 class TextModel:
     """Log-probabilities of trigrams in each language, add-half smoothed, unknown ones last."""
 
-    def __init__(self, counts: list[tuple[str, int, int]]):
-        self.languages = sorted({c[0] for c in counts})
-        self.grams = np.unique([c[1] for c in counts]) if counts else np.empty(0, np.int64)
+    def __init__(self, languages: list[str], gram: np.ndarray, n: np.ndarray):
+        """The language, trigram and count of each distinct pair."""
+        self.languages = sorted(set(languages))
+        self.grams, at = np.unique(gram, return_inverse=True)
         table = np.full((len(self.grams) + 1, len(self.languages)), 0.5)
-        for lang, gram, n in counts:
-            table[np.searchsorted(self.grams, gram), self.languages.index(lang)] += n
-        self.logs = np.log(table / table.sum(0)) if len(self.languages) else table
+        number = {lang: i for i, lang in enumerate(self.languages)}
+        table[at, [number[lang] for lang in languages]] += n
+        self.logs = np.log(table / table.sum(0)).astype(np.float32) if len(self.languages) else table
 
     def evidence(self, text: str | None) -> np.ndarray:
         g = trigrams(text)
@@ -68,7 +70,7 @@ class TextModel:
             return np.zeros(len(self.languages))
         at = np.minimum(np.searchsorted(self.grams, g), len(self.grams) - 1)
         at = np.where(self.grams[at] == g, at, len(self.grams))
-        return self.logs[at].mean(0) * min(len(g), TEXT_WEIGHT)
+        return self.logs[at].mean(0, dtype=float) * min(len(g), TEXT_WEIGHT)
 
 
 def declared(page: str | None) -> str | None:
@@ -95,27 +97,34 @@ def _said(code: str, languages: list[str], right: float) -> np.ndarray:
 
 
 def _gram_counts(batches):
+    def counted(waiting: dict[str, list[np.ndarray]]):
+        for lang, some in waiting.items():
+            n = np.bincount(np.concatenate(some))
+            g = np.flatnonzero(n)
+            yield pa.RecordBatch.from_arrays([pa.array([lang] * len(g), pa.string()), pa.array(g, pa.int64()), pa.array(n[g], pa.int64())], names=["lang", "gram", "n"])
+
+    waiting, size = {}, 0
     for batch in batches:
-        counts: dict[str, Counter] = {}
-        for lang, text in zip(batch.column(0).to_pylist(), batch.column(1).to_pylist(), strict=True):
-            g, n = np.unique(trigrams(text), return_counts=True)
-            counts.setdefault(lang, Counter()).update(dict(zip(g.tolist(), n.tolist(), strict=True)))
-        rows = [(l, g, n) for l, c in counts.items() for g, n in c.items()]
-        yield pa.RecordBatch.from_arrays([pa.array([r[k] for r in rows], t) for k, t in enumerate((pa.string(), pa.int64(), pa.int64()))], names=["lang", "gram", "n"])
+        for lang, text in zip(batch.column(0), batch.column(1), strict=True):
+            g = trigrams(text.as_py())
+            waiting.setdefault(lang.as_py(), []).append(g)
+            size += len(g)
+            if size > PENDING:
+                yield from counted(waiting)
+                waiting, size = {}, 0
+    yield from counted(waiting)
 
 
-def train(docs: DataFrame, train_docs: int = 4000) -> TextModel:
-    """A model from at most ``train_docs`` of the documents (doc_id, text, lang) with a language, by hash of the id."""
-    picks = docs.where("lang is not null and doc_id is not null").select("doc_id").orderBy(F.xxhash64("doc_id"), "doc_id").limit(train_docs)
-    picks = materialize(picks, "picks").distinct()
-    sample = docs.where("lang is not null").join(F.broadcast(picks), "doc_id").select("lang", "text")
-    counts = sample.mapInArrow(_gram_counts, "lang string, gram long, n long").groupBy("lang", "gram").agg(F.sum("n").alias("n")).toArrow().to_pydict()
-    return TextModel(list(zip(counts["lang"], counts["gram"], counts["n"], strict=True)))
+def train(docs: DataFrame) -> TextModel:
+    """A model from all documents (text, lang) with a language."""
+    counts = docs.where("lang is not null").select(F.col("lang").cast("string").alias("lang"), "text").mapInArrow(_gram_counts, "lang string, gram long, n long")
+    counts = counts.groupBy("lang", "gram").agg(F.sum("n").alias("n")).toArrow()
+    return TextModel(counts["lang"].to_pylist(), counts["gram"].to_numpy(), counts["n"].to_numpy())
 
 
-def identify(pages: DataFrame, docs: DataFrame, train_docs: int = 4000) -> DataFrame:
+def identify(pages: DataFrame, docs: DataFrame) -> DataFrame:
     """(page_id, url, declared, lang, confidence) per row of pages (page_id, url, html)."""
-    shared = pages.sparkSession.sparkContext.broadcast(model := train(docs, train_docs))
+    shared = pages.sparkSession.sparkContext.broadcast(model := train(docs))
     languages = model.languages
 
     def first(batches):
