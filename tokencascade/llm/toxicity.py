@@ -182,9 +182,9 @@ def _piled(batches):
 
 
 def fit_model(docs: DataFrame, known: DataFrame) -> Model:
-    """The ratios of all labelled rows (doc_id, label) of ``known``. Texts meet their labels by an equi-join; those of
-    other remainders are left out before it. At most 2 ** BITS rows of eight bytes reach the driver."""
-    own = docs.where(F.col("doc_id").isNotNull() & (remainder("doc_id") == 0)).select("doc_id", "text").join(known, "doc_id")
+    """The ratios of all labelled rows (doc_id, label) of ``known``. Texts meet their labels by a merge join, since
+    the labels grow with the corpus; texts of other remainders are left out before it. At most 2 ** BITS rows of eight bytes reach the driver."""
+    own = docs.where(F.col("doc_id").isNotNull() & (remainder("doc_id") == 0)).select("doc_id", "text").join(known.hint("merge"), "doc_id")
     counted = own.select("label", "text").mapInArrow(_counted, "w binary, toxic long, plain long").groupBy("w").agg(F.sum("toxic").alias("toxic"), F.sum("plain").alias("plain"))
     piled = counted.mapInArrow(_piled, "slot int, toxic long, plain long, in_words long").groupBy("slot").agg(*[F.sum(c).alias(c) for c in ("toxic", "plain", "in_words")])
     piled = materialize(piled, "slots")
