@@ -6,7 +6,7 @@ on LENGTH bytes matter. The method works in three steps, each on one block or bu
 1. Cover sample. Every window of LENGTH bytes picks the position of its smallest hashed GRAM-byte string (leftmost of
    equals). Equal windows pick equal positions, so the picked positions cover every possible match, at about one byte
    in sixteen. Consecutive windows with one pick form a region. A block (a range of doc_ids, documents in order) keeps
-   each distinct (gram, region) once and sends 9 bytes for it to the bucket of the gram's hash: nothing is sent per
+   each distinct (gram, region) once and sends 12 bytes for it to the bucket of the gram's hash: nothing is sent per
    occurrence, so a passage that a third of all documents hold costs one entry a block.
 2. Ranks of the sample. A bucket sorts its entries and answers each block: this region is in an earlier block (all its
    windows are repeats), or this is the first of its kind but other regions share its gram (a tie to resolve).
@@ -40,6 +40,7 @@ from .storage import materialize
 LENGTH, GRAM = 50, 20
 STARTS = LENGTH - GRAM + 1  # windows that can pick one position
 CONTEXT = 2 * (LENGTH - GRAM) + GRAM
+ENTRY = 12  # bytes of an entry: the low 32 bits of the gram's hash and all 64 of the region's
 COVER = (0, 1, 2, 4)  # every difference modulo 8 occurs between two of these
 NULL_ID = 2**63 - 1
 _U = np.uint64
@@ -141,7 +142,7 @@ def _entries(buckets: int):
         for b in range(buckets):
             g, r = block.gram[block.bounds[b] : block.bounds[b + 1]], block.region[block.bounds[b] : block.bounds[b + 1]]
             if len(g):
-                data = (g & _U(0xFFFFFFFF)).astype("<u4").tobytes() + np.ascontiguousarray(r.astype("<u8").view(np.uint8).reshape(-1, 8)[:, :5]).tobytes()
+                data = (g & _U(0xFFFFFFFF)).astype("<u4").tobytes() + r.astype("<u8").tobytes()
                 out.append((b, int(group["block"].iloc[0]), data))
         return pd.DataFrame(out, columns=["bucket", "block", "data"])
 
@@ -151,11 +152,9 @@ def _entries(buckets: int):
 def _rank_sample(group: pd.DataFrame) -> pd.DataFrame:
     """Statuses of the entries of a bucket: 1 for a region that an earlier block has, 2 for a first one among several
     regions of its gram, else 0."""
-    counts = [len(d) // 9 for d in group["data"]]
+    counts = [len(d) // ENTRY for d in group["data"]]
     gram = np.concatenate([np.frombuffer(d, "<u4", n) for d, n in zip(group["data"], counts, strict=True)])
-    region = np.zeros((len(gram), 8), np.uint8)
-    region[:, :5] = np.concatenate([np.frombuffer(d, np.uint8, 5 * n, 4 * n).reshape(-1, 5) for d, n in zip(group["data"], counts, strict=True)])
-    region = region.view("<u8")[:, 0]
+    region = np.concatenate([np.frombuffer(d, "<u8", n, 4 * n) for d, n in zip(group["data"], counts, strict=True)])
     block = np.repeat(group["block"].to_numpy(), counts)
     order = np.lexsort((block, region, gram))
     g, r = gram[order], region[order]
@@ -315,7 +314,7 @@ def remove_repeats(docs: DataFrame, id_col: str = "doc_id", text_col: str = "tex
     docs = docs.select(F.coalesce(F.col(id_col).cast("long"), F.lit(NULL_ID)).alias("doc_id"), F.col(text_col).alias("text"))
     total = docs.agg(F.coalesce(F.sum(F.octet_length("text")), F.lit(0)).alias("n")).first()["n"]
     blocks = min(100_000, max(1, math.ceil(total / block_bytes)))
-    buckets = max(12, math.ceil(total * 9 / 16 / bucket_bytes))
+    buckets = max(12, math.ceil(total * ENTRY / 16 / bucket_bytes))
     edges = docs.approxQuantile("doc_id", [i / blocks for i in range(1, blocks)], 1 / (8 * blocks)) if blocks > 1 else []
     edges = sorted({int(e) for e in edges})
     number = F.lit(0)
