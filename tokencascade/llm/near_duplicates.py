@@ -8,9 +8,11 @@
    so documents walk the trees without meeting. Depth grows with the logarithm of the number of rows, and
    the number of trees follows from the survival probability and the wanted recall.
 3. Documents that share a leaf are tied to the leaf's smallest one; components of these ties hold every candidate pair.
-4. Each component is compared exhaustively on its full sets, each text being fetched once. A component larger than
-   ``chunk`` is dealt into chunks by hash and compared chunk against chunk, so no task holds more than two chunks.
-   Only a spanning forest of the confirmed links is kept; final components are those of the forest.
+4. In a component larger than ``chunk`` every document is first compared, on full sets, with the one partner with which
+   it shares most leaves. The largest group that these links join needs no comparison within itself any more, so a crowd
+   of copies of one text costs work in proportion to its size.
+5. All other pairs of a component are compared exhaustively on full sets, in chunks by hash, so that no task holds more
+   than two chunks. Only a spanning forest of the confirmed links is kept; final components are those of the forest.
 
 Defined results: null and empty texts have the empty set (n_shingles 0) and link with nothing; a text shorter than a
 shingle is one shingle, its whole word sequence; rows that share a doc_id are one node, each with its own n_shingles;
@@ -186,6 +188,35 @@ def _compare(size: int, percent: int):
     return run
 
 
+def _match_hubs(size: int, percent: int):
+    import pandas as pd
+
+    def run(group: pd.DataFrame) -> pd.DataFrame:
+        hubs = [shingles(t, size) for t in group.loc[group["hub"], "text"]]
+        edges = []
+        for a, b, text in group.loc[~group["hub"], ["doc_id", "b", "text"]].itertuples(index=False):
+            mine = shingles(text, size)
+            for h in hubs:
+                n = np.intersect1d(mine, h, assume_unique=True).size
+                if n and 100 * n >= percent * (len(mine) + len(h) - n):
+                    edges.append((a, b))
+                    break
+        return pd.DataFrame(edges, columns=["a", "b"]).astype("int64")
+
+    return run
+
+
+def hub_links(docs: DataFrame, ties: DataFrame, crowded: DataFrame, size: int, percent: int, chunk: int) -> DataFrame:
+    """(a, b) confirmed links of the nodes of ``crowded`` (doc_id) with the partner of most shared leaves in ``ties``
+    (a, b, n). The followers of one partner are dealt over tasks of about ``chunk``, each of which gets its text."""
+    nearest = ties.join(crowded.select(F.col("doc_id").alias("a")), "a").groupBy("a").agg(F.max_by("b", F.struct("n", -F.col("b"))).alias("b"))
+    nearest = materialize(nearest, "nearest")
+    hubs = nearest.groupBy("b").agg(F.ceil(F.count("*") / chunk).cast("int").alias("k"))
+    followers = nearest.join(hubs, "b").select(F.col("a").alias("doc_id"), "b", F.pmod(F.xxhash64("a"), F.col("k")).cast("int").alias("c"), F.lit(False).alias("hub"))
+    copies = hubs.select(F.col("b").alias("doc_id"), "b", F.explode(F.sequence(F.lit(0), F.col("k") - 1)).alias("c"), F.lit(True).alias("hub"))
+    return docs.join(followers.union(copies), "doc_id").groupBy("b", "c").applyInPandas(_match_hubs(size, percent), "a long, b long")
+
+
 def near_duplicates(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", size: int = 5, percent: int = 80,
                     recall: float = 0.9995, chunk: int = 256) -> DataFrame:
     """(doc_id, n_shingles, component_id, kept) per input row."""
@@ -199,14 +230,28 @@ def near_duplicates(docs: DataFrame, id_col: str = "doc_id", text_col: str = "te
     lone = alive.join(classes, "fp", "left").where("rep is null or rep = doc_id")
     paths = lone.select("doc_id", F.explode("leaves").alias("leaf"))
     shared = materialize(paths.groupBy("leaf").agg(F.min("doc_id").alias("m"), F.max("doc_id").alias("x")).where("m < x").select("leaf", "m"), "leaves")
-    ties = paths.join(shared, "leaf").where("doc_id != m").select(F.col("doc_id").alias("a"), F.col("m").alias("b"))
+    ties = paths.join(shared, "leaf").where("doc_id != m").groupBy(F.col("doc_id").alias("a"), F.col("m").alias("b")).agg(F.count("*").alias("n"))
+    ties = materialize(ties, "ties")
     candidates = materialize(components(ties), "candidates")
-    sizes = candidates.groupBy("component").agg(F.count("*").alias("n")).select("component", F.ceil(F.col("n") / chunk).cast("int").alias("k"))
-    sizes = materialize(sizes, "sizes")
-    placed = candidates.join(sizes, "component").select(F.col("node").alias("doc_id"), "component", "k", F.pmod(F.xxhash64("node"), F.col("k")).cast("int").alias("c"))
-    texts = docs.join(placed, "doc_id").withColumn("o", F.explode(F.sequence(F.lit(0), F.col("k") - 1)))
+    sizes = materialize(candidates.groupBy("component").agg(F.count("*").alias("n")), "sizes")
+    placed = candidates.join(sizes, "component").select(F.col("node").alias("doc_id"), "component", "n")
+    small = placed.where(F.col("n") <= chunk).select("doc_id", "component", F.lit(0).alias("s"), F.lit(1).alias("k"), F.lit(0).alias("c"))
+    # of a large component: s chunks of the settled group, which are compared with the k - s other chunks only
+    crowded = materialize(placed.where(F.col("n") > chunk), "crowded")
+    hubs = materialize(hub_links(docs, ties, crowded, size, percent, chunk), "hubs")
+    joined = materialize(components(hubs), "joined").select(F.col("node").alias("doc_id"), F.col("component").alias("g"))
+    groups = crowded.join(joined, "doc_id", "left").withColumn("g", F.coalesce("g", "doc_id"))
+    groups = materialize(groups, "groups")
+    parts = groups.groupBy("component", "n", "g").agg(F.count("*").alias("m")).groupBy("component", "n").agg(F.max(F.struct("m", "g")).alias("top"))
+    s = F.ceil(F.col("top.m") / chunk).cast("int")
+    parts = parts.select("component", F.col("top.g").alias("main"), s.alias("s"), (s + F.ceil((F.col("n") - F.col("top.m")) / chunk)).cast("int").alias("k"))
+    large = groups.join(parts, "component").withColumn("h", F.xxhash64("doc_id"))
+    place = F.when(F.col("g") == F.col("main"), F.pmod("h", "s")).otherwise(F.col("s") + F.pmod("h", F.col("k") - F.col("s")))
+    large = large.where("g != main or s < k").select("doc_id", "component", "s", "k", place.cast("int").alias("c"))
+    cells = F.explode(F.sequence(F.when(F.col("c") < F.col("s"), F.col("s")).otherwise(F.lit(0)), F.col("k") - 1))
+    texts = docs.join(small.union(large).withColumn("o", cells), "doc_id")
     texts = texts.select("doc_id", "text", "component", F.least("c", "o").alias("i"), F.greatest("c", "o").alias("j"))
-    links = texts.groupBy("component", "i", "j").applyInPandas(_compare(size, percent), "a long, b long")
+    links = texts.groupBy("component", "i", "j").applyInPandas(_compare(size, percent), "a long, b long").union(hubs)
     twice = rows.where("rep is not null").groupBy("doc_id").agg(F.min("rep").alias("a"), F.max("rep").alias("b")).where("a < b").select("a", "b")
     final = materialize(components(links.union(twice)), "components")
     out = rows.join(final, F.col("rep") == F.col("node"), "left")
