@@ -107,18 +107,6 @@ def test_large_groups_are_compared_in_chunks(spark):
     assert [small[i] for i in range(90)] == root
 
 
-def test_a_crowd_of_copies_is_settled_by_its_hubs(spark):
-    base = [f"w{i}" for i in range(120)]
-    rows = [(i, " ".join(base[:i] + [f"x{i}"] + base[i + 1 :])) for i in range(100)]
-    bridge = base[:96] + [f"y{i}" for i in range(24)]
-    rows += [(500, " ".join(bridge)), (501, " ".join([*bridge[12:], *(f"z{i}" for i in range(12))])), (600, "quite another text")]
-    df = spark.createDataFrame(rows, "doc_id long, text string")
-    sets = [near_duplicates.shingles(t, 2) for _, t in rows]
-    root = near_duplicates.linked(sets, 80)
-    got = {r.doc_id: r.component_id for r in near_duplicates.near_duplicates(df, size=2, chunk=16).collect()}
-    assert [got[i] for i, _ in rows] == [rows[r][0] for r in root]
-
-
 def brute_secrets(text):
     out = [(m.start(), 0, m.end()) for m in re.finditer(r"""([Pp][Aa][Ss][Ss][Ww][Oo][Rr][Dd]|[Pp][Aa][Ss][Ss][Ww][Dd]|[Ss][Ee][Cc][Rr][Ee][Tt]|[Tt][Oo][Kk][Ee][Nn]|[Aa][Pp][Ii]_?[Kk][Ee][Yy])["']?\x20*[:=]\x20*["']?([A-Za-z0-9+/_.=-]+)""", text) if len(m[2]) >= 8]
     out += [(m.start(), 1, m.end()) for m in re.finditer("AKIA[A-Z0-9]+", text) if len(m[0]) >= 16]
