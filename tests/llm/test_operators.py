@@ -204,6 +204,16 @@ def test_toxicity_on_held_out_labels(spark):
     assert sum(s >= 0.7 for s in clean) <= 0.02 * len(clean)
 
 
+def test_toxicity_counts_labels_of_both_remainders(spark):
+    part = {r: [i for i in range(400) if zlib.crc32(str(i).encode()) % 3 == r] for r in range(3)}
+    insult = {i: "blorfnag" if r == 0 else "quexzimp" for r in (0, 2) for i in part[r][::4]}
+    rows = [(i, f"plain words of document number {i} {insult.get(i, 'kindly')} and the rest") for r in (0, 2) for i in part[r]]
+    new = [(part[1][0], "plain words of document number and quexzimp the rest"), (part[1][1], "plain words of document number and hamwolty the rest")]
+    labels = spark.createDataFrame([(i, int(i in insult)) for i, _ in rows], "doc_id long, toxic int")
+    got = {r.doc_id: r.score for r in toxicity.score(spark.createDataFrame(rows + new, "doc_id long, text string"), labels).collect()}
+    assert got[new[0][0]] > 0.9 > 0.7 > got[new[1][0]]  # an insult of remainder 2 alone, and an unknown word
+
+
 def test_language_of_pages(spark):
     pages, docs = (spark.read.parquet(f"{SF}/{t}.parquet") for t in ("pages", "documents"))
     rows = language_id.identify(pages, docs).collect()

@@ -8,8 +8,9 @@ taken the log-likelihood ratio a piece (so that length cancels), and the largest
 pieces of a word (so that a long clean text does not drown an insult). A logistic regression, fitted to labelled rows
 that the two models have not seen, turns them into a score.
 
-Labels are learned only from rows whose crc32 of the id, modulo 3, is not 1. The counts of the models come from every
-labelled row of remainder 0, by grouped aggregation of distinct words and then of expressions. Expressions share
+Labels are learned only from rows whose crc32 of the id, modulo 3, is not 1, and the counts that score come from every
+one of them, by grouped aggregation of distinct words and then of expressions. The regression is fitted first, to rows of
+remainder 2 measured by counts of those of remainder 0 alone; both counts come out of one pass. Expressions share
 2 ** BITS slots by hash, so the table of ratios, all that is broadcast, has one size whatever the corpus: where slots
 are shared, the rare expressions in them act as a background that grows no faster than the counts that matter. Only the
 classifier, the regression, is fitted to a sample: at most ``fit_docs`` toxic and twice as many ordinary rows of
@@ -42,6 +43,7 @@ _U = np.uint64
 _FLAT = bytes(c if chr(c).isalnum() or c >= 128 else 32 for c in range(256))
 _POWERS = np.cumprod(np.full(4096, 0x9E3779B97F4A7C15, np.uint64))
 FEATURES = 6
+COUNTS = ("toxic_0", "plain_0", "toxic", "plain")  # documents by label: those of remainder 0, and all that may be learned from
 
 
 def words(text: str | None) -> list[bytes]:
@@ -153,65 +155,76 @@ def remainder(id_col: str):
 
 
 def _counted(batches):
-    """Distinct words of each document, counted by label within a batch."""
+    """Distinct words of each document, counted by label and by whether its remainder is 0 within a batch."""
     for batch in batches:
-        counts: tuple[Counter, Counter] = (Counter(), Counter())
-        for label, text in zip(batch.column(0), batch.column(1), strict=True):
-            counts[0 if label.as_py() == 1 else 1].update(set(words(text.as_py())))
-        every = list(counts[0].keys() | counts[1].keys())
-        yield pa.RecordBatch.from_arrays([pa.array(every, pa.binary()), pa.array([counts[0][w] for w in every], pa.int64()), pa.array([counts[1][w] for w in every], pa.int64())], names=["w", "toxic", "plain"])
+        counts: tuple[Counter, ...] = (Counter(), Counter(), Counter(), Counter())
+        for label, part, text in zip(*batch.columns, strict=True):
+            counts[(0 if label.as_py() == 1 else 1) + (0 if part.as_py() == 0 else 2)].update(set(words(text.as_py())))
+        every = list(set().union(*counts))
+        toxic_0, plain_0, toxic_2, plain_2 = (np.array([c[w] for w in every], np.int64) for c in counts)
+        yield pa.RecordBatch.from_arrays([pa.array(every, pa.binary()), *map(pa.array, (toxic_0, plain_0, toxic_0 + toxic_2, plain_0 + plain_2))], names=["w", *COUNTS])
 
 
 def _piled(batches):
-    """Words with their document counts to (slot, toxic, plain, in_words), added up over the whole partition."""
+    """Words with their document counts to (slot, counts, words_0, words), added up over the whole partition."""
     sums = None
     for batch in batches:
         some = batch.column(0).to_pylist()
         if not some:
             continue
         if sums is None:
-            sums = np.zeros((3, 1 << BITS))
+            sums = np.zeros((len(COUNTS) + 2, 1 << BITS))
         h, owner = expressions(some)
         at = slots(h)
-        for row, weight in zip(sums, (batch.column(1).to_numpy()[owner], batch.column(2).to_numpy()[owner], None), strict=True):
-            row += np.bincount(at, weight, 1 << BITS)
-    used = np.flatnonzero(sums[2]) if sums is not None else []
+        counts = [c.to_numpy() for c in batch.columns[1:]]
+        for row, weight in zip(sums, [*counts, counts[0] + counts[1] > 0, counts[2] + counts[3] > 0], strict=True):
+            row += np.bincount(at, weight[owner], 1 << BITS)
+    used = np.flatnonzero(sums[-1]) if sums is not None else []
     for i in range(0, len(used), 100_000):
         part = used[i : i + 100_000]
-        yield pa.RecordBatch.from_arrays([pa.array(part, pa.int32()), *[pa.array(row[part].astype(np.int64)) for row in sums]], names=["slot", "toxic", "plain", "in_words"])
+        yield pa.RecordBatch.from_arrays([pa.array(part, pa.int32()), *[pa.array(row[part].astype(np.int64)) for row in sums]], names=["slot", *COUNTS, "words_0", "words"])
 
 
-def fit_model(docs: DataFrame, known: DataFrame) -> Model:
-    """The ratios of all labelled rows (doc_id, label) of ``known``. Texts meet their labels by a merge join, since
-    the labels grow with the corpus; texts of other remainders are left out before it. At most 2 ** BITS rows of eight bytes reach the driver."""
-    own = docs.where(F.col("doc_id").isNotNull() & (remainder("doc_id") == 0)).select("doc_id", "text").join(known.hint("merge"), "doc_id")
-    counted = own.select("label", "text").mapInArrow(_counted, "w binary, toxic long, plain long").groupBy("w").agg(F.sum("toxic").alias("toxic"), F.sum("plain").alias("plain"))
-    piled = counted.mapInArrow(_piled, "slot int, toxic long, plain long, in_words long").groupBy("slot").agg(*[F.sum(c).alias(c) for c in ("toxic", "plain", "in_words")])
+def fit_models(docs: DataFrame, known: DataFrame) -> tuple[Model, Model]:
+    """The ratios of the labelled rows (doc_id, label, part) of part 0, and those of all rows of ``known``. Texts meet
+    their labels by a merge join, since the labels grow with the corpus; held-out texts are left out before it. At most
+    2 ** BITS rows of twelve bytes reach the driver."""
+    own = docs.where(F.col("doc_id").isNotNull() & (remainder("doc_id") != 1)).select("doc_id", "text").join(known.hint("merge"), "doc_id")
+    counted = own.select("label", "part", "text").mapInArrow(_counted, "w binary, " + ", ".join(f"{c} long" for c in COUNTS)).groupBy("w").agg(*[F.sum(c).alias(c) for c in COUNTS])
+    sums = (*COUNTS, "words_0", "words")
+    piled = counted.mapInArrow(_piled, "slot int, " + ", ".join(f"{c} long" for c in sums)).groupBy("slot").agg(*[F.sum(c).alias(c) for c in sums])
     piled = materialize(piled, "slots")
-    total = piled.agg(F.sum("in_words").alias("in_words"), *[f(c).alias(f"{n}_{c}") for c in ("toxic", "plain") for n, f in (("sum", F.sum), ("some", lambda c: F.count_if(F.col(c) > 0)))]).first()
-    if not total["in_words"]:
-        return Model(np.empty(0, np.int64), np.empty(0), 0.0)
-    back = {c: DISCOUNT * max(1, total[f"some_{c}"]) for c in ("toxic", "plain")}
-    mass = {c: max(1, total[f"sum_{c}"]) for c in back}
-    log = {c: F.log((F.greatest(F.col(c) - DISCOUNT, F.lit(0.0)) + back[c] * F.col("in_words") / (total["in_words"] + 1)) / mass[c]) for c in back}
-    table = piled.select("slot", (log["toxic"] - log["plain"]).cast("float").alias("ratio")).toArrow()
-    return Model(table["slot"].to_numpy(), table["ratio"].to_numpy(), math.log(back["toxic"] / mass["toxic"]) - math.log(back["plain"] / mass["plain"]))
+    total = piled.agg(*[F.sum(c).alias(c) for c in sums], *[F.count_if(F.col(c) > 0).alias(f"some_{c}") for c in COUNTS]).first()
+    ratios, unknown = [], []
+    for tail in ("_0", ""):
+        toxic, plain, in_words = f"toxic{tail}", f"plain{tail}", f"words{tail}"
+        back = {c: DISCOUNT * max(1, total[f"some_{c}"]) for c in (toxic, plain)}
+        mass = {c: max(1, total[c] or 0) for c in back}
+        log = {c: F.log((F.greatest(F.col(c) - DISCOUNT, F.lit(0.0)) + back[c] * F.col(in_words) / ((total[in_words] or 0) + 1)) / mass[c]) for c in back}
+        ratios.append(F.when(F.col(in_words) > 0, (log[toxic] - log[plain]).cast("float")).alias(f"ratio{tail}"))
+        unknown.append(math.log(back[toxic] / mass[toxic]) - math.log(back[plain] / mass[plain]) if total[in_words] else 0.0)
+    table = piled.select("slot", *ratios).toArrow()
+    out = []
+    for column, other in zip(table.columns[1:], unknown, strict=True):
+        out.append(Model(table["slot"].to_numpy(), column.fill_null(other).to_numpy(), other))
+    return out[0], out[1]
 
 
 def train(docs: DataFrame, labels: DataFrame, fit_docs: int = 1000):
-    """(Model, coefficients): the model from all labelled rows of remainder 0, the regression from a bounded sample of
-    those of remainder 2."""
+    """(Model, coefficients): the regression from a bounded sample of the labelled rows of remainder 2, measured by a
+    model of those of remainder 0; then the model from all labelled rows of both."""
     spark = docs.sparkSession
     known = labels.where(F.col("toxic").isin(0, 1) & F.col("doc_id").isNotNull() & (remainder("doc_id") != 1)).select("doc_id", F.col("toxic").cast("int").alias("label"), remainder("doc_id").alias("part"))
     totals = {r["label"]: r["n"] for r in known.groupBy("label").agg(F.count("*").alias("n")).collect()}
     share = totals.get(1, 0) / max(1, sum(totals.values()))
-    shared = spark.sparkContext.broadcast(fit_model(docs, known.where("part = 0").select("doc_id", "label")))
+    half, whole = fit_models(docs, known)
+    unseen, shared = spark.sparkContext.broadcast(half), spark.sparkContext.broadcast(whole)
     picks = [known.where((F.col("part") == 2) & (F.col("label") == label)).orderBy(F.xxhash64("doc_id"), "doc_id").limit((2 - label) * fit_docs) for label in (0, 1)]
     picks = materialize(picks[0].union(picks[1]), "picks")  # at most 3 * fit_docs short rows
     sample = docs.select("doc_id", "text").join(F.broadcast(picks), "doc_id")
 
     def measured(batches):
-        scorer = Scorer(shared.value)
+        scorer = Scorer(unseen.value)
         for batch in batches:
             x = scorer.features(batch.column(1).to_pylist())
             yield pa.RecordBatch.from_arrays([batch.column(0), *[pa.array(x[:, k]) for k in range(FEATURES)]], names=["label", *[f"f{k}" for k in range(FEATURES)]])
