@@ -42,3 +42,14 @@ def test_entry_works_without_the_pipeline_operators(spark):
 
     assert entry.entry(spark).count() == 4
     assert set(QUERIES) <= set(entry.queries())
+
+
+def test_letter_dots_of_whole_texts(spark, duck, tmp_path):
+    texts = ["Das ist z. B. so, d.h. anders.", "z..B. a.b.c. x...", "ä. 1a. A1. \u00a0Ö.\nE.", "(S. 8) keine", "", None]
+    want = [(0, "z."), (0, "B."), (0, "d."), (0, "h."), (1, "B."), (1, "a."), (1, "b."), (1, "c."), (2, "ä."), (2, "Ö."), (2, "E."), (3, "S.")]
+    spark.createDataFrame(list(enumerate(texts)), "doc_id long, text string").write.parquet(f"{tmp_path}/documents.parquet")
+    got = QUERIES["mark_letter_dot_documents"](spark, str(tmp_path)).orderBy("key", "match_no").collect()
+    assert [(r.key, r.match) for r in got] == want
+    duck.execute(f"create or replace temp view documents as select * from '{tmp_path}/documents.parquet/*.parquet'")
+    assert sorted(duck.execute(SQL["mark_letter_dot_documents"]).fetchall()) == [tuple(r) for r in got]
+    duck.execute("drop view temp.documents")
