@@ -10,9 +10,10 @@ that the two models have not seen, turns them into a score.
 
 Labels are learned only from rows whose crc32 of the id, modulo 3, is not 1, and the counts that score come from every
 one of them, by grouped aggregation of distinct words and then of expressions. The regression is fitted first, to rows of
-remainder 2 measured by counts of those of remainder 0 alone; both counts come out of one pass. Expressions share
-2 ** BITS slots by hash, so the table of ratios, all that is broadcast, has one size whatever the corpus: where slots
-are shared, the rare expressions in them act as a background that grows no faster than the counts that matter. Only the
+remainder 2 measured by counts of those of remainder 0 alone; both counts come out of one pass. Counts are kept for every
+expression by its 64-bit hash, in a written table. Documents meet it by joins: the texts are packed once into chunks whose
+words are numbered, the distinct words are cut into expressions and joined to the table, and sums and peaks of words go
+back to the chunks. So texts are never shuffled, only their packed numbers, and nothing that grows is broadcast. Only the
 classifier, the regression, is fitted to a sample: at most ``fit_docs`` toxic and twice as many ordinary rows of
 remainder 2, chosen by a hash of the id. The weight of the classes is counted over all labels outside the held-out third.
 
@@ -25,8 +26,7 @@ a score.
 from __future__ import annotations
 
 import math
-import zlib
-from collections import Counter
+import uuid
 
 import numpy as np
 import pyarrow as pa
@@ -37,13 +37,14 @@ from .storage import materialize
 
 SIZES = (4, 6)
 DISCOUNT = 0.75
-BITS = 22
-REMEMBERED = 400_000
+CHUNK = 16_000_000  # bytes of text whose words are numbered together
 _U = np.uint64
 _FLAT = bytes(c if chr(c).isalnum() or c >= 128 else 32 for c in range(256))
 _POWERS = np.cumprod(np.full(4096, 0x9E3779B97F4A7C15, np.uint64))
 FEATURES = 6
 COUNTS = ("toxic_0", "plain_0", "toxic", "plain")  # documents by label: those of remainder 0, and all that may be learned from
+SUMS = (*COUNTS, "words_0", "words")
+NAMES = [f"{side}{k}" for side in "ab" for k in range(FEATURES)]
 
 
 def words(text: str | None) -> list[bytes]:
@@ -56,14 +57,20 @@ def _scramble(x: np.ndarray) -> np.ndarray:
     return x ^ (x >> _U(29))
 
 
-def expressions(some: list[bytes]) -> tuple[np.ndarray, np.ndarray]:
-    """(hash, word number) of the expressions of words, by word and then by place; the word itself comes first."""
+def _whole(some: list[bytes]) -> tuple[np.ndarray, np.ndarray, np.ndarray, np.ndarray]:
+    """Hashes of whole words; their bytes with edges, and the sizes and starts of the words in them."""
     data = np.frombuffer(b"".join(b"^%b$" % w for w in some), np.uint8).astype(np.uint64) + _U(1)
     size = np.array([len(w) + 2 for w in some], np.int64)
     start = np.cumsum(size) - size
+    place = np.arange(len(data)) - np.repeat(start, size)
+    return _scramble(np.add.reduceat(_scramble(data) * _POWERS[place % len(_POWERS)], start)), data, size, start
+
+
+def expressions(some: list[bytes]) -> tuple[np.ndarray, np.ndarray]:
+    """(hash, word number) of the expressions of words, by word and then by place; the word itself comes first."""
+    whole, data, size, start = _whole(some)
     owner = np.repeat(np.arange(len(some)), size)
     place = np.arange(len(data)) - start[owner]
-    whole = _scramble(np.add.reduceat(_scramble(data) * _POWERS[place % len(_POWERS)], start))
     hashes, owners, places = [whole], [np.arange(len(some))], [np.full(len(some), -1)]
     for n in SIZES:
         if len(data) < n:
@@ -80,62 +87,6 @@ def expressions(some: list[bytes]) -> tuple[np.ndarray, np.ndarray]:
     return hashes[order], owners[order]
 
 
-def slots(hashes: np.ndarray) -> np.ndarray:
-    return (hashes >> _U(64 - BITS)).astype(np.int64)
-
-
-class Model:
-    """Log-likelihood ratios by slot; slots that no expression of the training rows fell into have that of an unknown one."""
-
-    def __init__(self, slot: np.ndarray, ratio: np.ndarray, unknown: float):
-        self.ratio = np.full(1 << BITS, unknown, np.float32)
-        self.ratio[slot] = ratio
-
-    def look_up(self, hashes: np.ndarray) -> np.ndarray:
-        return self.ratio[slots(hashes)].astype(float)
-
-
-class Scorer:
-    """Features of texts; sums and peaks of words are remembered up to a fixed number of words."""
-
-    def __init__(self, model: Model):
-        self.model = model
-        self.known: dict[bytes, int] = {}
-        self.sums = np.empty((0, 3))
-
-    def learn(self, new: list[bytes]) -> None:
-        hashes, owner = expressions(new)
-        ratio = self.model.look_up(hashes)
-        count = np.bincount(owner, minlength=len(new))
-        total = np.bincount(owner, ratio, minlength=len(new))
-        three = ratio.copy()
-        for k in (1, 2):  # means of up to three neighbouring pieces of the same word
-            three[:-k] += np.where(owner[k:] == owner[:-k], ratio[k:], ratio[:-k] * 0)
-        three /= 3
-        peak = np.maximum.reduceat(three, np.cumsum(count) - count)
-        first = len(self.known)
-        self.known.update(zip(new, range(first, first + len(new)), strict=True))
-        self.sums = np.concatenate([self.sums, np.stack([total, count, peak], 1)])
-
-    def features(self, texts: list[str | None]) -> np.ndarray:
-        if len(self.known) > REMEMBERED:
-            self.known, self.sums = {}, np.empty((0, 3))
-        each = list(map(words, texts))
-        new = list(set().union(*each) - self.known.keys())
-        if new:
-            self.learn(new)
-        out = np.zeros((len(texts), FEATURES))
-        for i, w in enumerate(each):
-            if w:
-                rows = self.sums[np.fromiter(map(self.known.__getitem__, w), np.int64, len(w))]
-                top = np.sort(np.partition(rows[:, 2], max(0, len(w) - 4))[-4:])[::-1]
-                out[i, 0] = rows[:, 0].sum() / rows[:, 1].sum()
-                out[i, 1 : 1 + len(top)] = top
-                out[i, 1 + len(top) : 5] = top[-1]
-                out[i, 5] = math.log1p(len(w))
-        return out
-
-
 def fit_logistic(x: np.ndarray, y: np.ndarray, weight: np.ndarray, ridge: float = 1.0, rounds: int = 30) -> np.ndarray:
     """Coefficients, intercept last, by Newton steps with a ridge on standardised features."""
     mean, scale = x.mean(0), x.std(0) + 1e-9
@@ -154,112 +105,183 @@ def remainder(id_col: str):
     return F.crc32(F.col(id_col).cast("string").cast("binary")) % 3
 
 
-def _counted(batches):
-    """Distinct words of each document, counted by label and by whether its remainder is 0 within a batch."""
+def _packed(batches):
+    """Rows of (doc_id, text) to rows (chunk, doc_id, n, codes), the n words of a text as numbers, and, with codes null,
+    rows (chunk, n, words) with the words of the chunk from number n on."""
+    schema = number = None
+    chunk, size = uuid.uuid4().int >> 65, 0
+
+    def dictionary():
+        every = list(number)
+        for i in range(0, len(every), 20_000):
+            row = [pa.array([chunk]), pa.nulls(1, schema), pa.array([i]), pa.array([None], pa.binary()), pa.array([every[i : i + 20_000]], pa.list_(pa.binary()))]
+            yield pa.RecordBatch.from_arrays(row, names=["chunk", "doc_id", "n", "codes", "words"])
+
     for batch in batches:
-        counts: tuple[Counter, ...] = (Counter(), Counter(), Counter(), Counter())
-        for label, part, text in zip(*batch.columns, strict=True):
-            counts[(0 if label.as_py() == 1 else 1) + (0 if part.as_py() == 0 else 2)].update(set(words(text.as_py())))
-        every = list(set().union(*counts))
-        toxic_0, plain_0, toxic_2, plain_2 = (np.array([c[w] for w in every], np.int64) for c in counts)
-        yield pa.RecordBatch.from_arrays([pa.array(every, pa.binary()), *map(pa.array, (toxic_0, plain_0, toxic_0 + toxic_2, plain_0 + plain_2))], names=["w", *COUNTS])
+        for at in range(0, batch.num_rows, 400):
+            part = batch.slice(at, 400)
+            if number is None:
+                schema, number = part.column(0).type, {}
+            ns, codes = [], []
+            for text in part.column(1).to_pylist():
+                each = words(text)
+                for w in each:
+                    number.setdefault(w, len(number))
+                size += len(text or "")
+                ns.append(len(each))
+                codes.append(pa.compress(np.fromiter(map(number.__getitem__, each), np.int32, len(each)).tobytes(), codec="zstd", asbytes=True))
+            yield pa.RecordBatch.from_arrays([pa.array([chunk] * len(ns), pa.int64()), part.column(0), pa.array(ns, pa.int64()), pa.array(codes, pa.binary()), pa.nulls(len(ns), pa.list_(pa.binary()))], names=["chunk", "doc_id", "n", "codes", "words"])
+            if size >= CHUNK:
+                yield from dictionary()
+                chunk, size, number = uuid.uuid4().int >> 65, 0, {}
+    if number:
+        yield from dictionary()
+
+
+def _numbers(codes: bytes, n: int) -> np.ndarray:
+    return np.frombuffer(pa.decompress(codes, 4 * n, codec="zstd", asbytes=True), np.int32) if n else np.empty(0, np.int32)
+
+
+def _counted(texts: pa.Table, known_words: pa.Table) -> pa.Table:
+    """Distinct words of the labelled documents of one chunk, counted by label and by whether the remainder is 0."""
+    slices = sorted(zip(known_words["first"].to_pylist(), known_words["some"].to_pylist(), strict=True))
+    every = [w for _, some in slices for w in some]
+    counts = np.zeros((4, len(every)), np.int64)
+    for label, part, n, codes in zip(*(texts[c].to_pylist() for c in ("label", "part", "n", "codes")), strict=True):
+        counts[(0 if label == 1 else 1) + (0 if part == 0 else 2), np.unique(_numbers(codes, n))] += 1
+    counts[2:] += counts[:2]
+    used = np.flatnonzero(counts.any(0))
+    return pa.table([pa.array([every[i] for i in used], pa.binary()), *[pa.array(row[used]) for row in counts]], names=["w", *COUNTS])
 
 
 def _piled(batches):
-    """Words with their document counts to (slot, counts, words_0, words), added up over the whole partition."""
-    sums = None
+    """Words with their document counts to (h, counts, words_0, words) for their expressions, added up over a batch."""
     for batch in batches:
-        some = batch.column(0).to_pylist()
-        if not some:
+        if not batch.num_rows:
             continue
-        if sums is None:
-            sums = np.zeros((len(COUNTS) + 2, 1 << BITS))
-        h, owner = expressions(some)
-        at = slots(h)
+        h, owner = expressions(batch.column(0).to_pylist())
+        h, at = np.unique(h, return_inverse=True)
         counts = [c.to_numpy() for c in batch.columns[1:]]
-        for row, weight in zip(sums, [*counts, counts[0] + counts[1] > 0, counts[2] + counts[3] > 0], strict=True):
-            row += np.bincount(at, weight[owner], 1 << BITS)
-    used = np.flatnonzero(sums[-1]) if sums is not None else []
-    for i in range(0, len(used), 100_000):
-        part = used[i : i + 100_000]
-        yield pa.RecordBatch.from_arrays([pa.array(part, pa.int32()), *[pa.array(row[part].astype(np.int64)) for row in sums]], names=["slot", *COUNTS, "words_0", "words"])
-
-
-def fit_models(docs: DataFrame, known: DataFrame) -> tuple[Model, Model]:
-    """The ratios of the labelled rows (doc_id, label, part) of part 0, and those of all rows of ``known``. Texts meet
-    their labels by a merge join, since the labels grow with the corpus; held-out texts are left out before it. At most
-    2 ** BITS rows of twelve bytes reach the driver."""
-    own = docs.where(F.col("doc_id").isNotNull() & (remainder("doc_id") != 1)).select("doc_id", "text").join(known.hint("merge"), "doc_id")
-    counted = own.select("label", "part", "text").mapInArrow(_counted, "w binary, " + ", ".join(f"{c} long" for c in COUNTS)).groupBy("w").agg(*[F.sum(c).alias(c) for c in COUNTS])
-    sums = (*COUNTS, "words_0", "words")
-    piled = counted.mapInArrow(_piled, "slot int, " + ", ".join(f"{c} long" for c in sums)).groupBy("slot").agg(*[F.sum(c).alias(c) for c in sums])
-    piled = materialize(piled, "slots")
-    total = piled.agg(*[F.sum(c).alias(c) for c in sums], *[F.count_if(F.col(c) > 0).alias(f"some_{c}") for c in COUNTS]).first()
-    ratios, unknown = [], []
+        rows = [np.bincount(at, weight[owner], len(h)).astype(np.int64) for weight in [*counts, counts[0] + counts[1] > 0, counts[2] + counts[3] > 0]]
+        yield pa.RecordBatch.from_arrays([pa.array(h.view(np.int64)), *map(pa.array, rows)], names=["h", *SUMS])
+
+
+def _cut(batches):
+    """Words to (word, place, h): the hash of the word, and its expressions in order."""
+    for batch in batches:
+        some = batch.column(0).to_pylist()
+        for i in range(0, len(some), 2000):
+            h, owner = expressions(some[i : i + 2000])
+            n = np.bincount(owner)
+            start = np.cumsum(n) - n
+            place = (np.arange(len(h)) - start[owner]).astype(np.int32)
+            yield pa.RecordBatch.from_arrays([pa.array(h[start][owner].view(np.int64)), pa.array(place), pa.array(h.view(np.int64))], names=["word", "place", "h"])
+
+
+def _summed(batches):
+    """Words with their (place, ratio_0, ratio) to their number of expressions, and sum and peak of either ratio."""
+    for batch in batches:
+        if not batch.num_rows:
+            continue
+        count = batch.column(1).value_lengths().to_numpy()
+        place, *ratios = (x.to_numpy() for x in batch.column(1).flatten().flatten())
+        owner = np.repeat(np.arange(len(count)), count)
+        order = np.lexsort((place, owner))
+        out = [pa.array(count.astype(np.int64))]
+        for ratio in ratios:
+            ratio = ratio[order].astype(float)
+            three = ratio.copy()
+            for k in (1, 2):  # means of up to three neighbouring pieces of the same word
+                three[:-k] += np.where(owner[k:] == owner[:-k], ratio[k:], 0)
+            out += [pa.array(np.bincount(owner, ratio, len(count)).astype(np.float32)), pa.array((np.maximum.reduceat(three, np.cumsum(count) - count) / 3).astype(np.float32))]
+        yield pa.RecordBatch.from_arrays([batch.column(0), *out], names=["word", "count", "total_0", "peak_0", "total", "peak"])
+
+
+def _hashed(batches):
+    """(chunk, n, words) to (chunk, number, word)."""
+    for batch in batches:
+        for chunk, first, some in zip(*(c.to_pylist() for c in batch.columns), strict=True):
+            h = _whole(some)[0].view(np.int64)
+            yield pa.RecordBatch.from_arrays([pa.array([chunk] * len(h)), pa.array(np.arange(first, first + len(h)).astype(np.int32)), pa.array(h)], names=["chunk", "number", "word"])
+
+
+def _measured(texts: pa.Table, sums: pa.Table) -> pa.Table:
+    """Features of the documents of one chunk, by the counts of remainder 0 (a) and by all (b)."""
+    order = np.argsort(sums["number"].to_numpy())
+    count, *measures = (sums[c].to_numpy()[order].astype(float) for c in ("count", "total_0", "peak_0", "total", "peak"))
+    out = np.zeros((2, FEATURES, texts.num_rows))
+    for i, (n, codes) in enumerate(zip(texts["n"].to_pylist(), texts["codes"].to_pylist(), strict=True)):
+        if n:
+            w = _numbers(codes, n)
+            for x, total, peak in zip(out, measures[::2], measures[1::2], strict=True):
+                top = np.sort(np.partition(peak[w], max(0, n - 4))[-4:])[::-1]
+                x[0, i] = total[w].sum() / count[w].sum()
+                x[1 : 1 + len(top), i] = top
+                x[1 + len(top) : 5, i] = top[-1]
+                x[5, i] = math.log1p(n)
+    return pa.table([texts["doc_id"], *map(pa.array, out.reshape(2 * FEATURES, -1))], names=["doc_id", *NAMES])
+
+
+def pack(docs: DataFrame) -> DataFrame:
+    """The written table of _packed."""
+    kind = docs.schema["doc_id"].dataType.simpleString()
+    return materialize(docs.select("doc_id", "text").mapInArrow(_packed, f"chunk long, doc_id {kind}, n long, codes binary, words array<binary>"), "packed")
+
+
+def ratios(packed: DataFrame, known: DataFrame) -> tuple[DataFrame, float, float]:
+    """(h, ratio_0, ratio) of every expression of the labelled rows (doc_id, label, part): by those of part 0, and by all;
+    and both ratios of an unknown expression. Labels grow with the corpus, so they meet the packed texts by a merge join."""
+    own = packed.where(F.col("codes").isNotNull() & F.col("doc_id").isNotNull() & (remainder("doc_id") != 1)).select("doc_id", "chunk", "n", "codes").join(known.hint("merge"), "doc_id").drop("doc_id")
+    known_words = packed.where(F.col("codes").isNull()).select(F.col("chunk").alias("of"), F.col("n").alias("first"), F.col("words").alias("some"))
+    counted = own.groupBy("chunk").cogroup(known_words.groupBy("of")).applyInArrow(_counted, "w binary, " + ", ".join(f"{c} long" for c in COUNTS)).groupBy("w").agg(*[F.sum(c).alias(c) for c in COUNTS])
+    piled = counted.mapInArrow(_piled, "h long, " + ", ".join(f"{c} long" for c in SUMS)).groupBy("h").agg(*[F.sum(c).alias(c) for c in SUMS])
+    piled = materialize(piled, "expressions")
+    total = piled.agg(*[F.sum(c).alias(c) for c in SUMS], *[F.count_if(F.col(c) > 0).alias(f"some_{c}") for c in COUNTS]).first()
+    columns, unknown = [], []
     for tail in ("_0", ""):
         toxic, plain, in_words = f"toxic{tail}", f"plain{tail}", f"words{tail}"
         back = {c: DISCOUNT * max(1, total[f"some_{c}"]) for c in (toxic, plain)}
         mass = {c: max(1, total[c] or 0) for c in back}
         log = {c: F.log((F.greatest(F.col(c) - DISCOUNT, F.lit(0.0)) + back[c] * F.col(in_words) / ((total[in_words] or 0) + 1)) / mass[c]) for c in back}
-        ratios.append(F.when(F.col(in_words) > 0, (log[toxic] - log[plain]).cast("float")).alias(f"ratio{tail}"))
         unknown.append(math.log(back[toxic] / mass[toxic]) - math.log(back[plain] / mass[plain]) if total[in_words] else 0.0)
-    table = piled.select("slot", *ratios).toArrow()
-    out = []
-    for column, other in zip(table.columns[1:], unknown, strict=True):
-        out.append(Model(table["slot"].to_numpy(), column.fill_null(other).to_numpy(), other))
-    return out[0], out[1]
+        columns.append(F.when(F.col(in_words) > 0, log[toxic] - log[plain]).otherwise(unknown[-1]).cast("float").alias(f"ratio{tail}"))
+    return piled.select("h", *columns), unknown[0], unknown[1]
 
 
-def train(docs: DataFrame, labels: DataFrame, fit_docs: int = 1000):
-    """(Model, coefficients): the regression from a bounded sample of the labelled rows of remainder 2, measured by a
-    model of those of remainder 0; then the model from all labelled rows of both."""
-    spark = docs.sparkSession
+def measure(packed: DataFrame, table: DataFrame, unknown_0: float, unknown: float) -> DataFrame:
+    """(doc_id, a0.., b0..) per row of the packed documents, written once."""
+    known_words = packed.where(F.col("codes").isNull())
+    pieces = known_words.select(F.explode("words").alias("w")).distinct().mapInArrow(_cut, "word long, place int, h long").join(table, "h", "left")
+    pieces = pieces.select("word", F.struct("place", F.coalesce("ratio_0", F.lit(unknown_0).cast("float")).alias("ratio_0"), F.coalesce("ratio", F.lit(unknown).cast("float")).alias("ratio")).alias("p"))
+    summed = pieces.groupBy("word").agg(F.collect_list("p").alias("p")).mapInArrow(_summed, "word long, count long, total_0 float, peak_0 float, total float, peak float")
+    numbered = known_words.select("chunk", "n", "words").mapInArrow(_hashed, "chunk long, number int, word long").join(summed, "word").drop("word")
+    texts = packed.where("codes is not null").select("chunk", "doc_id", "n", "codes")
+    kind = packed.schema["doc_id"].dataType.simpleString()
+    out = texts.groupBy("chunk").cogroup(numbered.groupBy("chunk")).applyInArrow(_measured, f"doc_id {kind}, " + ", ".join(f"{c} double" for c in NAMES))
+    return materialize(out, "features")
+
+
+def score(docs: DataFrame, labels: DataFrame, threshold: float = 0.7, fit_docs: int = 1000) -> DataFrame:
+    """(doc_id, held_out, score, predicted) per row of docs (columns doc_id, text), learned from labels (doc_id, toxic)."""
     known = labels.where(F.col("toxic").isin(0, 1) & F.col("doc_id").isNotNull() & (remainder("doc_id") != 1)).select("doc_id", F.col("toxic").cast("int").alias("label"), remainder("doc_id").alias("part"))
     totals = {r["label"]: r["n"] for r in known.groupBy("label").agg(F.count("*").alias("n")).collect()}
     share = totals.get(1, 0) / max(1, sum(totals.values()))
-    half, whole = fit_models(docs, known)
-    unseen, shared = spark.sparkContext.broadcast(half), spark.sparkContext.broadcast(whole)
+    packed = pack(docs)
+    measured = measure(packed, *ratios(packed, known))
     picks = [known.where((F.col("part") == 2) & (F.col("label") == label)).orderBy(F.xxhash64("doc_id"), "doc_id").limit((2 - label) * fit_docs) for label in (0, 1)]
     picks = materialize(picks[0].union(picks[1]), "picks")  # at most 3 * fit_docs short rows
-    sample = docs.select("doc_id", "text").join(F.broadcast(picks), "doc_id")
-
-    def measured(batches):
-        scorer = Scorer(unseen.value)
-        for batch in batches:
-            x = scorer.features(batch.column(1).to_pylist())
-            yield pa.RecordBatch.from_arrays([batch.column(0), *[pa.array(x[:, k]) for k in range(FEATURES)]], names=["label", *[f"f{k}" for k in range(FEATURES)]])
-
-    rows = sample.select("label", "text").mapInArrow(measured, "label int, " + ", ".join(f"f{k} double" for k in range(FEATURES))).toPandas()
+    rows = measured.join(F.broadcast(picks), "doc_id").select("label", *NAMES[:FEATURES]).toPandas()
     y = rows["label"].to_numpy(float)
-    if not 0 < y.sum() < len(y):
-        return shared, np.r_[np.zeros(FEATURES), math.log(max(share, 1e-9) / max(1 - share, 1e-9))]
-    weight = np.where(y == 1, share / y.mean(), (1 - share) / (1 - y.mean()))
-    return shared, fit_logistic(rows.iloc[:, 1:].to_numpy(), y, weight)
-
-
-_scorers: dict[int, Scorer] = {}  # one at most: that of the last model a worker has met
-
-
-def score(docs: DataFrame, labels: DataFrame, threshold: float = 0.7, **bounds) -> DataFrame:
-    """(doc_id, held_out, score, predicted) per row of docs (columns doc_id, text), learned from labels (doc_id, toxic)."""
-    shared, beta = train(docs, labels, **bounds)
-
-    def run(batches):
-        model = shared.value
-        if id(model) not in _scorers:
-            _scorers.clear()
-            _scorers[id(model)] = Scorer(model)
-        scorer = _scorers[id(model)]
-        for batch in batches:
-            for at in range(0, batch.num_rows, 400):
-                part = batch.slice(at, 400)
-                x = scorer.features(part.column(1).to_pylist())
-                p = 1 / (1 + np.exp(-np.clip(x @ beta[:-1] + beta[-1], -500, 500)))
-                held = [zlib.crc32(str(i).encode()) % 3 == 1 if i is not None else None for i in part.column(0).to_pylist()]
-                yield pa.RecordBatch.from_arrays([part.column(0), pa.array(held, pa.bool_()), pa.array(p), pa.array((p >= threshold).astype(np.int32))], names=["doc_id", "held_out", "score", "predicted"])
-
-    kind = docs.schema["doc_id"].dataType.simpleString()
-    return docs.select("doc_id", "text").mapInArrow(run, f"doc_id {kind}, held_out boolean, score double, predicted int")
+    if 0 < y.sum() < len(y):
+        weight = np.where(y == 1, share / y.mean(), (1 - share) / (1 - y.mean()))
+        beta = fit_logistic(rows.iloc[:, 1:].to_numpy(), y, weight)
+    else:
+        beta = np.r_[np.zeros(FEATURES), math.log(max(share, 1e-9) / max(1 - share, 1e-9))]
+    z = F.lit(float(beta[-1]))
+    for name, slope in zip(NAMES[FEATURES:], beta[:-1], strict=True):
+        z = z + float(slope) * F.col(name)
+    out = measured.select("doc_id", (remainder("doc_id") == 1).alias("held_out"), (1 / (1 + F.exp(-z))).alias("score"))
+    return out.withColumn("predicted", (F.col("score") >= threshold).cast("int"))
 
 
 def query(spark, sf_dir: str) -> DataFrame:
