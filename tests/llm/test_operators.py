@@ -66,6 +66,32 @@ def test_mix_fills_targets(spark, docs):
     assert abs(sum(taken.values()) - 1.5 * sum(r.size for r in rows)) <= len(taken)
 
 
+def test_merged_stream_has_every_round_and_ends_with_the_budget(spark, docs):
+    mixed = mixing.mix(docs).cache()
+    rows, stream = mixed.collect(), mixing.merged(mixed).collect()
+    assert any(r.taken > r.size for r in rows)
+    taken = Counter()
+    for r in stream:
+        taken[r.doc_id] += r.taken
+        assert 0 < r.taken <= r.size
+    assert taken == {r.doc_id: r.taken for r in rows if r.taken}
+    assert [r.finish for r in stream] == sorted(r.finish for r in stream)
+    target = {r.source: r.target for r in rows}
+    want = {}  # by hand: a running total over both rounds of each source, cut at virtual time 1
+    for source in target:
+        queue = sorted((r.finish, r.doc_id, r.size) for r in rows if r.source == source and r.size)
+        total = 0
+        for no in (0, 1):
+            for _, doc, size in queue:
+                total += size
+                served = min(size, math.floor(target[source]) - (total - size))
+                if served > 0:
+                    want[doc, no] = (served, total / target[source])
+    assert {(r.doc_id, r.round): r.taken for r in stream} == {k: v[0] for k, v in want.items()}
+    assert all(math.isclose(r.finish, want[r.doc_id, r.round][1]) for r in stream)
+    mixed.unpersist()
+
+
 def test_components_of_chains_stars_and_loops(spark):
     edges = [(i, i + 1) for i in range(100, 160)] + [(0, i) for i in range(1, 50)] + [(7, 7), (70, 71), (71, 70)]
     got = {r.node: r.component for r in components(spark.createDataFrame(edges, "a long, b long")).collect()}

@@ -1,10 +1,14 @@
 """Mixing sources to target weights by weighted fair queueing (native: DataFrame functions only).
 
 Documents of a source queue in a shuffled order. The k-th has virtual finish time (source tokens up to and including
-it) / (target of the source); a second round of the same queue follows the first. All queues are merged by finish
-time with a range sort and the merged stream is cut where the budget is spent. Targets add up to the budget, so that
-is at virtual time 1; the document in service at the cut is taken up to the words served by then, so every source
-comes within one word of its target, and with targets of at most twice the source no document is taken more than twice.
+it) / (target of the source); a second round of the same queue follows the first, later by (tokens of the source) /
+(target). ``merged`` gives the stream: one row for each round of a document, range-sorted by finish time.
+
+The stream ends where the budget is spent, and that cut is computed for each source, not by a running total over the
+sorted stream. It is the same cut: in each unit of virtual time every source is served its target, and targets add up to
+the budget, so the budget is spent at virtual time 1, when each source has had just its target. The document in service
+then is taken up to the words served, in whole words, so every source comes within one word of its target, and with
+targets of at most twice the source no document is taken more than twice.
 
 No source is gathered in one task: a source's queue is cut into 4,096 buckets by the shuffle key, bucket sums give
 each bucket its offset, and only the rows of one (source, bucket) meet in a task.
@@ -81,9 +85,14 @@ def mix(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", source_
     )
 
 
-def merged(mixed: DataFrame) -> DataFrame:
-    """The mix as a stream: rows of ``mix`` that are taken, range-sorted by finish time."""
-    return mixed.where("taken > 0").orderBy("finish", "doc_id")
+def merged(mixed: DataFrame, most: int = 2) -> DataFrame:
+    """The mix as a stream: (doc_id, source, size, round, taken, finish), one row for each round of a row of ``mix`` that
+    takes words of it, range-sorted by the finish time of that round. A later round takes words only where the earlier
+    ones took the whole document. Rows add up to the budget within a word a source; the last of a source may be cut."""
+    r = F.col("round")
+    rows = mixed.where("taken > 0").withColumn("round", F.explode(F.sequence(F.lit(0), F.lit(most - 1))))
+    rows = rows.select("doc_id", "source", "size", "round", F.least("size", F.col("taken") - r * F.col("size")).alias("taken"), (F.col("finish") + r * F.col("source_size") / F.col("target")).alias("finish"))
+    return rows.where("taken > 0").orderBy("finish", "doc_id", "round")
 
 
 def sample(docs: DataFrame, **options) -> DataFrame:
