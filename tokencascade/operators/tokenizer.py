@@ -11,6 +11,9 @@ from pyspark.sql import functions as F
 from ..functions.rules import Rule, all_rules, rules
 from ..plans import cascade
 
+#: White space of the rules.
+SPACE = " \t\n\x0b\f\r\u00a0"
+
 
 def token_arrays(df: DataFrame, text_col: str = "text", out: str = "tokens", rule_list: list[Rule] | None = None, **options) -> DataFrame:
     """``df`` with column ``out``: array of (token, token_class). One projection, no exchange; null text gives an empty array."""
@@ -26,12 +29,27 @@ def exploded(df: DataFrame, keys: tuple[str, ...], arrays: str = "tokens") -> Da
     return rows.select(*keys, "token_no", F.col("t.token").alias("token"), F.col("t.token_class").alias("token_class"))
 
 
-def tokenize(df: DataFrame, text_col: str = "text", keys: tuple[str, ...] = ("doc_id",), with_class: bool = True, explode: bool = True, **options) -> DataFrame:
-    """Token rows, or one array a text where ``explode`` is off. Options: profile, split_camel_case, drop, experimental."""
-    out = token_arrays(df.select(*keys, F.col(text_col).alias("_text")), "_text", **options).drop("_text")
+def tokenize(df: DataFrame, text_col: str = "text", keys: tuple[str, ...] = ("doc_id",), with_class: bool = True, explode: bool = True,
+             by_line: bool = False, max_chars: int | None = None, **options) -> DataFrame:
+    """Token rows, or one array a text where ``explode`` is off. Options: those of ``rules``.
+
+    ``by_line`` tokenizes lines one by one, in rows that also have line_no (tags then do not span lines); ``max_chars``
+    cuts texts, or lines, at white space into parts of at most so many characters where that is possible, each a row with
+    part_no, so that one giant text becomes many short ones. Column names of the input other than the keys do not matter.
+    """
+    out, numbers = df.select(*keys, F.col(text_col).alias("_text")), list(keys)
+    if by_line:
+        out = out.select(*numbers, F.posexplode_outer(F.split("_text", "\n")).alias("line_no", "_text"))
+        numbers.append("line_no")
+    if max_chars:
+        whole = F.length("_text") <= max_chars
+        parts = F.regexp_extract_all("_text", F.lit(rf"(?s)(.{{1,{max_chars}}}(?=[\s\u00a0]|\z)|[^\s\u00a0]++|[\s\u00a0])"), 1)
+        out = out.select(*numbers, F.posexplode_outer(F.when(whole, F.array("_text")).otherwise(parts)).alias("part_no", "_text"))
+        numbers.append("part_no")
+    out = token_arrays(out, "_text", **options).drop("_text")
     if not explode:
         return out
-    out = exploded(out, keys)
+    out = exploded(out, tuple(numbers))
     return out if with_class else out.drop("token_class")
 
 
@@ -43,18 +61,52 @@ def mark(df: DataFrame, rule_id: str, text_col: str = "text", keys: tuple[str, .
     return exploded(out, keys, "_s").select(*keys, F.col("token_no").alias("match_no"), F.col("token").alias("match"), "token_class")
 
 
+def _let(x: Column, use) -> Column:
+    """``use(x)`` with x evaluated once, however often it is named there."""
+    return F.get(F.transform(F.array(x), use), 0)
+
+
+def running(sizes: Column, levels: int = 2) -> Column:
+    """Running sums of an array of bigint. An aggregate that appends copies its array at each step, so it works on pieces
+    of 64; the sums of the pieces are added up in the same way. The work grows with the array, not with its square."""
+    longs = "array<bigint>"
+
+    def plain(xs: Column) -> Column:
+        return F.aggregate(xs, F.array().cast(longs), lambda a, n: F.concat(a, F.array(F.coalesce(F.get(a, F.size(a) - 1), F.lit(0)) + n)))
+
+    def joined(pieces: Column) -> Column:
+        sums = F.transform(pieces, lambda p: F.aggregate(p, F.lit(0).cast("long"), lambda a, n: a + n))
+        ends = running(sums, levels - 1)
+        add = lambda starts: F.flatten(F.transform(pieces, lambda p, i: F.transform(plain(p), lambda v: v + F.coalesce(F.get(starts, i - 1), F.lit(0)))))
+        return _let(ends, add)
+
+    if not levels:
+        return plain(sizes)
+    cut = lambda xs: F.transform(F.sequence(F.lit(0), F.greatest(F.floor((F.size(xs) - 1) / 64).cast("int"), F.lit(0))), lambda k: F.slice(xs, k * 64 + 1, 64))
+    return F.when(sizes.isNotNull(), _let(_let(sizes, cut), joined))
+
+
+def bare_length(x: Column) -> Column:
+    """Characters of a token but white space."""
+    return F.length(F.translate(x, SPACE, "")).cast("long")
+
+
 def with_spacing(df: DataFrame, text_col: str = "text", keys: tuple[str, ...] = ("doc_id",), **options) -> DataFrame:
-    """Token rows with space_after: whether white space or the end follows. Found by offsets in the text without white
-    space against those of its chunks, inside the row."""
+    """Token rows with space_after (white space or the end follows) and first_token (the text's first). Found by offsets in
+    the text without white space against those of its chunks, inside the row."""
     out = token_arrays(df.select(*keys, F.col(text_col).alias("_text")), "_text", **options)
-    flat = F.regexp_replace("_text", r"[\s\u00a0]+", " ")
-    chunk_ends = F.transform(F.filter(F.split(flat, " "), lambda x: x != ""), F.length)
-    out = out.withColumn("_ends", F.aggregate(chunk_ends, F.array(F.lit(0)), lambda a, n: F.concat(a, F.array(F.element_at(a, -1) + n))))
-    sizes = F.transform("tokens", lambda t: F.length(F.regexp_replace(t["token"], r"[\s\u00a0]+", "")))
-    out = out.withColumn("_at", F.slice(F.aggregate(sizes, F.array(F.lit(0)), lambda a, n: F.concat(a, F.array(F.element_at(a, -1) + n))), 2, F.greatest(F.size("tokens"), F.lit(1))))
-    rows = out.select(*keys, "_ends", F.posexplode_outer(F.arrays_zip("tokens", "_at")).alias("token_no", "t")).where("t.tokens is not null")
-    # the generator keeps the offsets' expressions from being moved into a lambda, where each token would repeat them
-    return rows.select(*keys, "token_no", F.col("t.tokens.token").alias("token"), F.col("t.tokens.token_class").alias("token_class"), F.array_contains("_ends", F.col("t._at")).alias("space_after"))
+    chunks = F.filter(F.split("_text", r"[\s\u00a0]+"), lambda x: x != "")
+    out = out.withColumn("_ends", running(F.transform(chunks, lambda x: F.length(x).cast("long"))))
+    out = out.withColumn("_at", running(F.transform("tokens", lambda t: bare_length(t["token"]))))
+    # ends of chunks and of tokens in one order: a token's end that a chunk's end stands before has white space behind it
+    ends = F.concat(F.transform("_ends", lambda x: F.struct(x.alias("at"), F.lit(-1).alias("no"))), F.transform("_at", lambda x, i: F.struct(x.alias("at"), i.alias("no"))))
+    out = out.withColumn("_all", F.array_sort(ends))
+    after = lambda x, i: F.coalesce((F.get(F.col("_all"), i - 1)["at"] == x["at"]) & (F.get(F.col("_all"), i - 1)["no"] == -1), F.lit(False))
+    out = out.withColumn("_after", F.transform("_all", lambda x, i: F.struct(x["no"].alias("no"), after(x, i).alias("space"))))
+    out = out.withColumn("_after", F.filter("_after", lambda x: x["no"] >= 0))
+    rows = out.select(*keys, F.posexplode_outer(F.arrays_zip("tokens", "_after")).alias("token_no", "t")).where("t.tokens is not null")
+    return rows.select(*keys, "token_no", F.col("t.tokens.token").alias("token"), F.col("t.tokens.token_class").alias("token_class"),
+                       F.col("t._after.space").alias("space_after"), (F.col("token_no") == 0).alias("first_token"))
 
 
 def detokenize(tokens: DataFrame, keys: tuple[str, ...] = ("doc_id",)) -> DataFrame:
@@ -71,25 +123,44 @@ def conserved(df: DataFrame, text_col: str = "text", keys: tuple[str, ...] = ("d
     return out.select(*keys, (bare(F.coalesce("_text", F.lit(""))) == bare(F.array_join(F.transform("tokens", lambda t: t["token"]), ""))).alias("conserved"))
 
 
+#: Rules whose matches may hold white space; they come first in the cascade.
+ACROSS = ("R1", "R2", "R2b")
+
+
 def tokenize_dictionary(df: DataFrame, text_col: str = "text", keys: tuple[str, ...] = ("doc_id",), **options) -> DataFrame:
-    """As tokenize, but each distinct chunk is tokenized once and joined back; for texts without tags (the only tokens
-    with blanks) and rules that look no further than a chunk. Costs two shuffles of the chunks: off by default."""
-    some = [r for r in rules(**options) if r.rule_id not in ("R1", "R20")]
-    chunks = df.select(*keys, F.posexplode_outer(F.filter(F.split(text_col, r"[\s\u00a0]+"), lambda x: x != "")).alias("chunk_no", "chunk")).where("chunk is not null")
-    known = token_arrays(chunks.select("chunk").distinct(), "chunk", rule_list=some)
-    rows = chunks.join(known, "chunk").select(*keys, "chunk_no", F.posexplode_outer("tokens").alias("in_chunk", "t")).where("t is not null")
+    """As tokenize, in the columns (keys, chunk_no, in_chunk, token, token_class), but each distinct chunk is tokenized
+    once and joined back. Rules that match across white space run on the texts first; a number with a full stop keeps the
+    next chunk with it, since whether it is an ordinal depends on that; all other rules look no further than a chunk.
+    Costs two shuffles of the chunks, so it pays only where few of the chunks are distinct."""
+    some = rules(**options)
+    text = df.select(*keys, F.col(text_col).alias("_text")).withColumn("_s", cascade.open_segments("_text")).drop("_text")
+    for rule in some:
+        if rule.rule_id in ACROSS:
+            text = text.withColumn("_s", cascade.step("_s", rule))
+    cut = lambda s: F.transform(F.filter(F.split(s["piece"], r"(?<!\d\.)(?<![\s\u00a0])[\s\u00a0]+|(?<=^)[\s\u00a0]+"), lambda x: x.rlike(r"[^\s\u00a0]")), lambda x: F.struct(x.alias("piece"), F.lit(None).cast("string").alias("token_class")))
+    pieces = F.flatten(F.transform("_s", lambda s: F.when(s["token_class"].isNull(), cut(s)).otherwise(F.array(s))))
+    chunks = text.select(*keys, F.posexplode_outer(pieces).alias("chunk_no", "c")).where("c is not null")
+    chunks = chunks.select(*keys, "chunk_no", F.col("c.piece").alias("_chunk"), F.col("c.token_class").alias("_class"))
+    known = chunks.where("_class is null").select(F.col("_chunk").alias("_open")).distinct().withColumn("_t", F.array(F.struct(F.col("_open").alias("piece"), F.lit(None).cast("string").alias("token_class"))))
+    for rule in some:
+        if rule.rule_id not in ACROSS:
+            known = known.withColumn("_t", cascade.step("_t", rule))
+    known = known.withColumn("_t", cascade.split_whitespace("_t"))
+    rows = chunks.join(known, F.col("_class").isNull() & (F.col("_chunk") == F.col("_open")), "left")
+    rows = rows.withColumn("_t", F.coalesce("_t", F.array(F.struct(F.col("_chunk").alias("piece"), F.col("_class").alias("token_class")))))
+    rows = rows.withColumn("_t", cascade.restore("_t")).select(*keys, "chunk_no", F.posexplode_outer("_t").alias("in_chunk", "t")).where("t is not null")
     return rows.select(*keys, "chunk_no", "in_chunk", "t.token", "t.token_class")
 
 
 def _python(pattern: str) -> re.Pattern:
     import regex
 
-    return regex.compile(pattern)
+    return regex.compile(pattern.replace(r"\s", r" \t\n\x0b\f\r"))  # in Java \s is ASCII; rules use it in classes only
 
 
 def python_tokens(text: str | None, rule_list: list[Rule]) -> list[tuple[str, str]]:
     """The same cascade over one text in Python: the second executor and the differential check of the first."""
-    segments: list[tuple[str, str | None]] = [(text, None)] if text else []
+    segments: list[tuple[str, str | None]] = [(text.rstrip(SPACE), None)] if text else []
     for rule in rule_list:
         pattern, entries = _python(rule.pattern), {e.lower() if rule.fold_case else e for e in rule.entries}
         out: list[tuple[str, str | None]] = []
@@ -104,14 +175,15 @@ def python_tokens(text: str | None, rule_list: list[Rule]) -> list[tuple[str, st
                 out.append((piece[at : m.start()], None))
                 if rule.effect == "groups":
                     out += zip(m.groups(), rule.classes, strict=True)
-                elif rule.effect == "camel":
-                    out += [(x, rule.token_class) for x in _python(r"(?<=\p{Ll})(?=\p{Lu})").split(m[0])]
+                elif rule.effect == "cut":
+                    pieces = _python(rule.cut[0]).sub(re.sub(r"\$(\d)", r"\\\1", rule.cut[1]), m[0])
+                    out += [(x, rule.token_class) for x in pieces.split(" ")]
                 else:
                     out.append((m[0], rule.token_class))
                 at = m.end()
             out.append((piece[at:], None))
         segments = [s for s in out if s[0]]
-    return [t for piece, c in segments for t in ([(piece, c)] if c else [(w, "word") for w in re.split(r"[\s\u00a0]+", piece) if w])]
+    return [t for piece, c in segments for t in ([(piece, c)] if c else [(w, "word") for w in re.split(f"[{SPACE}]+", piece) if w])]
 
 
 def tokenize_pandas(df: DataFrame, text_col: str = "text", keys: tuple[str, ...] = ("doc_id",), **options) -> DataFrame:

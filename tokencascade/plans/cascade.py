@@ -2,7 +2,8 @@
 
 A rule marks its matches in an open segment with a private-use character and splits there; closed segments are passed
 by. Each step names the running column once, so the whole cascade collapses into one projection without an exchange.
-The character itself, where a text has it, is swapped for another private-use one beforehand and swapped back at the end.
+Where a text has one of the two marking characters, or the escape, it stands as the escape and a letter-like sign of its
+own until the end, so that every character comes back as it was.
 """
 
 from __future__ import annotations
@@ -12,7 +13,9 @@ from pyspark.sql import functions as F
 
 from ..functions.rules import Rule
 
-MARK, STAND_IN, INNER = "\ue000", "\uf8fe", "\ue001"
+MARK, INNER, ESCAPE = "\ue000", "\ue001", "\ue002"
+#: What stands for a special character; the escape is put in first and taken out last.
+STANDS = ((ESCAPE, ESCAPE + "\ue005"), (MARK, ESCAPE + "\ue003"), (INNER, ESCAPE + "\ue004"))
 SEGMENTS = "array<struct<piece:string,token_class:string>>"
 
 
@@ -25,8 +28,11 @@ def _closed(x: Column, token_class) -> Column:
 
 
 def open_segments(text: str) -> Column:
-    """The text as one open segment; null gives none."""
-    safe = F.translate(text, MARK + INNER, STAND_IN + "\uf8fd")
+    """The text, without white space at its end, as one open segment; null gives none."""
+    safe = F.col(text)
+    for char, stand in STANDS:
+        safe = F.replace(safe, F.lit(char), F.lit(stand))
+    safe = F.regexp_replace(F.when(F.col(text).rlike(f"[{MARK}-{ESCAPE}]"), safe).otherwise(F.col(text)), r"(?<![\s\u00a0])[\s\u00a0]++\z", "")
     return F.when(F.col(text).isNull(), F.array().cast(SEGMENTS)).otherwise(F.array(_open(safe)))
 
 
@@ -38,19 +44,35 @@ def _split(piece: Column, rule: Rule) -> Column:
         return F.transform(F.split(marked, MARK, -1), lambda x, i: _closed(x, F.get(classes, i % (k + 1))))
     marked = F.regexp_replace(piece, f"({rule.pattern})", f"{MARK}$1{MARK}")
     parts = F.split(marked, MARK, -1)
-    if rule.effect == "lexicon":
-        entries = ", ".join("'" + e.replace("\\", "\\\\").replace("'", "\\'") + "'" for e in sorted({e.lower() if rule.fold_case else e for e in rule.entries}))
-        known = lambda x: F.call_function("array_contains", F.expr(f"array({entries})"), F.lower(x) if rule.fold_case else x)
-        joined = F.array_join(F.transform(parts, lambda x, i: F.when((i % 2 == 1) & known(x), F.concat(F.lit(MARK), x, F.lit(MARK))).otherwise(x)), "")
-        parts = F.split(joined, MARK, -1)
-    if rule.effect == "camel":
-        cut = lambda x: F.transform(F.split(F.regexp_replace(x, r"(\p{Ll})(\p{Lu})", f"$1{INNER}$2"), INNER, -1), lambda y: _closed(y, rule.token_class))
+    if rule.effect == "cut":
+        pattern, replacement = rule.cut
+        cut = lambda x: F.transform(F.split(F.regexp_replace(x, pattern, replacement.replace(" ", INNER)), INNER, -1), lambda y: _closed(y, rule.token_class))
         return F.flatten(F.transform(parts, lambda x, i: F.when(i % 2 == 1, cut(x)).otherwise(F.array(_open(x)))))
     return F.transform(parts, lambda x, i: _closed(x, F.when(i % 2 == 1, F.lit(rule.token_class))))
 
 
+def _quoted(s: str) -> str:
+    return "'" + s.replace("\\", "\\\\").replace("'", "\\'") + "'"
+
+
+def _lexicon_step(segments: str, rule: Rule) -> Column:
+    """The step of a rule that keeps those matches that a list has. One SQL text: a list of thousands is parsed in a second,
+    and Catalyst makes a hash set of it, so a look-up costs the same whatever the list's size."""
+    entries = ", ".join(map(_quoted, sorted({e.lower() if rule.fold_case else e for e in rule.entries}))) or "null"
+    marked = f"split(regexp_replace(s.piece, {_quoted(f'({rule.pattern})')}, {_quoted(f'{MARK}$1{MARK}')}), {_quoted(MARK)}, -1)"
+    known = f"{'lower(x)' if rule.fold_case else 'x'} IN ({entries})"
+    joined = f"array_join(transform({marked}, (x, i) -> CASE WHEN i % 2 = 1 AND {known} THEN concat({_quoted(MARK)}, x, {_quoted(MARK)}) ELSE x END), '')"
+    closed = f"named_struct('piece', y, 'token_class', CASE WHEN j % 2 = 1 THEN {_quoted(rule.token_class)} END)"
+    guard = f" AND contains(s.piece, {_quoted(rule.guard)})" if rule.guard else ""
+    each = f"CASE WHEN s.token_class IS NULL{guard} THEN transform(split({joined}, {_quoted(MARK)}, -1), (y, j) -> {closed}) ELSE array(s) END"
+    return F.expr(f"filter(flatten(transform(`{segments}`, s -> {each})), t -> t.piece <> '')")
+
+
 def step(segments: str, rule: Rule) -> Column:
     """The segments after one rule."""
+    if rule.effect == "lexicon":
+        return _lexicon_step(segments, rule)
+
     def each(s: Column) -> Column:
         hit = s["token_class"].isNull()
         if rule.guard:
@@ -67,6 +89,11 @@ def split_whitespace(segments: str) -> Column:
 
 
 def restore(segments: str) -> Column:
-    """Tokens as (token, token_class), with swapped characters back in place."""
-    back = lambda x: F.translate(x, STAND_IN + "\uf8fd", MARK + INNER)
+    """Tokens as (token, token_class), with escaped characters back in place."""
+    def back(x: Column) -> Column:
+        out = x
+        for char, stand in reversed(STANDS):
+            out = F.replace(out, F.lit(stand), F.lit(char))
+        return F.when(x.contains(ESCAPE), out).otherwise(x)
+
     return F.transform(segments, lambda s: F.struct(back(s["piece"]).alias("token"), s["token_class"].alias("token_class")))

@@ -11,11 +11,13 @@ def load(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
     return spark.read.parquet(f"{sf_dir}/{name}.parquet")
 
 
-def spread(df: DataFrame) -> DataFrame:
-    """``df`` dealt over the cores if it comes from fewer files than there are cores: the rules are bound by CPU, and a
-    file of one row group is one task. Larger inputs are left as they are, without an exchange."""
+def spread(df: DataFrame, least: int = 64_000_000) -> DataFrame:
+    """``df`` dealt over the cores if Catalyst estimates it at under ``least`` bytes a core: the rules are bound by CPU, and
+    a small file is one row group, so one task. Anything larger has its own row groups and is left without an exchange;
+    no paths are listed on the driver."""
     cores = df.sparkSession.sparkContext.defaultParallelism
-    return df.repartition(cores) if len(df.inputFiles()) < cores else df
+    size = int(str(df._jdf.queryExecution().optimizedPlan().stats().sizeInBytes()))
+    return df.repartition(cores) if size < least * cores else df
 
 
 def read_text(spark: SparkSession, path: str, whole: bool = False) -> DataFrame:
