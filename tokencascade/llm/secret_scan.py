@@ -2,12 +2,16 @@
 
 Patterns: an assignment to a name such as password or api_key with a value of 8 or more characters; an access key id of
 16 or more; a run of 32 or more hexadecimal digits. To these spans the entropy scan adds its own. Its candidates are
-maximal runs of 20 or more of ``A-Za-z0-9+/_=-``. A window of WINDOW characters slides over a candidate; counts of the
-characters in it, and the sum of n log n over them, are updated by the one character that leaves and the one that
-enters. A window counts if its entropy reaches the floor of its class: the hexadecimal alphabet where all its
-characters are in it, else the wide one, which must also mix letters of both cases with digits. Windows that count and
-touch form a span, of kind entropy. Suppressed are candidates that the allow list matches as a whole (identifiers
-of lower-case words, UUIDs, digits only, placeholders, lock-file checksums) and spans inside one of a fixed pattern.
+maximal runs of 20 or more of ``A-Za-z0-9+/_=-``. A window of WINDOW characters slides over a candidate. Kept for it are
+the counts of its characters, the sum of n log n over them, and how many of its characters are digits, small letters,
+capitals, other signs, and within the hexadecimal alphabet in either case; all are updated by the one character that
+leaves and the one that enters, so a window costs the same however wide it is. The class of a window follows from these
+counts, and it counts if its entropy reaches the floor of its class: hexadecimal (digits and letters a-f of one case or
+both), small letters with digits, capitals with digits, or letters of both cases with digits. Windows that count and
+touch form a span, of kind entropy.
+
+Suppressed are candidates that the allow list knows as a whole (names made of words, UUIDs, digits only, one character
+repeated, lock-file checksums), spans that hold a placeholder word, and spans inside one of a fixed pattern.
 
 Only texts that hold a keyword, the access prefix or a long run are looked at by regular expressions at all. Each text
 is scanned by itself, in batches; nothing is shuffled.
@@ -33,19 +37,16 @@ ACCESS = re.compile(r"AKIA[A-Z0-9]+")
 HEX = re.compile(r"[0-9a-f]+")
 WORDS = (b"password", b"passwd", b"secret", b"token", b"api_key", b"apikey")
 WINDOW, SHORTEST = 20, 20
-HEX_FLOOR, WIDE_FLOOR = 3.0, 3.75
-ALLOWED = tuple(
-    re.compile(p)
-    for p in (
-        r"[0-9]+",
-        r"[A-Za-z]?[a-z]*(?:[_/=+-]+[A-Za-z]?[a-z]*)*[0-9]{0,4}",
-        r"[A-Z]+(?:[_/=+-]+[A-Z]+)*",
-        r"[0-9a-fA-F]{8}-[0-9a-fA-F]{4}-[0-9a-fA-F]{4}-[0-9a-fA-F]{4}-[0-9a-fA-F]{12}",
-        r"(?i:.*(?:example|placeholder|changeme|your_|xxxx).*)",
-        r"sha(?:1|256|384|512)-[A-Za-z0-9+/=]+",
-        r"(.)\1*",
-    )
-)
+#: Bits a character that a window must reach, by class. Words of invented or real prose stay below the last three, since
+#: they hold no digits; the floors lie under what 20 random characters of the class give nearly always.
+FLOORS = {"hex": 3.0, "lower": 3.4, "upper": 3.4, "mixed": 3.6}
+#: Digits that a window of small letters, or of capitals, must hold beside them: names with a number at the end have fewer.
+SOME_DIGITS = 2
+PLACEHOLDERS = ("example", "placeholder", "changeme", "your_", "xxxx")
+_SEPARATORS = re.compile("[_/=+-]+")
+_NAME = re.compile("[A-Za-z]?[a-z]*")
+_NAME_END = re.compile("[A-Za-z]?[a-z]*[0-9]{0,4}")
+_WHOLE = tuple(re.compile(p) for p in ("[0-9]+", "[0-9a-fA-F]{8}-[0-9a-fA-F]{4}-[0-9a-fA-F]{4}-[0-9a-fA-F]{4}-[0-9a-fA-F]{12}", "sha(?:1|256|384|512)-[A-Za-z0-9+/=]+"))
 _RUN = np.zeros(256, bool)
 _RUN[list(b"ABCDEFGHIJKLMNOPQRSTUVWXYZabcdefghijklmnopqrstuvwxyz0123456789+/_=-")] = True
 _NLOGN = [0.0] + [n * math.log2(n) for n in range(1, WINDOW + 1)]
@@ -70,24 +71,62 @@ def window_entropies(text: str, width: int = WINDOW) -> list[float]:
     return out
 
 
-def _loud(window: str, entropy: float) -> bool:
-    if all(c in "0123456789abcdefABCDEF" for c in window):
-        return entropy >= HEX_FLOOR and any(c.isdigit() for c in window) and any(c.isalpha() for c in window)
-    return entropy >= WIDE_FLOOR and any(c.isdigit() for c in window) and any(c.islower() for c in window) and any(c.isupper() for c in window)
+def allowed(run: str) -> bool:
+    """Whether a candidate is no secret as a whole. Names are cut at separators and tested word by word: one look at each
+    character, whatever stands between the words."""
+    if run[0] * len(run) == run or any(p.fullmatch(run) for p in _WHOLE):
+        return True
+    *names, last = _SEPARATORS.split(run)
+    if all(map(_NAME.fullmatch, names)) and _NAME_END.fullmatch(last):
+        return True
+    return all(not w or (w.isalpha() and w.isupper()) for w in (*names, last))
+
+
+_DIGIT, _LOWER, _UPPER, _SIGN, _HEX = 1, 2, 4, 8, 16
+_BITS = {c: (_DIGIT if c.isdigit() else _LOWER if c.islower() else _UPPER if c.isupper() else _SIGN) | (_HEX if c in "0123456789abcdefABCDEF" else 0)
+         for c in "ABCDEFGHIJKLMNOPQRSTUVWXYZabcdefghijklmnopqrstuvwxyz0123456789+/_=-"}
+
+
+def window_class(digits: int, lower: int, upper: int, hexadecimal: int, width: int) -> str | None:
+    """The class of a window by what it holds, None if no secret looks so."""
+    if not digits or digits == width:
+        return None
+    if hexadecimal == width:
+        return "hex"
+    if lower and upper:
+        return "mixed"
+    if digits < SOME_DIGITS:
+        return None
+    return "lower" if lower else "upper" if upper else None
 
 
 def entropy_spans(run: str) -> list[tuple[int, int]]:
-    """Spans of a candidate run whose windows are loud, merged where they touch; none if the allow list has the run."""
-    if len(run) < SHORTEST or any(p.fullmatch(run) for p in ALLOWED):
+    """Spans of a candidate run whose windows count, merged where they touch; none if the allow list has the run."""
+    if len(run) < SHORTEST or allowed(run):
         return []
+    bits = [_BITS[c] for c in run]
+    held = {_DIGIT: 0, _LOWER: 0, _UPPER: 0, _HEX: 0}
     out: list[tuple[int, int]] = []
-    for i, e in enumerate(window_entropies(run)):
-        if e >= HEX_FLOOR and _loud(run[i : i + WINDOW], e):
-            if out and i <= out[-1][1]:
-                out[-1] = (out[-1][0], i + WINDOW)
+    entropies = window_entropies(run)
+    for i, new in enumerate(bits):
+        for k in held:
+            if new & k:
+                held[k] += 1
+        if i >= WINDOW:
+            gone = bits[i - WINDOW]
+            for k in held:
+                if gone & k:
+                    held[k] -= 1
+        at = i - WINDOW + 1
+        if at < 0:
+            continue
+        kind = window_class(held[_DIGIT], held[_LOWER], held[_UPPER], held[_HEX], WINDOW)
+        if kind and entropies[at] >= FLOORS[kind] - 1e-9:
+            if out and at <= out[-1][1]:
+                out[-1] = (out[-1][0], at + WINDOW)
             else:
-                out.append((i, i + WINDOW))
-    return out
+                out.append((at, at + WINDOW))
+    return [x for x in out if not any(w in run[x[0] : x[1]].lower() for w in PLACEHOLDERS)]
 
 
 def spans(text: str | None) -> list[tuple[int, int, int]]:
