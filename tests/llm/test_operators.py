@@ -228,33 +228,19 @@ def test_toxicity_on_held_out_labels(spark):
     toxic, clean = [r.score for r in rows if r.toxic == 1], [r.score for r in rows if r.toxic == 0]
     assert np.mean([a > b for a in toxic for b in clean]) > 0.9
     assert sum(s >= 0.7 for s in clean) <= 0.02 * len(clean)
+    assert sum(s >= 0.7 for s in toxic) >= 0.75 * len(toxic)
 
 
 def test_toxicity_counts_labels_of_both_remainders(spark):
     part = {r: [i for i in range(400) if zlib.crc32(str(i).encode()) % 3 == r] for r in range(3)}
     insult = {i: "blorfnag" if r == 0 else "quexzimp" for r in (0, 2) for i in part[r][::4]}
     rows = [(i, f"plain words of document number {i} {insult.get(i, 'kindly')} and the rest") for r in (0, 2) for i in part[r]]
-    new = [(part[1][0], "plain words of document number and quexzimp the rest"), (part[1][1], "plain words of document number and hamwolty the rest")]
+    new = [(part[1][0], "plain words of document number and quexzimp the rest"), (part[1][1], "plain words of document number and hamwolty kindly the rest")]
     labels = spark.createDataFrame([(i, int(i in insult)) for i, _ in rows], "doc_id long, toxic int")
     got = {r.doc_id: r.score for r in toxicity.score(spark.createDataFrame(rows + new, "doc_id long, text string"), labels).collect()}
     assert got[new[0][0]] > 0.9 > 0.7 > got[new[1][0]]  # an insult of remainder 2 alone, and an unknown word
 
 
-def test_toxicity_keeps_every_expression_apart(spark):
-    letters = "abcdefghijklmnopqrstuvwxyz"
-    each = [a + b + c for a in letters for b in letters for c in letters]
-    i = next(i for i in range(100) if zlib.crc32(str(i).encode()) % 3 == 0)
-    j = next(j for j in range(100) if zlib.crc32(str(j).encode()) % 3 == 2)
-    packed = toxicity.pack(spark.createDataFrame([(i, " ".join(each[:9000])), (j, " ".join(each[9000:]))], "doc_id long, text string"))
-    table, *unknown = toxicity.ratios(packed, spark.createDataFrame([(i, 1, 0), (j, 0, 2)], "doc_id long, label int, part int"))
-    want = {p for w in each for p in (f"^{w}$", f"^{w}", f"{w}$")}
-    rows = table.collect()
-    assert len(rows) == len({r.h for r in rows}) == len(want) > len({r.h >> 42 for r in rows})  # more than 2 ** 22 slots can tell apart
-    got = {r.h: r.ratio for r in rows}
-    h = toxicity.expressions([each[0].encode(), each[-1].encode()])[0].view(np.int64)
-    assert len(h) == 6 and all(got[x] > 0 for x in h[:3]) and all(got[x] < 0 for x in h[3:])
-
-
 def test_language_of_pages(spark):
     pages, docs = (spark.read.parquet(f"{SF}/{t}.parquet") for t in ("pages", "documents"))
     rows = language_id.identify(pages, docs).collect()

@@ -1,26 +1,31 @@
-"""Toxicity by two class-conditional Kneser-Ney models over word pieces.
+"""Toxicity by two class-conditional Kneser-Ney models over the bytes of words.
 
-An expression is a word, or 4 or 6 of its neighbouring bytes with the word's edges. Each class keeps the number of its
-documents that hold the expression, less a fixed discount; the mass discounted is given back through counts
-that both classes share: the number of distinct words, over both, in which the expression occurs. A rare expression
-thus gets much the same probability under either class, one that only toxic documents use does not. Of a text are
-taken the log-likelihood ratio a piece (so that length cancels), and the largest ratios a piece over three neighbouring
-pieces of a word (so that a long clean text does not drown an insult). A logistic regression, fitted to labelled rows
-that the two models have not seen, turns them into a score.
+Each class has a model of the next byte of a word given the seven bytes before it (fewer at the word's start), learned
+from the distinct words of its documents. With c the class's counts and D(n) the discount of a count n (one discount each for
+1, 2, and 3 or more),
+
+    p(x | seven) = (c(seven x) - D(c(seven x))) / c(seven) + (sum of the discounts after seven) / c(seven) * shared(x | two)
+
+The shared distribution, to which both classes back off, is that of continuation counts over both classes: in how many
+different longer histories ``x`` follows the last two bytes, itself discounted and backed off to the number of different
+pairs that ``x`` follows. An expression too rare for a class is thus judged by what all documents say, alike in both
+classes, and one that only toxic documents use is not. Of a text are taken the log-likelihood ratio of its words a
+byte (so that length cancels), and the ratios of its four most telling words (so that a long clean text does not drown
+an insult). A logistic regression, fitted to labelled rows that the two models have not seen, turns them into a score.
 
 Labels are learned only from rows whose crc32 of the id, modulo 3, is not 1, and the counts that score come from every
-one of them, by grouped aggregation of distinct words and then of expressions. The regression is fitted first, to rows of
-remainder 2 measured by counts of those of remainder 0 alone; both counts come out of one pass. Counts are kept for every
-expression by its 64-bit hash, in a written table. Documents meet it by joins: the texts are packed once into chunks whose
-words are numbered, the distinct words are cut into expressions and joined to the table, and sums and peaks of words go
-back to the chunks. So texts are never shuffled, only their packed numbers, and nothing that grows is broadcast. Only the
-classifier, the regression, is fitted to a sample: at most ``fit_docs`` toxic and twice as many ordinary rows of
-remainder 2, chosen by a hash of the id. The weight of the classes is counted over all labels outside the held-out third.
-
-Defined results: null and empty texts are scored like texts with no expression; null labels are not used, repeated labels
+one of them, by grouped aggregation of distinct words and then of byte sequences, which are kept exactly, not hashed. The
+regression is fitted first, to rows of remainder 2 measured by counts of those of remainder 0 alone; both counts come out of
+one pass. The table has a row for each history, with its at most 256 followers, and grows with the corpus, so it is
+never broadcast: texts are packed once into chunks whose words are numbered, a chunk asks for each history once, and
+what it asked for meets it again by an equi-join. Only the classifier, the regression, is fitted to a sample: at most
+``fit_docs`` toxic and twice as many ordinary rows of remainder 2, chosen by a hash of the id. The weight of the
+classes is counted over all labels outside the held-out third.
+
+Defined results: null and empty texts are scored like texts without evidence; null labels are not used, repeated labels
 of one document count once each; repeated rows are scored one by one; without labels of both classes every score is the
 share of toxic labels (0 if none); an empty table gives an empty result. Labels, languages, sources and ids never enter
-a score.
+a score, and columns other than doc_id, text and toxic are not looked at.
 """
 
 from __future__ import annotations
@@ -30,20 +35,21 @@ import uuid
 
 import numpy as np
 import pyarrow as pa
-from pyspark.sql import DataFrame
+import pyarrow.compute  # noqa: F401
+from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
 from .storage import materialize
 
-SIZES = (4, 6)
-DISCOUNT = 0.75
-CHUNK = 16_000_000  # bytes of text whose words are numbered together
+HISTORY, SHORT = 7, 2  # bytes of history in the classes' models and in the shared one
+#: Discounts of counts 1, 2 and more. Larger than counts of counts would give: what one or two documents hold says little.
+DISCOUNTS = (0.98, 1.8, 2.5)
+CHUNK = 48_000_000  # bytes of text whose words are numbered together
+SLICE = 100_000  # words in a row
 _U = np.uint64
 _FLAT = bytes(c if chr(c).isalnum() or c >= 128 else 32 for c in range(256))
-_POWERS = np.cumprod(np.full(4096, 0x9E3779B97F4A7C15, np.uint64))
 FEATURES = 6
 COUNTS = ("toxic_0", "plain_0", "toxic", "plain")  # documents by label: those of remainder 0, and all that may be learned from
-SUMS = (*COUNTS, "words_0", "words")
 NAMES = [f"{side}{k}" for side in "ab" for k in range(FEATURES)]
 
 
@@ -52,39 +58,20 @@ def words(text: str | None) -> list[bytes]:
     return (text or "").lower().encode("utf-8", "surrogatepass").translate(_FLAT).split()
 
 
-def _scramble(x: np.ndarray) -> np.ndarray:
-    x = (x ^ (x >> _U(31))) * _U(0xBF58476D1CE4E5B9)
-    return x ^ (x >> _U(29))
-
-
-def _whole(some: list[bytes]) -> tuple[np.ndarray, np.ndarray, np.ndarray, np.ndarray]:
-    """Hashes of whole words; their bytes with edges, and the sizes and starts of the words in them."""
-    data = np.frombuffer(b"".join(b"^%b$" % w for w in some), np.uint8).astype(np.uint64) + _U(1)
+def grams(some: list[bytes]) -> tuple[np.ndarray, np.ndarray]:
+    """(gram, word number) of each byte of words with edges but the first: the byte in the lowest eight bits, the up to
+    seven bytes before it above. No byte is 0, so that short histories are told from long ones."""
+    if not some:
+        return np.empty(0, np.uint64), np.empty(0, np.int64)
+    data = np.frombuffer(b"".join(b"^%b$" % w for w in some), np.uint8).astype(np.uint64)
     size = np.array([len(w) + 2 for w in some], np.int64)
-    start = np.cumsum(size) - size
-    place = np.arange(len(data)) - np.repeat(start, size)
-    return _scramble(np.add.reduceat(_scramble(data) * _POWERS[place % len(_POWERS)], start)), data, size, start
-
-
-def expressions(some: list[bytes]) -> tuple[np.ndarray, np.ndarray]:
-    """(hash, word number) of the expressions of words, by word and then by place; the word itself comes first."""
-    whole, data, size, start = _whole(some)
     owner = np.repeat(np.arange(len(some)), size)
-    place = np.arange(len(data)) - start[owner]
-    hashes, owners, places = [whole], [np.arange(len(some))], [np.full(len(some), -1)]
-    for n in SIZES:
-        if len(data) < n:
-            continue
-        h = np.full(len(data) - n + 1, n, np.uint64)
-        for i in range(n):
-            h = h * _U(0x100000001B3) + data[i : len(data) - n + 1 + i]
-        ok = place[: len(h)] + n <= size[owner[: len(h)]]
-        hashes.append(_scramble(h[ok]))
-        owners.append(owner[: len(h)][ok])
-        places.append(place[: len(h)][ok] * len(SIZES) + SIZES.index(n))
-    hashes, owners, places = map(np.concatenate, (hashes, owners, places))
-    order = np.lexsort((places, owners))
-    return hashes[order], owners[order]
+    place = np.arange(len(data)) - (np.cumsum(size) - size)[owner]
+    out = data.copy()
+    for i in range(1, HISTORY + 1):
+        out[i:] |= np.where(place[i:] >= i, data[: len(data) - i], _U(0)) << _U(8 * i)
+    inner = place > 0
+    return out[inner], owner[inner]
 
 
 def fit_logistic(x: np.ndarray, y: np.ndarray, weight: np.ndarray, ridge: float = 1.0, rounds: int = 30) -> np.ndarray:
@@ -113,8 +100,8 @@ def _packed(batches):
 
     def dictionary():
         every = list(number)
-        for i in range(0, len(every), 20_000):
-            row = [pa.array([chunk]), pa.nulls(1, schema), pa.array([i]), pa.array([None], pa.binary()), pa.array([every[i : i + 20_000]], pa.list_(pa.binary()))]
+        for i in range(0, len(every), SLICE):
+            row = [pa.array([chunk]), pa.nulls(1, schema), pa.array([i]), pa.array([None], pa.binary()), pa.array([every[i : i + SLICE]], pa.list_(pa.binary()))]
             yield pa.RecordBatch.from_arrays(row, names=["chunk", "doc_id", "n", "codes", "words"])
 
     for batch in batches:
@@ -155,67 +142,88 @@ def _counted(texts: pa.Table, known_words: pa.Table) -> pa.Table:
 
 
 def _piled(batches):
-    """Words with their document counts to (h, counts, words_0, words) for their expressions, added up over a batch."""
-    for batch in batches:
-        if not batch.num_rows:
-            continue
-        h, owner = expressions(batch.column(0).to_pylist())
-        h, at = np.unique(h, return_inverse=True)
-        counts = [c.to_numpy() for c in batch.columns[1:]]
-        rows = [np.bincount(at, weight[owner], len(h)).astype(np.int64) for weight in [*counts, counts[0] + counts[1] > 0, counts[2] + counts[3] > 0]]
-        yield pa.RecordBatch.from_arrays([pa.array(h.view(np.int64)), *map(pa.array, rows)], names=["h", *SUMS])
-
-
-def _cut(batches):
-    """Words to (word, place, h): the hash of the word, and its expressions in order."""
+    """Words with their document counts to (gram, counts), added up over a batch."""
     for batch in batches:
-        some = batch.column(0).to_pylist()
-        for i in range(0, len(some), 2000):
-            h, owner = expressions(some[i : i + 2000])
-            n = np.bincount(owner)
-            start = np.cumsum(n) - n
-            place = (np.arange(len(h)) - start[owner]).astype(np.int32)
-            yield pa.RecordBatch.from_arrays([pa.array(h[start][owner].view(np.int64)), pa.array(place), pa.array(h.view(np.int64))], names=["word", "place", "h"])
-
-
-def _summed(batches):
-    """Words with their (place, ratio_0, ratio) to their number of expressions, and sum and peak of either ratio."""
+        if batch.num_rows:
+            g, owner = grams(batch.column(0).to_pylist())
+            g, at = np.unique(g, return_inverse=True)
+            rows = [np.bincount(at, c.to_numpy()[owner], len(g)).astype(np.int64) for c in batch.columns[1:]]
+            yield pa.RecordBatch.from_arrays([pa.array(g.view(np.int64)), *map(pa.array, rows)], names=["gram", *COUNTS])
+
+
+def _ratio(c: list[np.ndarray], shared: np.ndarray, start: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+    """Of the followers of histories (toxic and plain counts, shared probability; rows of one history from ``start`` on):
+    log p(toxic) / p(plain) of each, and of a follower never seen after each history."""
+    size = np.diff(np.r_[start, len(shared)])
+    p, back = [], []
+    for n in c:
+        off = np.select([n == 0, n == 1, n == 2], [0.0, *DISCOUNTS[:2]], DISCOUNTS[2])
+        total = np.add.reduceat(n, start)
+        rest = np.where(total > 0, np.add.reduceat(off, start) / np.maximum(total, 1), 1.0)
+        p.append((n - off) / np.repeat(np.maximum(total, 1), size) + np.repeat(rest, size) * shared)
+        back.append(rest)
+    return np.log(p[0] / p[1]), np.log(back[0] / back[1])
+
+
+def _modelled(batches):
+    """(history, followers) to (history, back_0, back, next, ratio_0, ratio): followers as bytes, ratios as float32."""
     for batch in batches:
         if not batch.num_rows:
             continue
-        count = batch.column(1).value_lengths().to_numpy()
-        place, *ratios = (x.to_numpy() for x in batch.column(1).flatten().flatten())
-        owner = np.repeat(np.arange(len(count)), count)
-        order = np.lexsort((place, owner))
-        out = [pa.array(count.astype(np.int64))]
-        for ratio in ratios:
-            ratio = ratio[order].astype(float)
-            three = ratio.copy()
-            for k in (1, 2):  # means of up to three neighbouring pieces of the same word
-                three[:-k] += np.where(owner[k:] == owner[:-k], ratio[k:], 0)
-            out += [pa.array(np.bincount(owner, ratio, len(count)).astype(np.float32)), pa.array((np.maximum.reduceat(three, np.cumsum(count) - count) / 3).astype(np.float32))]
-        yield pa.RecordBatch.from_arrays([batch.column(0), *out], names=["word", "count", "total_0", "peak_0", "total", "peak"])
-
-
-def _hashed(batches):
-    """(chunk, n, words) to (chunk, number, word)."""
+        size = batch.column(1).value_lengths().to_numpy()
+        start = np.cumsum(size) - size
+        x, t0, p0, t, p, shared0, shared = (c.to_numpy(zero_copy_only=False).astype(float) for c in batch.column(1).flatten().flatten())
+        (r0, b0), (r, b) = _ratio([t0, p0], shared0, start), _ratio([t, p], shared, start)
+        cut = lambda a: [a[i : i + n].tobytes() for i, n in zip(start, size, strict=True)]
+        yield pa.RecordBatch.from_arrays(
+            [batch.column(0), pa.array(b0.astype(np.float32)), pa.array(b.astype(np.float32)), *(pa.array(cut(a), pa.binary()) for a in (x.astype(np.uint8), r0.astype("<f4"), r.astype("<f4")))],
+            names=["history", "back_0", "back", "next", "ratio_0", "ratio"],
+        )
+
+
+def _asked(batches):
+    """(chunk, words) to the histories of the words, each once a batch row."""
     for batch in batches:
-        for chunk, first, some in zip(*(c.to_pylist() for c in batch.columns), strict=True):
-            h = _whole(some)[0].view(np.int64)
-            yield pa.RecordBatch.from_arrays([pa.array([chunk] * len(h)), pa.array(np.arange(first, first + len(h)).astype(np.int32)), pa.array(h)], names=["chunk", "number", "word"])
-
-
-def _measured(texts: pa.Table, sums: pa.Table) -> pa.Table:
+        for chunk, some in zip(*(c.to_pylist() for c in batch.columns), strict=True):
+            h = np.unique(grams(some)[0] >> _U(8)).view(np.int64)
+            yield pa.RecordBatch.from_arrays([pa.array([chunk] * len(h)), pa.array(h)], names=["chunk", "history"])
+
+
+def word_ratios(some: list[bytes], history: np.ndarray, back: np.ndarray, following: list[bytes], ratio: list[bytes]) -> tuple[np.ndarray, np.ndarray]:
+    """Sum of the log ratios of the bytes of each word, and their number, by the model's rows for their histories."""
+    g, owner = grams(some)
+    history = history.astype(np.uint64)
+    order = np.argsort(history)
+    history, back = history[order], back[order]
+    size = np.array([len(following[i]) for i in order], np.int64)
+    known = np.repeat(history << _U(8), size) | np.frombuffer(b"".join(following[i] for i in order), np.uint8)
+    values = np.frombuffer(b"".join(ratio[i] for i in order), "<f4")
+    if not len(history):
+        return np.zeros(len(some)), np.bincount(owner, minlength=len(some))
+    at = np.minimum(np.searchsorted(history, g >> _U(8)), len(history) - 1)
+    value = np.where(history[at] == g >> _U(8), back[at], 0.0)
+    spot = np.argsort(known)
+    known, values = known[spot], values[spot]
+    at = np.minimum(np.searchsorted(known, g), len(known) - 1)
+    value = np.where(known[at] == g, values[at], value)
+    return np.bincount(owner, value, len(some)), np.bincount(owner, minlength=len(some))
+
+
+def _measured(rows: pa.Table, answers: pa.Table) -> pa.Table:
     """Features of the documents of one chunk, by the counts of remainder 0 (a) and by all (b)."""
-    order = np.argsort(sums["number"].to_numpy())
-    count, *measures = (sums[c].to_numpy()[order].astype(float) for c in ("count", "total_0", "peak_0", "total", "peak"))
+    is_text = rows["words"].is_null()
+    texts, slices = rows.filter(is_text), rows.filter(pa.compute.invert(is_text))
+    every = [w for _, some in sorted(zip(slices["n"].to_pylist(), slices["words"].to_pylist(), strict=True)) for w in some]
+    history, following = answers["history"].to_numpy(), answers["next"].to_pylist()
     out = np.zeros((2, FEATURES, texts.num_rows))
+    measures = [word_ratios(every, history, answers[back].to_numpy().astype(float), following, answers[ratio].to_pylist()) for back, ratio in (("back_0", "ratio_0"), ("back", "ratio"))]
     for i, (n, codes) in enumerate(zip(texts["n"].to_pylist(), texts["codes"].to_pylist(), strict=True)):
         if n:
             w = _numbers(codes, n)
-            for x, total, peak in zip(out, measures[::2], measures[1::2], strict=True):
-                top = np.sort(np.partition(peak[w], max(0, n - 4))[-4:])[::-1]
-                x[0, i] = total[w].sum() / count[w].sum()
+            for x, (total, count) in zip(out, measures, strict=True):
+                value = total[w]
+                top = np.sort(np.partition(value, max(0, n - 4))[-4:])[::-1]
+                x[0, i] = value.sum() / count[w].sum()
                 x[1 : 1 + len(top), i] = top
                 x[1 + len(top) : 5, i] = top[-1]
                 x[5, i] = math.log1p(n)
@@ -228,36 +236,49 @@ def pack(docs: DataFrame) -> DataFrame:
     return materialize(docs.select("doc_id", "text").mapInArrow(_packed, f"chunk long, doc_id {kind}, n long, codes binary, words array<binary>"), "packed")
 
 
-def ratios(packed: DataFrame, known: DataFrame) -> tuple[DataFrame, float, float]:
-    """(h, ratio_0, ratio) of every expression of the labelled rows (doc_id, label, part): by those of part 0, and by all;
-    and both ratios of an unknown expression. Labels grow with the corpus, so they meet the packed texts by a merge join."""
+def gram_counts(packed: DataFrame, known: DataFrame) -> DataFrame:
+    """(gram, counts) of the words of the labelled rows (doc_id, label, part). Labels grow with the corpus, so they meet
+    the packed texts by a merge join."""
     own = packed.where(F.col("codes").isNotNull() & F.col("doc_id").isNotNull() & (remainder("doc_id") != 1)).select("doc_id", "chunk", "n", "codes").join(known.hint("merge"), "doc_id").drop("doc_id")
     known_words = packed.where(F.col("codes").isNull()).select(F.col("chunk").alias("of"), F.col("n").alias("first"), F.col("words").alias("some"))
-    counted = own.groupBy("chunk").cogroup(known_words.groupBy("of")).applyInArrow(_counted, "w binary, " + ", ".join(f"{c} long" for c in COUNTS)).groupBy("w").agg(*[F.sum(c).alias(c) for c in COUNTS])
-    piled = counted.mapInArrow(_piled, "h long, " + ", ".join(f"{c} long" for c in SUMS)).groupBy("h").agg(*[F.sum(c).alias(c) for c in SUMS])
-    piled = materialize(piled, "expressions")
-    total = piled.agg(*[F.sum(c).alias(c) for c in SUMS], *[F.count_if(F.col(c) > 0).alias(f"some_{c}") for c in COUNTS]).first()
-    columns, unknown = [], []
-    for tail in ("_0", ""):
-        toxic, plain, in_words = f"toxic{tail}", f"plain{tail}", f"words{tail}"
-        back = {c: DISCOUNT * max(1, total[f"some_{c}"]) for c in (toxic, plain)}
-        mass = {c: max(1, total[c] or 0) for c in back}
-        log = {c: F.log((F.greatest(F.col(c) - DISCOUNT, F.lit(0.0)) + back[c] * F.col(in_words) / ((total[in_words] or 0) + 1)) / mass[c]) for c in back}
-        unknown.append(math.log(back[toxic] / mass[toxic]) - math.log(back[plain] / mass[plain]) if total[in_words] else 0.0)
-        columns.append(F.when(F.col(in_words) > 0, log[toxic] - log[plain]).otherwise(unknown[-1]).cast("float").alias(f"ratio{tail}"))
-    return piled.select("h", *columns), unknown[0], unknown[1]
-
-
-def measure(packed: DataFrame, table: DataFrame, unknown_0: float, unknown: float) -> DataFrame:
+    sums = [F.sum(c).alias(c) for c in COUNTS]
+    counted = own.groupBy("chunk").cogroup(known_words.groupBy("of")).applyInArrow(_counted, "w binary, " + ", ".join(f"{c} long" for c in COUNTS)).groupBy("w").agg(*sums)
+    return materialize(counted.mapInArrow(_piled, "gram long, " + ", ".join(f"{c} long" for c in COUNTS)).groupBy("gram").agg(*sums), "grams")
+
+
+def shared_model(counted: DataFrame) -> DataFrame:
+    """(tail, shared_0, shared): the probability of a byte after two, of which there are at most 2 ** 24, by continuation
+    counts over both classes, from remainder 0 and from all rows."""
+    tail = F.col("gram").bitwiseAND(F.lit((1 << 8 * (SHORT + 1)) - 1)).alias("tail")
+    tails = counted.groupBy(tail).agg(F.count_if(F.col("toxic_0") + F.col("plain_0") > 0).alias("n_0"), F.count("*").alias("n"))
+    tails = materialize(tails, "tails").withColumn("x", F.col("tail").bitwiseAND(F.lit(255))).withColumn("two", F.shiftright("tail", 8))
+    one = {r["x"]: r for r in tails.groupBy("x").agg(F.count_if(F.col("n_0") > 0).alias("n_0"), F.count("*").alias("n")).collect()}  # at most 256 rows
+    of = Window.partitionBy("two")  # at most 256 rows a key
+    out = []
+    for c in ("n_0", "n"):
+        total = sum(r[c] for r in one.values()) + 256
+        alone = F.get(F.array(*[F.lit(float((one[x][c] if x in one else 0) + 1) / total) for x in range(256)]), F.col("x").cast("int"))
+        n, kinds = F.sum(c).over(of), F.count_if(F.col(c) > 0).over(of)
+        backed = F.greatest(F.col(c) - DISCOUNTS[0], F.lit(0.0)) / n + DISCOUNTS[0] * kinds / n * alone
+        out.append(F.when(n > 0, backed).otherwise(alone).alias(c.replace("n", "shared")))
+    return tails.select("tail", *out)
+
+
+def model(counted: DataFrame) -> DataFrame:
+    """(history, back_0, back, next, ratio_0, ratio), one row a history."""
+    tail = F.col("gram").bitwiseAND(F.lit((1 << 8 * (SHORT + 1)) - 1))
+    rows = counted.withColumn("tail", tail).join(shared_model(counted), "tail")
+    row = F.struct(F.col("gram").bitwiseAND(F.lit(255)).cast("int").alias("x"), *COUNTS, "shared_0", "shared")
+    grouped = rows.groupBy(F.shiftrightunsigned("gram", 8).alias("history")).agg(F.collect_list(row).alias("f"))  # at most 256 rows a history
+    return materialize(grouped.mapInArrow(_modelled, "history long, back_0 float, back float, next binary, ratio_0 binary, ratio binary"), "model")
+
+
+def measure(packed: DataFrame, table: DataFrame) -> DataFrame:
     """(doc_id, a0.., b0..) per row of the packed documents, written once."""
-    known_words = packed.where(F.col("codes").isNull())
-    pieces = known_words.select(F.explode("words").alias("w")).distinct().mapInArrow(_cut, "word long, place int, h long").join(table, "h", "left")
-    pieces = pieces.select("word", F.struct("place", F.coalesce("ratio_0", F.lit(unknown_0).cast("float")).alias("ratio_0"), F.coalesce("ratio", F.lit(unknown).cast("float")).alias("ratio")).alias("p"))
-    summed = pieces.groupBy("word").agg(F.collect_list("p").alias("p")).mapInArrow(_summed, "word long, count long, total_0 float, peak_0 float, total float, peak float")
-    numbered = known_words.select("chunk", "n", "words").mapInArrow(_hashed, "chunk long, number int, word long").join(summed, "word").drop("word")
-    texts = packed.where("codes is not null").select("chunk", "doc_id", "n", "codes")
+    asked = packed.where(F.col("codes").isNull()).select("chunk", "words").mapInArrow(_asked, "chunk long, history long")
+    answers = asked.distinct().join(table, "history").withColumnRenamed("chunk", "of")
     kind = packed.schema["doc_id"].dataType.simpleString()
-    out = texts.groupBy("chunk").cogroup(numbered.groupBy("chunk")).applyInArrow(_measured, f"doc_id {kind}, " + ", ".join(f"{c} double" for c in NAMES))
+    out = packed.groupBy("chunk").cogroup(answers.groupBy("of")).applyInArrow(_measured, f"doc_id {kind}, " + ", ".join(f"{c} double" for c in NAMES))
     return materialize(out, "features")
 
 
@@ -267,7 +288,7 @@ def score(docs: DataFrame, labels: DataFrame, threshold: float = 0.7, fit_docs:
     totals = {r["label"]: r["n"] for r in known.groupBy("label").agg(F.count("*").alias("n")).collect()}
     share = totals.get(1, 0) / max(1, sum(totals.values()))
     packed = pack(docs)
-    measured = measure(packed, *ratios(packed, known))
+    measured = measure(packed, model(gram_counts(packed, known)))
     picks = [known.where((F.col("part") == 2) & (F.col("label") == label)).orderBy(F.xxhash64("doc_id"), "doc_id").limit((2 - label) * fit_docs) for label in (0, 1)]
     picks = materialize(picks[0].union(picks[1]), "picks")  # at most 3 * fit_docs short rows
     rows = measured.join(F.broadcast(picks), "doc_id").select("label", *NAMES[:FEATURES]).toPandas()
