@@ -233,7 +233,7 @@ def test_toxicity_on_held_out_labels(spark):
 
 def test_toxicity_counts_labels_of_both_remainders(spark):
     part = {r: [i for i in range(400) if zlib.crc32(str(i).encode()) % 3 == r] for r in range(3)}
-    insult = {i: "blorfnag" if r == 0 else "quexzimp" for r in (0, 2) for i in part[r][::4]}
+    insult = {i: "blorfnag" if r == 0 or k % 2 else "blorfnag quexzimp" for r in (0, 2) for k, i in enumerate(part[r][::4])}
     rows = [(i, f"plain words of document number {i} {insult.get(i, 'kindly')} and the rest") for r in (0, 2) for i in part[r]]
     new = [(part[1][0], "plain words of document number and quexzimp the rest"), (part[1][1], "plain words of document number and hamwolty kindly the rest")]
     labels = spark.createDataFrame([(i, int(i in insult)) for i, _ in rows], "doc_id long, toxic int")

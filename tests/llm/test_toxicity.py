@@ -64,10 +64,12 @@ def test_models_equal_their_definition(spark):
     known = spark.createDataFrame([(i, y, r) for i, _, y, r in rows], "doc_id long, label int, part int")
     table = toxicity.model(toxicity.gram_counts(packed, known)).toPandas()
     history = table["history"].to_numpy()
+    order = np.argsort(history)
     new = [b"anting", b"idiotic", b"clowns", b"zzz", b"the", b"a", "ü1".encode(), b"ergetionsthe"]
     for docs, back, ratio in (([(t, y) for _, t, y, r in rows if r == 0], "back_0", "ratio_0"), ([(t, y) for _, t, y, _ in rows], "back", "ratio")):
         brute = Brute(docs)
-        got, count = toxicity.word_ratios(new, history, table[back].to_numpy().astype(float), list(table["next"]), list(table[ratio]))
+        blobs = [toxicity._joined(history[some].astype("<u8"), table[back].to_numpy()[some], [table["next"][i] for i in some], [table[ratio][i] for i in some]) for some in np.array_split(order, 3)]
+        got, count = toxicity.Known(blobs).word_ratios(new)
         for w, value, n in zip(new, got, count, strict=True):
             pieces = brute.pieces(w)
             assert n == len(pieces)

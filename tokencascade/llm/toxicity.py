@@ -35,7 +35,7 @@ import uuid
 
 import numpy as np
 import pyarrow as pa
-import pyarrow.compute  # noqa: F401
+import zstandard
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
@@ -45,12 +45,11 @@ HISTORY, SHORT = 7, 2  # bytes of history in the classes' models and in the shar
 #: Discounts of counts 1, 2 and more. Larger than counts of counts would give: what one or two documents hold says little.
 DISCOUNTS = (0.98, 1.8, 2.5)
 CHUNK = 48_000_000  # bytes of text whose words are numbered together
-SLICE = 100_000  # words in a row
 _U = np.uint64
 _FLAT = bytes(c if chr(c).isalnum() or c >= 128 else 32 for c in range(256))
 FEATURES = 6
 COUNTS = ("toxic_0", "plain_0", "toxic", "plain")  # documents by label: those of remainder 0, and all that may be learned from
-NAMES = [f"{side}{k}" for side in "ab" for k in range(FEATURES)]
+NAMES = [f"f{k}" for k in range(FEATURES)]
 
 
 def words(text: str | None) -> list[bytes]:
@@ -68,7 +67,7 @@ def grams(some: list[bytes]) -> tuple[np.ndarray, np.ndarray]:
     owner = np.repeat(np.arange(len(some)), size)
     place = np.arange(len(data)) - (np.cumsum(size) - size)[owner]
     out = data.copy()
-    for i in range(1, HISTORY + 1):
+    for i in range(1, min(HISTORY, len(data) - 1) + 1):
         out[i:] |= np.where(place[i:] >= i, data[: len(data) - i], _U(0)) << _U(8 * i)
     inner = place > 0
     return out[inner], owner[inner]
@@ -92,63 +91,70 @@ def remainder(id_col: str):
     return F.crc32(F.col(id_col).cast("string").cast("binary")) % 3
 
 
-def _packed(batches):
-    """Rows of (doc_id, text) to rows (chunk, doc_id, n, codes), the n words of a text as numbers, and, with codes null,
-    rows (chunk, n, words) with the words of the chunk from number n on."""
-    schema = number = None
-    chunk, size = uuid.uuid4().int >> 65, 0
+def _codes(numbers: np.ndarray) -> bytes:
+    """Rising numbers as their differences, low bytes first and then high ones, compressed."""
+    return zstandard.compress(np.diff(numbers, prepend=0).astype("<u4").view(np.uint8).reshape(-1, 4).T.tobytes(), 1)
+
+
+def _numbers(codes: bytes) -> np.ndarray:
+    planes = np.frombuffer(zstandard.decompress(codes), np.uint8).reshape(4, -1)
+    return np.cumsum(np.ascontiguousarray(planes.T).view("<u4")[:, 0]).astype(np.int64)
 
-    def dictionary():
+
+def _packed(batches):
+    """Rows of (doc_id, text) to rows (chunk, doc_id, n, codes), the n distinct words of a text as numbers, the commonest
+    words of the chunk first, and one row (chunk, words) with all words of the chunk in that order."""
+    schema = None
+    ids: list = []
+    sets: list[np.ndarray] = []
+    number: dict[bytes, int] = {}
+    size = 0
+
+    def chunk():
         every = list(number)
-        for i in range(0, len(every), SLICE):
-            row = [pa.array([chunk]), pa.nulls(1, schema), pa.array([i]), pa.array([None], pa.binary()), pa.array([every[i : i + SLICE]], pa.list_(pa.binary()))]
-            yield pa.RecordBatch.from_arrays(row, names=["chunk", "doc_id", "n", "codes", "words"])
+        used = np.bincount(np.concatenate(sets), minlength=len(every)) if every else np.empty(0, np.int64)
+        order = np.argsort(-used, kind="stable")
+        place = np.empty(len(every), np.int64)
+        place[order] = np.arange(len(every))
+        name = uuid.uuid4().int >> 65
+        for i in range(0, len(ids), 2000):
+            some = [np.sort(place[x]) for x in sets[i : i + 2000]]
+            yield pa.RecordBatch.from_arrays([pa.array([name] * len(some)), pa.array(ids[i : i + 2000], schema), pa.array(list(map(len, some)), pa.int64()), pa.array(list(map(_codes, some)), pa.binary()), pa.nulls(len(some), pa.binary())], names=["chunk", "doc_id", "n", "codes", "words"])
+        yield pa.RecordBatch.from_arrays([pa.array([name]), pa.nulls(1, schema), pa.array([len(every)]), pa.nulls(1, pa.binary()), pa.array([zstandard.compress(b" ".join([every[i] for i in order]), 3)])], names=["chunk", "doc_id", "n", "codes", "words"])
 
     for batch in batches:
-        for at in range(0, batch.num_rows, 400):
-            part = batch.slice(at, 400)
-            if number is None:
-                schema, number = part.column(0).type, {}
-            ns, codes = [], []
-            for text in part.column(1).to_pylist():
-                each = words(text)
-                for w in each:
-                    number.setdefault(w, len(number))
-                size += len(text or "")
-                ns.append(len(each))
-                codes.append(pa.compress(np.fromiter(map(number.__getitem__, each), np.int32, len(each)).tobytes(), codec="zstd", asbytes=True))
-            yield pa.RecordBatch.from_arrays([pa.array([chunk] * len(ns), pa.int64()), part.column(0), pa.array(ns, pa.int64()), pa.array(codes, pa.binary()), pa.nulls(len(ns), pa.list_(pa.binary()))], names=["chunk", "doc_id", "n", "codes", "words"])
+        schema = batch.schema.field(0).type
+        for i, text in zip(batch.column(0), batch.column(1), strict=True):
+            text = text.as_py() or ""
+            each = set(words(text))
+            for w in each:
+                number.setdefault(w, len(number))
+            ids.append(i.as_py())
+            sets.append(np.fromiter(map(number.__getitem__, each), np.int64, len(each)))
+            size += len(text)
             if size >= CHUNK:
-                yield from dictionary()
-                chunk, size, number = uuid.uuid4().int >> 65, 0, {}
-    if number:
-        yield from dictionary()
+                yield from chunk()
+                ids, sets, number, size = [], [], {}, 0
+    if ids:
+        yield from chunk()
 
 
-def _numbers(codes: bytes, n: int) -> np.ndarray:
-    return np.frombuffer(pa.decompress(codes, 4 * n, codec="zstd", asbytes=True), np.int32) if n else np.empty(0, np.int32)
+def _words(blob: bytes) -> list[bytes]:
+    return zstandard.decompress(blob).split()
 
 
 def _counted(texts: pa.Table, known_words: pa.Table) -> pa.Table:
-    """Distinct words of the labelled documents of one chunk, counted by label and by whether the remainder is 0."""
-    slices = sorted(zip(known_words["first"].to_pylist(), known_words["some"].to_pylist(), strict=True))
-    every = [w for _, some in slices for w in some]
+    """(gram, counts) of the labelled documents of one chunk, counted by label and by whether the remainder is 0."""
+    every = _words(known_words["words"][0].as_py())
     counts = np.zeros((4, len(every)), np.int64)
-    for label, part, n, codes in zip(*(texts[c].to_pylist() for c in ("label", "part", "n", "codes")), strict=True):
-        counts[(0 if label == 1 else 1) + (0 if part == 0 else 2), np.unique(_numbers(codes, n))] += 1
+    for label, part, codes in zip(*(texts[c].to_pylist() for c in ("label", "part", "codes")), strict=True):
+        counts[(0 if label == 1 else 1) + (0 if part == 0 else 2), _numbers(codes)] += 1
     counts[2:] += counts[:2]
     used = np.flatnonzero(counts.any(0))
-    return pa.table([pa.array([every[i] for i in used], pa.binary()), *[pa.array(row[used]) for row in counts]], names=["w", *COUNTS])
-
-
-def _piled(batches):
-    """Words with their document counts to (gram, counts), added up over a batch."""
-    for batch in batches:
-        if batch.num_rows:
-            g, owner = grams(batch.column(0).to_pylist())
-            g, at = np.unique(g, return_inverse=True)
-            rows = [np.bincount(at, c.to_numpy()[owner], len(g)).astype(np.int64) for c in batch.columns[1:]]
-            yield pa.RecordBatch.from_arrays([pa.array(g.view(np.int64)), *map(pa.array, rows)], names=["gram", *COUNTS])
+    g, owner = grams([every[i] for i in used])
+    g, at = np.unique(g, return_inverse=True)
+    rows = [np.bincount(at, n[used][owner], len(g)).astype(np.int64) for n in counts]
+    return pa.table([pa.array(g.view(np.int64)), *map(pa.array, rows)], names=["gram", *COUNTS])
 
 
 def _ratio(c: list[np.ndarray], shared: np.ndarray, start: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
@@ -182,68 +188,114 @@ def _modelled(batches):
 
 
 def _asked(batches):
-    """(chunk, words) to the histories of the words, each once a batch row."""
+    """(chunk, words) to the histories of the words, each once."""
+    for batch in batches:
+        for chunk, blob in zip(*(c.to_pylist() for c in batch.columns), strict=True):
+            h = np.unique(grams(_words(blob))[0] >> _U(8)).view(np.int64)
+            for i in range(0, len(h), 100_000):
+                yield pa.RecordBatch.from_arrays([pa.array([chunk] * len(h[i : i + 100_000])), pa.array(h[i : i + 100_000])], names=["chunk", "history"])
+
+
+def _answered(batches):
+    """Rows (chunk, history, back, next, ratio) gathered into few rows (chunk, answers): arrays, compressed together."""
+    def rows(waiting):
+        table = pa.Table.from_batches(waiting)
+        chunk = table["chunk"].to_numpy()
+        order = np.lexsort((table["history"].to_numpy(), chunk))
+        table, chunk = table.take(pa.array(order)), chunk[order]
+        cuts = np.flatnonzero(np.r_[True, chunk[1:] != chunk[:-1]])
+        names, blobs = [], []
+        for i, j in zip(cuts, np.r_[cuts[1:], len(chunk)], strict=True):
+            part = table.slice(i, j - i)
+            following = part["next"].to_pylist()
+            names.append(int(chunk[i]))
+            blobs.append(_joined(part["history"].to_numpy().astype("<u8"), part["back"].to_numpy().astype("<f4"), following, part["ratio"].to_pylist()))
+        return pa.RecordBatch.from_arrays([pa.array(names, pa.int64()), pa.array(blobs, pa.binary())], names=["of", "answers"])
+
+    waiting, n = [], 0
     for batch in batches:
-        for chunk, some in zip(*(c.to_pylist() for c in batch.columns), strict=True):
-            h = np.unique(grams(some)[0] >> _U(8)).view(np.int64)
-            yield pa.RecordBatch.from_arrays([pa.array([chunk] * len(h)), pa.array(h)], names=["chunk", "history"])
-
-
-def word_ratios(some: list[bytes], history: np.ndarray, back: np.ndarray, following: list[bytes], ratio: list[bytes]) -> tuple[np.ndarray, np.ndarray]:
-    """Sum of the log ratios of the bytes of each word, and their number, by the model's rows for their histories."""
-    g, owner = grams(some)
-    history = history.astype(np.uint64)
-    order = np.argsort(history)
-    history, back = history[order], back[order]
-    size = np.array([len(following[i]) for i in order], np.int64)
-    known = np.repeat(history << _U(8), size) | np.frombuffer(b"".join(following[i] for i in order), np.uint8)
-    values = np.frombuffer(b"".join(ratio[i] for i in order), "<f4")
-    if not len(history):
-        return np.zeros(len(some)), np.bincount(owner, minlength=len(some))
-    at = np.minimum(np.searchsorted(history, g >> _U(8)), len(history) - 1)
-    value = np.where(history[at] == g >> _U(8), back[at], 0.0)
-    spot = np.argsort(known)
-    known, values = known[spot], values[spot]
-    at = np.minimum(np.searchsorted(known, g), len(known) - 1)
-    value = np.where(known[at] == g, values[at], value)
-    return np.bincount(owner, value, len(some)), np.bincount(owner, minlength=len(some))
+        waiting.append(batch)
+        n += batch.num_rows
+        if n > 500_000:
+            yield rows(waiting)
+            waiting, n = [], 0
+    if n:
+        yield rows(waiting)
+
+
+def _joined(history: np.ndarray, back: np.ndarray, following: list[bytes], ratio: list[bytes]) -> bytes:
+    """Model rows in one string of bytes: number, differences of the histories, numbers of followers, and the rest."""
+    steps = np.diff(history, prepend=_U(0)).astype("<u8").view(np.uint8).reshape(-1, 8).T.tobytes()
+    size = (np.array([len(x) for x in following], np.int64) - 1).astype(np.uint8).tobytes()
+    return zstandard.compress(np.array([len(history)], "<u4").tobytes() + steps + size + back.astype("<f4").view(np.uint8).reshape(-1, 4).T.tobytes() + b"".join(following) + np.frombuffer(b"".join(ratio), "<f4").view(np.uint8).reshape(-1, 4).T.tobytes(), 1)
+
+
+class Known:
+    """Log ratios of bytes after histories: what a model says of the grams of some words."""
+
+    def __init__(self, blobs: list[bytes]):
+        histories, sizes, backs, nexts, ratios = [], [], [], [], []
+        for blob in blobs:
+            data = zstandard.decompress(blob)
+            n = int(np.frombuffer(data, "<u4", 1)[0])
+            planes = lambda at, rows, of: np.ascontiguousarray(np.frombuffer(data, np.uint8, rows * of, at).reshape(of, rows).T)
+            histories.append(np.cumsum(planes(4, n, 8).view("<u8")[:, 0], dtype=np.uint64))
+            sizes.append(np.frombuffer(data, np.uint8, n, 4 + 8 * n).astype(np.int64) + 1)
+            backs.append(planes(4 + 9 * n, n, 4).view("<f4")[:, 0])
+            m = int(sizes[-1].sum())
+            nexts.append(np.frombuffer(data, np.uint8, m, 4 + 13 * n))
+            ratios.append(planes(4 + 13 * n + m, m, 4).view("<f4")[:, 0])
+        history, size, back = (np.concatenate(x) if x else np.empty(0, t) for x, t in ((histories, np.uint64), (sizes, np.int64), (backs, np.float32)))
+        self.grams = (np.repeat(history, size) << _U(8)) | np.concatenate(nexts) if nexts else np.empty(0, np.uint64)
+        order = np.argsort(self.grams)
+        self.grams, self.ratio = self.grams[order], np.concatenate(ratios)[order] if ratios else np.empty(0)
+        order = np.argsort(history)
+        self.history, self.back = history[order], back[order]
+
+    def word_ratios(self, some: list[bytes]) -> tuple[np.ndarray, np.ndarray]:
+        """Sum of the log ratios of the bytes of each word, and their number."""
+        g, owner = grams(some)
+        value = np.zeros(len(g))
+        if len(self.history) and len(g):
+            h = g >> _U(8)
+            at = np.minimum(np.searchsorted(self.history, h), len(self.history) - 1)
+            value = np.where(self.history[at] == h, self.back[at], 0.0)
+            at = np.minimum(np.searchsorted(self.grams, g), len(self.grams) - 1)
+            value = np.where(self.grams[at] == g, self.ratio[at], value)
+        return np.bincount(owner, value, len(some)), np.bincount(owner, minlength=len(some))
 
 
 def _measured(rows: pa.Table, answers: pa.Table) -> pa.Table:
-    """Features of the documents of one chunk, by the counts of remainder 0 (a) and by all (b)."""
-    is_text = rows["words"].is_null()
-    texts, slices = rows.filter(is_text), rows.filter(pa.compute.invert(is_text))
-    every = [w for _, some in sorted(zip(slices["n"].to_pylist(), slices["words"].to_pylist(), strict=True)) for w in some]
-    history, following = answers["history"].to_numpy(), answers["next"].to_pylist()
-    out = np.zeros((2, FEATURES, texts.num_rows))
-    measures = [word_ratios(every, history, answers[back].to_numpy().astype(float), following, answers[ratio].to_pylist()) for back, ratio in (("back_0", "ratio_0"), ("back", "ratio"))]
-    for i, (n, codes) in enumerate(zip(texts["n"].to_pylist(), texts["codes"].to_pylist(), strict=True)):
-        if n:
-            w = _numbers(codes, n)
-            for x, (total, count) in zip(out, measures, strict=True):
-                value = total[w]
-                top = np.sort(np.partition(value, max(0, n - 4))[-4:])[::-1]
-                x[0, i] = value.sum() / count[w].sum()
-                x[1 : 1 + len(top), i] = top
-                x[1 + len(top) : 5, i] = top[-1]
-                x[5, i] = math.log1p(n)
-    return pa.table([texts["doc_id"], *map(pa.array, out.reshape(2 * FEATURES, -1))], names=["doc_id", *NAMES])
+    """Features of the documents of one chunk."""
+    texts = rows.filter(rows["words"].is_null())
+    (blob,) = rows["words"].drop_null().to_pylist()
+    total, count = Known(answers["answers"].to_pylist()).word_ratios(_words(blob))
+    out = np.zeros((FEATURES, texts.num_rows))
+    for i, codes in enumerate(texts["codes"].to_pylist()):
+        w = _numbers(codes)
+        if len(w):
+            value = total[w]
+            top = np.sort(np.partition(value, max(0, len(w) - 4))[-4:])[::-1]
+            out[0, i] = value.sum() / count[w].sum()
+            out[1 : 1 + len(top), i] = top
+            out[1 + len(top) : 5, i] = top[-1]
+            out[5, i] = math.log1p(len(w))
+    return pa.table([texts["doc_id"], *map(pa.array, out)], names=["doc_id", *NAMES])
 
 
 def pack(docs: DataFrame) -> DataFrame:
     """The written table of _packed."""
     kind = docs.schema["doc_id"].dataType.simpleString()
-    return materialize(docs.select("doc_id", "text").mapInArrow(_packed, f"chunk long, doc_id {kind}, n long, codes binary, words array<binary>"), "packed")
+    return materialize(docs.select("doc_id", "text").mapInArrow(_packed, f"chunk long, doc_id {kind}, n long, codes binary, words binary"), "packed")
 
 
 def gram_counts(packed: DataFrame, known: DataFrame) -> DataFrame:
     """(gram, counts) of the words of the labelled rows (doc_id, label, part). Labels grow with the corpus, so they meet
     the packed texts by a merge join."""
-    own = packed.where(F.col("codes").isNotNull() & F.col("doc_id").isNotNull() & (remainder("doc_id") != 1)).select("doc_id", "chunk", "n", "codes").join(known.hint("merge"), "doc_id").drop("doc_id")
-    known_words = packed.where(F.col("codes").isNull()).select(F.col("chunk").alias("of"), F.col("n").alias("first"), F.col("words").alias("some"))
-    sums = [F.sum(c).alias(c) for c in COUNTS]
-    counted = own.groupBy("chunk").cogroup(known_words.groupBy("of")).applyInArrow(_counted, "w binary, " + ", ".join(f"{c} long" for c in COUNTS)).groupBy("w").agg(*sums)
-    return materialize(counted.mapInArrow(_piled, "gram long, " + ", ".join(f"{c} long" for c in COUNTS)).groupBy("gram").agg(*sums), "grams")
+    own = packed.where(F.col("codes").isNotNull() & F.col("doc_id").isNotNull() & (remainder("doc_id") != 1)).select("doc_id", "chunk", "codes").join(known.hint("merge"), "doc_id").drop("doc_id")
+    known_words = packed.where(F.col("codes").isNull()).select(F.col("chunk").alias("of"), "words")
+    counted = own.groupBy("chunk").cogroup(known_words.groupBy("of")).applyInArrow(_counted, "gram long, " + ", ".join(f"{c} long" for c in COUNTS))
+    return materialize(counted.groupBy("gram").agg(*[F.sum(c).alias(c) for c in COUNTS]), "grams")
 
 
 def shared_model(counted: DataFrame) -> DataFrame:
@@ -273,12 +325,13 @@ def model(counted: DataFrame) -> DataFrame:
     return materialize(grouped.mapInArrow(_modelled, "history long, back_0 float, back float, next binary, ratio_0 binary, ratio binary"), "model")
 
 
-def measure(packed: DataFrame, table: DataFrame) -> DataFrame:
-    """(doc_id, a0.., b0..) per row of the packed documents, written once."""
+def measure(packed: DataFrame, table: DataFrame, side: str = "") -> DataFrame:
+    """(doc_id, features) per row of the packed documents, written once; side '_0' takes the counts of remainder 0."""
     asked = packed.where(F.col("codes").isNull()).select("chunk", "words").mapInArrow(_asked, "chunk long, history long")
-    answers = asked.distinct().join(table, "history").withColumnRenamed("chunk", "of")
+    answers = asked.join(table.select("history", F.col(f"back{side}").alias("back"), "next", F.col(f"ratio{side}").alias("ratio")), "history").select("chunk", "history", "back", "next", "ratio")
+    answers = answers.mapInArrow(_answered, "of long, answers binary")
     kind = packed.schema["doc_id"].dataType.simpleString()
-    out = packed.groupBy("chunk").cogroup(answers.groupBy("of")).applyInArrow(_measured, f"doc_id {kind}, " + ", ".join(f"{c} double" for c in NAMES))
+    out = packed.select("chunk", "doc_id", "codes", "words").groupBy("chunk").cogroup(answers.groupBy("of")).applyInArrow(_measured, f"doc_id {kind}, " + ", ".join(f"{c} double" for c in NAMES))
     return materialize(out, "features")
 
 
@@ -288,10 +341,13 @@ def score(docs: DataFrame, labels: DataFrame, threshold: float = 0.7, fit_docs:
     totals = {r["label"]: r["n"] for r in known.groupBy("label").agg(F.count("*").alias("n")).collect()}
     share = totals.get(1, 0) / max(1, sum(totals.values()))
     packed = pack(docs)
-    measured = measure(packed, model(gram_counts(packed, known)))
+    counted = gram_counts(packed, known)
+    table = model(counted)
     picks = [known.where((F.col("part") == 2) & (F.col("label") == label)).orderBy(F.xxhash64("doc_id"), "doc_id").limit((2 - label) * fit_docs) for label in (0, 1)]
     picks = materialize(picks[0].union(picks[1]), "picks")  # at most 3 * fit_docs short rows
-    rows = measured.join(F.broadcast(picks), "doc_id").select("label", *NAMES[:FEATURES]).toPandas()
+    sample = pack(docs.join(F.broadcast(picks.select("doc_id")), "doc_id", "left_semi"))
+    rows = measure(sample, table, "_0").join(F.broadcast(picks), "doc_id").select("label", *NAMES).toPandas()
+    measured = measure(packed, table)
     y = rows["label"].to_numpy(float)
     if 0 < y.sum() < len(y):
         weight = np.where(y == 1, share / y.mean(), (1 - share) / (1 - y.mean()))
@@ -299,7 +355,7 @@ def score(docs: DataFrame, labels: DataFrame, threshold: float = 0.7, fit_docs:
     else:
         beta = np.r_[np.zeros(FEATURES), math.log(max(share, 1e-9) / max(1 - share, 1e-9))]
     z = F.lit(float(beta[-1]))
-    for name, slope in zip(NAMES[FEATURES:], beta[:-1], strict=True):
+    for name, slope in zip(NAMES, beta[:-1], strict=True):
         z = z + float(slope) * F.col(name)
     out = measured.select("doc_id", (remainder("doc_id") == 1).alias("held_out"), (1 / (1 + F.exp(-z))).alias("score"))
     return out.withColumn("predicted", (F.col("score") >= threshold).cast("int"))
