@@ -45,6 +45,7 @@ HISTORY, SHORT = 7, 2  # bytes of history in the classes' models and in the shar
 #: Discounts of counts 1, 2 and more. Larger than counts of counts would give: what one or two documents hold says little.
 DISCOUNTS = (0.98, 1.8, 2.5)
 CHUNK = 48_000_000  # bytes of text whose words are numbered together
+SLICE = 40_000  # words whose grams are held at a time
 _U = np.uint64
 _FLAT = bytes(c if chr(c).isalnum() or c >= 128 else 32 for c in range(256))
 FEATURES = 6
@@ -151,10 +152,13 @@ def _counted(texts: pa.Table, known_words: pa.Table) -> pa.Table:
         counts[(0 if label == 1 else 1) + (0 if part == 0 else 2), _numbers(codes)] += 1
     counts[2:] += counts[:2]
     used = np.flatnonzero(counts.any(0))
-    g, owner = grams([every[i] for i in used])
-    g, at = np.unique(g, return_inverse=True)
-    rows = [np.bincount(at, n[used][owner], len(g)).astype(np.int64) for n in counts]
-    return pa.table([pa.array(g.view(np.int64)), *map(pa.array, rows)], names=["gram", *COUNTS])
+    parts = []
+    for i in range(0, len(used), SLICE):
+        some = used[i : i + SLICE]
+        g, owner = grams([every[k] for k in some])
+        g, at = np.unique(g, return_inverse=True)
+        parts.append(pa.table([pa.array(g.view(np.int64)), *[pa.array(np.bincount(at, n[some][owner], len(g)).astype(np.int64)) for n in counts]], names=["gram", *COUNTS]))
+    return pa.concat_tables(parts) if parts else pa.table([pa.array([], pa.int64())] * 5, names=["gram", *COUNTS])
 
 
 def _ratio(c: list[np.ndarray], shared: np.ndarray, start: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
@@ -191,7 +195,8 @@ def _asked(batches):
     """(chunk, words) to the histories of the words, each once."""
     for batch in batches:
         for chunk, blob in zip(*(c.to_pylist() for c in batch.columns), strict=True):
-            h = np.unique(grams(_words(blob))[0] >> _U(8)).view(np.int64)
+            some = _words(blob)
+            h = np.unique(np.concatenate([np.empty(0, _U), *[np.unique(grams(some[i : i + SLICE])[0] >> _U(8)) for i in range(0, len(some), SLICE)]])).view(np.int64)
             for i in range(0, len(h), 100_000):
                 yield pa.RecordBatch.from_arrays([pa.array([chunk] * len(h[i : i + 100_000])), pa.array(h[i : i + 100_000])], names=["chunk", "history"])
 
@@ -254,15 +259,20 @@ class Known:
 
     def word_ratios(self, some: list[bytes]) -> tuple[np.ndarray, np.ndarray]:
         """Sum of the log ratios of the bytes of each word, and their number."""
-        g, owner = grams(some)
-        value = np.zeros(len(g))
-        if len(self.history) and len(g):
-            h = g >> _U(8)
-            at = np.minimum(np.searchsorted(self.history, h), len(self.history) - 1)
-            value = np.where(self.history[at] == h, self.back[at], 0.0)
-            at = np.minimum(np.searchsorted(self.grams, g), len(self.grams) - 1)
-            value = np.where(self.grams[at] == g, self.ratio[at], value)
-        return np.bincount(owner, value, len(some)), np.bincount(owner, minlength=len(some))
+        out = [np.zeros(0)], [np.zeros(0, np.int64)]
+        for i in range(0, len(some), SLICE):
+            part = some[i : i + SLICE]
+            g, owner = grams(part)
+            value = np.zeros(len(g))
+            if len(self.history):
+                h = g >> _U(8)
+                at = np.minimum(np.searchsorted(self.history, h), len(self.history) - 1)
+                value = np.where(self.history[at] == h, self.back[at], 0.0)
+                at = np.minimum(np.searchsorted(self.grams, g), len(self.grams) - 1)
+                value = np.where(self.grams[at] == g, self.ratio[at], value)
+            out[0].append(np.bincount(owner, value, len(part)))
+            out[1].append(np.bincount(owner, minlength=len(part)))
+        return np.concatenate(out[0]), np.concatenate(out[1])
 
 
 def _measured(rows: pa.Table, answers: pa.Table) -> pa.Table:
