@@ -190,13 +190,37 @@ def test_bpe_equals_the_library(docs):
 
 def test_topk_stops_only_on_proof():
     rng = np.random.default_rng(2)
-    x, q = np.floor(rng.normal(0, 40, (700, 24))), np.floor(rng.normal(0, 40, (15, 24)))
-    x[5] = x[6]
-    ids = rng.permutation(700)
-    own = np.zeros((15, 700), bool)
-    for i, (places, scores) in enumerate(topk_search.ImpactIndex(x).search(q, own, ids, 5)):
-        want = sorted(range(700), key=lambda p: (-(x[p] @ q[i]), ids[p]))[:5]
-        assert places.tolist() == want and scores.tolist() == [x[p] @ q[i] for p in want]
+    for scale, dims in ((40, 24), (3e7, 24), (3e11, 4)):
+        x, q = (np.floor(rng.normal(0, scale, (n, dims))).astype(np.int64) for n in (700, 15))
+        x[:300] *= rng.random((300, dims)) < 0.1  # sparse ones stop early
+        x[5] = x[6]
+        ids = rng.permutation(700)
+        own = np.zeros((15, 700), bool)
+        own[3, 9] = True
+        index = topk_search.ImpactIndex(x)
+        exact = [[sum(int(a) * int(b) for a, b in zip(x[p], y, strict=True)) for p in range(700)] for y in q]
+        for floor in (None, np.array([float(sorted(e)[-8]) for e in exact])):
+            for i, (places, scores) in enumerate(index.search(q, own, ids, 5, floor)):
+                want = sorted((p for p in range(700) if not own[i, p]), key=lambda p: (-exact[i][p], ids[p]))[:5]
+                assert places.tolist() == want and list(map(int, scores)) == [exact[i][p] for p in want]
+        assert all(max(e) <= b for e, b in zip(exact, index.bounds(q), strict=True))
+
+
+def test_topk_large_components_and_blocks(spark):
+    rng = np.random.default_rng(9)
+    rows = [(i, [float(x) for x in rng.normal(0, 1e6, 8)]) for i in range(300)]
+    df = spark.createDataFrame(rows, "vec_id long, embedding array<double>")
+    got = [tuple(r) for r in topk_search.top_k(df, F.col("vec_id") % 50 == 0, block=40, query_block=2).orderBy("query_id", "rank").collect()]
+    x = {i: [math.floor(256 * c) for c in e] for i, e in rows}
+    want = []
+    for q in range(0, 300, 50):
+        best = sorted(((-sum(a * b for a, b in zip(x[q], x[c], strict=True)), c) for c in x if c != q))[:5]
+        want += [(q, r + 1, c, -s) for r, (s, c) in enumerate(best)]
+    assert got == want
+    assert topk_search.top_k(df.limit(0), F.col("vec_id") % 50 == 0).count() == 0
+    huge = spark.createDataFrame([(0, [1e300]), (1, [1e300]), (2, [-1.0])], "vec_id long, embedding array<double>")
+    with pytest.raises(Exception, match="64-bit"):
+        topk_search.top_k(huge, F.col("vec_id") == 0).collect()
 
 
 def test_topk_odd_vectors(spark):
