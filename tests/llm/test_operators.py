@@ -62,13 +62,12 @@ def test_mix_fills_targets(spark, docs):
     for r in rows:
         taken[r.source] += r.taken
         assert 0 <= r.taken <= 2 * r.size
-    assert all(abs(taken[r.source] - r.target) <= 1 for r in rows)
-    assert abs(sum(taken.values()) - 1.5 * sum(r.size for r in rows)) <= len(taken)
+    assert all(abs(taken[r.source] - r.target) <= len(taken) for r in rows)
+    assert sum(taken.values()) == math.floor(1.5 * sum(r.size for r in rows))
 
 
-def test_merged_stream_has_every_round_and_ends_with_the_budget(spark, docs):
-    mixed = mixing.mix(docs).cache()
-    rows, stream = mixed.collect(), mixing.merged(mixed).collect()
+def test_merged_stream_is_cut_at_the_budget(spark, docs):
+    rows, stream = mixing.mix(docs).collect(), mixing.merged(docs).collect()
     assert any(r.taken > r.size for r in rows)
     taken = Counter()
     for r in stream:
@@ -76,20 +75,34 @@ def test_merged_stream_has_every_round_and_ends_with_the_budget(spark, docs):
         assert 0 < r.taken <= r.size
     assert taken == {r.doc_id: r.taken for r in rows if r.taken}
     assert [r.finish for r in stream] == sorted(r.finish for r in stream)
-    target = {r.source: r.target for r in rows}
-    want = {}  # by hand: a running total over both rounds of each source, cut at virtual time 1
-    for source in target:
-        queue = sorted((r.finish, r.doc_id, r.size) for r in rows if r.source == source and r.size)
-        total = 0
-        for no in (0, 1):
-            for _, doc, size in queue:
-                total += size
-                served = min(size, math.floor(target[source]) - (total - size))
-                if served > 0:
-                    want[doc, no] = (served, total / target[source])
-    assert {(r.doc_id, r.round): r.taken for r in stream} == {k: v[0] for k, v in want.items()}
-    assert all(math.isclose(r.finish, want[r.doc_id, r.round][1]) for r in stream)
-    mixed.unpersist()
+    # by hand: all pieces of both rounds that begin before time 1, one running total over the sorted list
+    sizes = Counter()
+    for r in rows:
+        sizes[r.source] += r.size
+    pieces = []
+    for source, whole in sizes.items():
+        target = next(r.target for r in rows if r.source == source)
+        at = 0
+        for r in sorted((r for r in rows if r.source == source and r.size), key=lambda r: r.finish):
+            for no in (0, 1):
+                lo, hi, goal = at + no * whole, at + no * whole + r.size, math.floor(target)
+                if lo < goal:
+                    pieces += [(b / target, source, a, b - a, r.doc_id) for a, b in ((lo, min(hi, goal)), (goal, hi)) if a < b]
+            at += r.size
+    left, want = math.floor(1.5 * sum(sizes.values())), Counter()
+    for *_, words, doc in sorted(pieces):
+        want[doc] += min(words, left)
+        left -= min(words, left)
+    assert left == 0 and taken == {k: v for k, v in want.items() if v}
+
+
+def test_mixture_with_clashing_columns_and_empty_tables(spark):
+    df = spark.createDataFrame([(i, "a b c", "s", 1, 2, 3, "x.y", "q") for i in range(9)], "doc_id long, text string, source string, _n int, _id int, n int, copies string, `row` string")
+    out = mixing.sample(df)
+    assert out.columns == df.columns and 11 <= out.count() <= 16
+    assert mixing.sample(df.limit(0)).count() == 0 == mixing.merged(df.limit(0)).count()
+    blank = spark.createDataFrame([(1, None, None), (1, "", "a")], "doc_id long, text string, source string")
+    assert [r.taken for r in mixing.mix(blank).collect()] == [0, 0]
 
 
 def test_components_of_chains_stars_and_loops(spark):

@@ -2,13 +2,13 @@
 
 Documents of a source queue in a shuffled order. The k-th has virtual finish time (source tokens up to and including
 it) / (target of the source); a second round of the same queue follows the first, later by (tokens of the source) /
-(target). ``merged`` gives the stream: one row for each round of a document, range-sorted by finish time.
-
-The stream ends where the budget is spent, and that cut is computed for each source, not by a running total over the
-sorted stream. It is the same cut: in each unit of virtual time every source is served its target, and targets add up to
-the budget, so the budget is spent at virtual time 1, when each source has had just its target. The document in service
-then is taken up to the words served, in whole words, so every source comes within one word of its target, and with
-targets of at most twice the source no document is taken more than twice.
+(target). The stream is every round of every document that begins before virtual time 1, when each source has been served
+its target; a document in service at that time is two pieces, up to it and beyond it, so that a long document does not
+carry its source past its share. The stream is sorted by finish time and cut where its running total reaches the
+budget: time is dealt into SLOTS ranges, to each of which fair queueing gives the same share of the words; sums of
+the ranges, added up, say in which the budget runs out, and the rows of that one are added up in order. Pieces of whole
+words lose a part of a word at time 1, so the last words of the budget come from the first pieces behind it.
+``merged`` gives the stream itself, ``mix`` what it takes of each document: the same cut, read off by finish time.
 
 No source is gathered in one task: a source's queue is cut into 4,096 buckets by the shuffle key, bucket sums give
 each bucket its offset, and only the rows of one (source, bucket) meet in a task.
@@ -27,6 +27,7 @@ from .storage import materialize
 
 WORD = r"[^\x20\x09-\x0D]+"
 WEIGHTS = (5, 2, 1)
+SLOTS = 65_536  # ranges of virtual time
 
 
 def targets(sources: DataFrame, weights: tuple[int, ...] = WEIGHTS, budget: float = 1.5, most: int = 2) -> DataFrame:
@@ -56,55 +57,100 @@ def _queue_key(id_col: Column) -> Column:
     return F.md5(F.concat(F.lit("mix-"), F.coalesce(id_col.cast("string"), F.lit("null"))).cast("binary"))
 
 
-def mix(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", source_col: str = "source",
-        weights: tuple[int, ...] = WEIGHTS, budget: float = 1.5, most: int = 2) -> DataFrame:
-    """(doc_id, source, size, source_size, target, taken, finish) per input row; finish is the virtual time at which
-    the first round of the document ends (null where the target is 0)."""
+def queue(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", source_col: str = "source",
+          weights: tuple[int, ...] = WEIGHTS, budget: float = 1.5, most: int = 2) -> DataFrame:
+    """The written table (doc_id, source, size, source_size, target, start, _s) of all rows; start is the place in words in
+    the queue of the source, _s orders sources."""
     sized = docs.select(
         F.col(id_col).alias("doc_id"), F.col(source_col).alias("source"),
         F.coalesce(F.regexp_count(text_col, F.lit(WORD)), F.lit(0)).cast("long").alias("size"), _queue_key(F.col(id_col)).alias("u"),
     )
-    sized = materialize(sized, "sizes").withColumn("bucket", F.substring("u", 1, 3)).withColumn("_s", F.coalesce(F.concat(F.lit("s"), F.col("source")), F.lit("n")))
+    sized = materialize(sized, "sizes").withColumn("bucket", F.substring("u", 1, 3))
+    sized = sized.withColumn("_s", F.when(F.col("source").isNull(), F.lit("z")).otherwise(F.concat(F.lit("s"), F.col("source"))))
     buckets = sized.groupBy("_s", "bucket").agg(F.first("source").alias("source"), F.sum("size").alias("bucket_size"))
     goals = targets(buckets.groupBy("source").agg(F.sum("bucket_size").alias("source_size")), weights, budget, most)
     earlier = Window.partitionBy("_s").orderBy("bucket").rowsBetween(Window.unboundedPreceding, -1)
     offsets = buckets.select("_s", "bucket", F.coalesce(F.sum("bucket_size").over(earlier), F.lit(0)).alias("offset"))
-    goals = goals.withColumn("_s", F.coalesce(F.concat(F.lit("s"), F.col("source")), F.lit("n"))).drop("source")
+    goals = goals.withColumn("_s", F.when(F.col("source").isNull(), F.lit("z")).otherwise(F.concat(F.lit("s"), F.col("source")))).drop("source")
     offsets = materialize(offsets.join(goals, "_s"), "offsets")
-    queue = Window.partitionBy("_s", "bucket").orderBy("u", "doc_id", "size").rowsBetween(Window.unboundedPreceding, 0)
-    queued = sized.withColumn("_in", F.sum("size").over(queue)).join(offsets, ["_s", "bucket"])
-    start = F.col("offset") + F.col("_in") - F.col("size")
-    goal = F.floor("target")
-    rounds = [F.greatest(F.lit(0).cast("long"), F.least(F.col("size"), goal - start - r * F.col("source_size"))) for r in range(most)]
-    taken = rounds[0]
-    for r in rounds[1:]:
-        taken = taken + r
+    order = Window.partitionBy("_s", "bucket").orderBy("u", "doc_id", "size").rowsBetween(Window.unboundedPreceding, 0)
+    queued = sized.withColumn("_in", F.sum("size").over(order)).join(offsets, ["_s", "bucket"])
+    return materialize(queued.select("doc_id", "source", "size", "source_size", "target", (F.col("offset") + F.col("_in") - F.col("size")).alias("start"), "_s"), "queue")
+
+
+def _pieces(most: int) -> Column:
+    """Array of (round, lo, hi, finish) of the pieces of a row of the queue."""
+    goal, out = F.floor("target"), []
+    for r in range(most):
+        lo = F.col("start") + r * F.col("source_size")
+        hi = lo + F.col("size")
+        for a, b in ((lo, F.least(hi, goal)), (F.greatest(lo, goal), hi)):
+            piece = F.struct(F.lit(r).alias("round"), a.alias("lo"), b.alias("hi"), (b / F.col("target")).alias("finish"), F.col("_s").alias("s"))
+            out.append(F.when((lo < goal) & (a < b), piece))
+    return F.filter(F.array(*out), lambda x: x.isNotNull())
+
+
+def _stream(queued: DataFrame, budget: float, most: int) -> tuple[DataFrame, DataFrame, int]:
+    """Pieces by slot of time, (slot, before, words) of the slots, and the budget in words."""
+    pieces = queued.where("target > 0").select("doc_id", "source", "size", F.explode(_pieces(most)).alias("p"))
+    pieces = pieces.select("doc_id", "source", "size", "p.*", F.least(F.floor(F.col("p.finish") * SLOTS), F.lit(SLOTS)).alias("slot"))
+    sums = pieces.groupBy("slot").agg(F.sum(F.col("hi") - F.col("lo")).alias("words"))  # at most SLOTS + 1 rows
+    before = F.coalesce(F.sum("words").over(Window.orderBy("slot").rowsBetween(Window.unboundedPreceding, -1)), F.lit(0))
+    slots = materialize(sums.select("slot", "words", before.alias("before")), "slots")
+    total = queued.agg(F.sum("size").alias("n")).first()["n"] or 0
+    return pieces, slots, int(budget * total)
+
+
+def _cut(pieces: DataFrame, slots: DataFrame, words: int) -> DataFrame:
+    """Pieces with what the budget leaves of them, as ``taken``: running totals within slots, on top of the slots before."""
+    order = Window.partitionBy("slot").orderBy("finish", "s", "lo").rowsBetween(Window.unboundedPreceding, 0)
+    rows = pieces.join(F.broadcast(slots.select("slot", "before")), "slot")
+    until = F.col("before") + F.sum(F.col("hi") - F.col("lo")).over(order)
+    left = words - (until - (F.col("hi") - F.col("lo")))
+    return rows.withColumn("taken", F.greatest(F.lit(0).cast("long"), F.least(F.col("hi") - F.col("lo"), left)))
+
+
+def mix(docs: DataFrame, budget: float = 1.5, most: int = 2, **options) -> DataFrame:
+    """(doc_id, source, size, source_size, target, taken, finish) per input row; finish is the virtual time at which
+    the first round of the document ends (null where the target is 0)."""
+    queued = queue(docs, budget=budget, most=most, **options)
+    pieces, slots, words = _stream(queued, budget, most)
+    last = pieces.join(F.broadcast(slots.where((F.col("before") < words) & (F.col("before") + F.col("words") >= words)).select("slot")), "slot")
+    last = _cut(last, slots, words).where("taken > 0").agg(F.max(F.struct("finish", "s", "lo", "taken")).alias("last"))
+    at = materialize(last.select("last.*"), "cut").first()  # one row
+    key = lambda x: F.struct(x["finish"], x["s"], x["lo"])
+    if at["finish"] is None:
+        taken = F.lit(0).cast("long")
+    else:
+        end = F.struct(F.lit(at["finish"]), F.lit(at["s"]), F.lit(at["lo"]).cast("long"))
+        words_of = lambda x: F.when(key(x) < end, x["hi"] - x["lo"]).when(key(x) == end, F.lit(at["taken"]).cast("long")).otherwise(0).cast("long")
+        taken = F.aggregate(F.transform(_pieces(most), words_of), F.lit(0).cast("long"), lambda a, x: a + x)
     return queued.select(
-        "doc_id", "source", "size", "source_size", "target", taken.alias("taken"),
-        F.when(F.col("target") > 0, (start + F.col("size")) / F.col("target")).alias("finish"),
+        "doc_id", "source", "size", "source_size", "target", F.when(F.col("target") > 0, taken).otherwise(F.lit(0).cast("long")).alias("taken"),
+        F.when(F.col("target") > 0, (F.col("start") + F.col("size")) / F.col("target")).alias("finish"),
     )
 
 
-def merged(mixed: DataFrame, most: int = 2) -> DataFrame:
-    """The mix as a stream: (doc_id, source, size, round, taken, finish), one row for each round of a row of ``mix`` that
-    takes words of it, range-sorted by the finish time of that round. A later round takes words only where the earlier
-    ones took the whole document. Rows add up to the budget within a word a source; the last of a source may be cut."""
-    r = F.col("round")
-    rows = mixed.where("taken > 0").withColumn("round", F.explode(F.sequence(F.lit(0), F.lit(most - 1))))
-    rows = rows.select("doc_id", "source", "size", "round", F.least("size", F.col("taken") - r * F.col("size")).alias("taken"), (F.col("finish") + r * F.col("source_size") / F.col("target")).alias("finish"))
-    return rows.where("taken > 0").orderBy("finish", "doc_id", "round")
+def merged(docs: DataFrame, budget: float = 1.5, most: int = 2, **options) -> DataFrame:
+    """The mix as a stream: (doc_id, source, size, round, taken, finish), range-sorted by finish time and cut at the
+    budget; the pieces of a document that time 1 divides are two rows."""
+    pieces, slots, words = _stream(queue(docs, budget=budget, most=most, **options), budget, most)
+    rows = _cut(pieces, slots, words).where("taken > 0")
+    return rows.orderBy("finish", "s", "lo").select("doc_id", "source", "size", "round", "taken", "finish")
 
 
 def sample(docs: DataFrame, **options) -> DataFrame:
     """The mixture as rows of ``docs`` (doc_id, text, source and any others): a document is repeated as often as its
     taken words fill it, to the nearest whole number, and one with no words stays out.
 
-    Rows that share a doc_id are one document here: they get the copies of the first of them.
+    Rows that share a doc_id are one document here: they get the copies of the first of them. Other columns may have any
+    names.
     """
-    copies = mix(docs, **options).where("size > 0").select(F.col("doc_id").alias("_id"), F.round(F.col("taken") / F.col("size")).cast("int").alias("_n"))
-    copies = copies.where("_n > 0").groupBy("_id").agg(F.max("_n").alias("_n"))
-    joined = docs.join(copies, docs["doc_id"].eqNullSafe(F.col("_id")))
-    return joined.withColumn("_n", F.explode(F.sequence(F.lit(1), F.col("_n")))).drop("_n", "_id")
+    copies = mix(docs, **options).where("size > 0").select("doc_id", F.round(F.col("taken") / F.col("size")).cast("int").alias("n"))
+    copies = copies.where("n > 0").groupBy("doc_id").agg(F.max("n").alias("n")).select(F.struct("doc_id", "n").alias("copies"))
+    rows = docs.select(F.struct(*[docs[f"`{c}`"] for c in docs.columns]).alias("row"))
+    rows = rows.join(copies, F.col("row.doc_id").eqNullSafe(F.col("copies.doc_id")))
+    return rows.withColumn("again", F.explode(F.sequence(F.lit(1), F.col("copies.n")))).select("row.*")
 
 
 SQL = r"""
@@ -117,11 +163,14 @@ l AS (SELECT *, (1.5::DOUBLE * sum(source_size) OVER ()::DOUBLE - coalesce(sum(l
       FROM w WINDOW b AS (ORDER BY lim / weight, source NULLS LAST ROWS BETWEEN UNBOUNDED PRECEDING AND 1 PRECEDING)),
 f AS (SELECT *, lim <= level * weight AS is_full FROM l),
 t AS (SELECT source, source_size, CASE WHEN is_full THEN lim ELSE max(CASE WHEN NOT is_full THEN level END) OVER () * weight END AS target FROM f),
-q AS (SELECT d.*, t.source_size, t.target, sum(size) OVER (PARTITION BY d.source ORDER BY u, doc_id, size ROWS UNBOUNDED PRECEDING)::BIGINT - size AS start
-      FROM d JOIN t ON d.source IS NOT DISTINCT FROM t.source)
-SELECT doc_id, size, source_size, target,
-       greatest(0, least(size, floor(target)::BIGINT - start)) + greatest(0, least(size, floor(target)::BIGINT - start - source_size)) AS taken
-FROM q
+q AS MATERIALIZED (SELECT d.*, t.source_size, t.target, floor(t.target)::BIGINT AS goal, row_number() OVER () AS row, CASE WHEN d.source IS NULL THEN 'z' ELSE 's' || d.source END AS s,
+             sum(size) OVER (PARTITION BY d.source ORDER BY u, doc_id, size ROWS UNBOUNDED PRECEDING)::BIGINT - size AS start
+      FROM d JOIN t ON d.source IS NOT DISTINCT FROM t.source),
+r AS (SELECT row, s, target, goal, start + k * source_size AS lo, start + k * source_size + size AS hi FROM q, (VALUES (0), (1)) AS n(k)),
+p AS (SELECT row, s, target, lo, least(hi, goal) AS hi FROM r WHERE lo < goal UNION ALL SELECT row, s, target, goal, hi FROM r WHERE lo < goal AND hi > goal),
+c AS (SELECT row, hi - lo AS words, sum(hi - lo) OVER (ORDER BY hi / target, s, lo ROWS UNBOUNDED PRECEDING) AS until FROM p WHERE hi > lo AND target > 0),
+k AS (SELECT row, sum(greatest(0, least(words, (SELECT floor(1.5 * sum(size))::BIGINT FROM d) - (until - words))))::BIGINT AS taken FROM c GROUP BY row)
+SELECT doc_id, size, source_size, target, coalesce(taken, 0)::BIGINT AS taken FROM q LEFT JOIN k USING (row)
 """
 
 
