@@ -113,7 +113,7 @@ def test_components_of_chains_stars_and_loops(spark):
 
 def test_chosen_paths_find_pairs_at_the_threshold():
     rng = np.random.default_rng(5)
-    depth, trees, branching = near_duplicates.plan(100_000, 0.8, 0.9995)
+    depth, trees, branching = near_duplicates.plan(100_000, 0.8, 0.9985)
     found = 0
     for _ in range(200):
         base = rng.integers(0, 2**63, 90, dtype=np.uint64)

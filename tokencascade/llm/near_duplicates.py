@@ -7,15 +7,21 @@
    is 1 at the threshold, so close pairs survive many levels while others die out. The choice depends on the node alone,
    so documents walk the trees without meeting. Depth grows with the logarithm of the number of rows, and
    the number of trees follows from the survival probability and the wanted recall.
-3. Documents that share a leaf are tied to the leaf's smallest one; components of these ties hold every candidate pair.
-4. Each component is compared exhaustively on its full sets, each text being fetched once. A component larger than
-   ``chunk`` is dealt into chunks by hash and compared chunk against chunk, so no task holds more than two chunks.
-   Only a spanning forest of the confirmed links is kept; final components are those of the forest.
+3. Leaves of up to ``chunk`` documents are small nodes, to be compared exhaustively. So that each text is fetched once
+   and not once a node, nodes that share documents are put together (by ties of each document to the node's smallest
+   one, and components of these ties), and each such group is compared exhaustively on its full sets.
+4. A group larger than ``chunk`` is crowded: mostly copies of one text, which branching would never part. It is dealt into
+   chunks by hash, and every chunk also gets the HUBS documents that come first by hash. Within a chunk, hubs included, all
+   are compared; a document linked to a hub need not be compared with others linked to the same one, for they are in
+   one component already. What is not linked to the hub that most are linked to is then compared with all of the group,
+   block against chunk. So the work grows with the group, and only what is left over costs more, and no pair is left out.
+5. Only a spanning forest of the confirmed links is kept; components are those of the forest.
 
 Defined results: null and empty texts have the empty set (n_shingles 0) and link with nothing; a text shorter than a
 shingle is one shingle, its whole word sequence; rows that share a doc_id are one node, each with its own n_shingles;
-rows with null doc_id come back with null component_id, kept; an empty table gives an empty result. The recall of step
-2 is at least ``recall`` for a pair exactly at the threshold and rises quickly above it.
+rows with null doc_id come back with null component_id, kept; an empty table gives an empty result. The trees
+draw on one sketch, so their number is chosen by the recall averaged over how many coordinates of the sketch a pair
+agrees in: at least ``recall`` for a pair exactly at the threshold, rising quickly above it.
 """
 
 from __future__ import annotations
@@ -32,6 +38,7 @@ from .components import components
 from .storage import materialize
 
 COORDINATES = 128
+HUBS = 8
 _U = np.uint64
 _MULTIPLIERS = np.random.default_rng(20_177).integers(1, 2**63, COORDINATES, dtype=np.uint64) | _U(1)
 _words: dict[bytes, int] = {}
@@ -101,12 +108,19 @@ def survival(depth: int, similarity: float, branching: float) -> float:
     return p
 
 
+def average_recall(trees: int, depth: int, similarity: float, branching: float) -> float:
+    """Probability that a pair shares a leaf in some tree, over the binomial spread of its agreeing coordinates."""
+    return sum(
+        math.comb(COORDINATES, m) * similarity**m * (1 - similarity) ** (COORDINATES - m) * (1 - (1 - survival(depth, m / COORDINATES, branching)) ** trees)
+        for m in range(COORDINATES + 1)
+    )
+
+
 def plan(rows: int, threshold: float, recall: float) -> tuple[int, int, float]:
     """(depth, trees, branching) for a table of so many rows."""
     branching = min(2.0, 1 / threshold)
     depth = max(6, math.ceil(math.log2(max(rows, 2)) / 3))
-    p = survival(depth, threshold, branching)
-    return depth, max(1, math.ceil(math.log(1 - recall) / math.log(1 - p))), branching
+    return depth, next(t for t in range(1, 1000) if average_recall(t, depth, threshold, branching) >= recall), branching
 
 
 def _sketch_batches(size: int, trees: int, depth: int, branching: float):
@@ -178,16 +192,53 @@ def _compare(size: int, percent: int):
     import pandas as pd
 
     def run(group: pd.DataFrame) -> pd.DataFrame:
+        """Links (kind 0) of a forest and, where the group has hubs, the hub (or -1) that each other row is linked to (kind 1)."""
+        group = group.sort_values(["hub", "doc_id"], ascending=[False, True], kind="stable")
         sets = [shingles(t, size) for t in group["text"]]
-        ids = group["doc_id"].tolist()
-        edges = [(ids[i], ids[r]) for i, r in enumerate(linked(sets, percent)) if i != r]
-        return pd.DataFrame(edges, columns=["a", "b"]).astype("int64")
+        ids, hubs, component = group["doc_id"].tolist(), int(group["hub"].sum()), int(group["component"].iloc[0])
+        roots = linked(sets, percent)
+        out = [(0, component, ids[i], ids[r]) for i, r in enumerate(roots) if i != r]
+        if hubs:
+            out += [(1, component, ids[i], ids[r] if r < hubs else -1) for i, r in enumerate(roots) if i >= hubs]
+        return pd.DataFrame(out, columns=["kind", "component", "a", "b"]).astype("int64")
 
     return run
 
 
+def _links(docs: DataFrame, candidates: DataFrame, size: int, percent: int, chunk: int) -> DataFrame:
+    """Links (a, b) that connect all of each candidate group (node, component) that are similar enough."""
+    result = "kind long, component long, a long, b long"
+    # hubs by independent hashes: the first by each, so that no group is sorted
+    first = [F.min(F.struct(F.xxhash64("node", F.lit(h)), "node"))["node"].alias(f"h{h}") for h in range(HUBS)]
+    sizes = candidates.groupBy("component").agg(F.count("*").alias("n"), *first)
+    sizes = materialize(sizes.select("component", F.ceil(F.col("n") / chunk).cast("int").alias("k"), F.array_distinct(F.array(*[f"h{h}" for h in range(HUBS)])).alias("hubs")), "sizes")
+    placed = candidates.join(sizes.select("component", "k"), "component").select(F.col("node").alias("doc_id"), "component", "k", F.pmod(F.xxhash64("node"), F.col("k")).cast("int").alias("c"))
+    placed = materialize(placed, "placed")
+    crowded = sizes.where("k > 1")
+    hubs = crowded.select(F.explode("hubs").alias("doc_id"), "component", "k").select("doc_id", "component", F.explode(F.sequence(F.lit(0), F.col("k") - 1)).alias("c"), F.lit(True).alias("hub"))
+    texts = docs.join(placed.select("doc_id", "component", "c", F.lit(False).alias("hub")).union(hubs), "doc_id")
+    found = materialize(texts.groupBy("component", "c").applyInPandas(_compare(size, percent), result), "compared")
+    links = found.where("kind = 0").select("a", "b")
+    if not crowded.limit(1).count():
+        return links
+    settled = found.where("kind = 1").groupBy("component", "a").agg(F.max("b").alias("b"))
+    tally = settled.where("b >= 0").groupBy("component", "b").agg(F.count("*").alias("n"))
+    most = tally.groupBy("component").agg(F.max_by("b", F.struct("n", "b")).alias("most"))
+    left = settled.join(most, "component", "left").where("most is null or b != most").select("component", F.col("a").alias("doc_id"))
+    left = materialize(left, "left")
+    if not left.limit(1).count():
+        return links
+    blocks = left.groupBy("component").agg(F.ceil(F.count("*") / chunk).cast("int").alias("m"))
+    blocks = materialize(blocks.join(crowded.select("component", "k"), "component"), "blocks")
+    some = left.join(blocks, "component").select("doc_id", "component", F.explode(F.sequence(F.lit(0), F.col("k") - 1)).alias("c"), F.pmod(F.xxhash64("doc_id", F.lit(1)), F.col("m")).cast("int").alias("o"))
+    every = placed.join(blocks.select("component", "m"), "component").select("doc_id", "component", "c", F.explode(F.sequence(F.lit(0), F.col("m") - 1)).alias("o"))
+    pairs = some.union(every).distinct()
+    texts = docs.join(pairs, "doc_id").withColumn("hub", F.lit(False))
+    return links.union(texts.groupBy("component", "c", "o").applyInPandas(_compare(size, percent), result).where("kind = 0").select("a", "b"))
+
+
 def near_duplicates(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", size: int = 5, percent: int = 80,
-                    recall: float = 0.9995, chunk: int = 256) -> DataFrame:
+                    recall: float = 0.9985, chunk: int = 256) -> DataFrame:
     """(doc_id, n_shingles, component_id, kept) per input row."""
     docs = docs.select(F.col(id_col).cast("long").alias("doc_id"), F.col(text_col).alias("text"))
     depth, trees, branching = plan(docs.count(), percent / 100, recall)
@@ -201,12 +252,7 @@ def near_duplicates(docs: DataFrame, id_col: str = "doc_id", text_col: str = "te
     shared = materialize(paths.groupBy("leaf").agg(F.min("doc_id").alias("m"), F.max("doc_id").alias("x")).where("m < x").select("leaf", "m"), "leaves")
     ties = paths.join(shared, "leaf").where("doc_id != m").select(F.col("doc_id").alias("a"), F.col("m").alias("b"))
     candidates = materialize(components(ties), "candidates")
-    sizes = candidates.groupBy("component").agg(F.count("*").alias("n")).select("component", F.ceil(F.col("n") / chunk).cast("int").alias("k"))
-    sizes = materialize(sizes, "sizes")
-    placed = candidates.join(sizes, "component").select(F.col("node").alias("doc_id"), "component", "k", F.pmod(F.xxhash64("node"), F.col("k")).cast("int").alias("c"))
-    texts = docs.join(placed, "doc_id").withColumn("o", F.explode(F.sequence(F.lit(0), F.col("k") - 1)))
-    texts = texts.select("doc_id", "text", "component", F.least("c", "o").alias("i"), F.greatest("c", "o").alias("j"))
-    links = texts.groupBy("component", "i", "j").applyInPandas(_compare(size, percent), "a long, b long")
+    links = _links(docs, candidates, size, percent, chunk)
     twice = rows.where("rep is not null").groupBy("doc_id").agg(F.min("rep").alias("a"), F.max("rep").alias("b")).where("a < b").select("a", "b")
     final = materialize(components(links.union(twice)), "components")
     out = rows.join(final, F.col("rep") == F.col("node"), "left")
@@ -217,8 +263,9 @@ def near_duplicates(docs: DataFrame, id_col: str = "doc_id", text_col: str = "te
 def keep_firsts(docs: DataFrame, **options) -> DataFrame:
     """The rows of ``docs`` (doc_id, text and any other columns) that are the smallest doc_id of their component, all
     columns as they are; of repeated rows of one doc_id every one stays."""
-    gone = near_duplicates(docs, **options).where(~F.col("kept")).select(F.col("doc_id").alias("_gone")).distinct()
-    return docs.join(gone, docs["doc_id"] == F.col("_gone"), "left_anti")
+    gone = near_duplicates(docs, **options).where(~F.col("kept")).select(F.struct("doc_id").alias("gone")).distinct()
+    rows = docs.select(F.struct(*[docs[f"`{c}`"] for c in docs.columns]).alias("row"))  # any names may stand in a row
+    return rows.join(gone, F.col("row.doc_id") == F.col("gone.doc_id"), "left_anti").select("row.*")
 
 
 def query(spark, sf_dir: str) -> DataFrame:
