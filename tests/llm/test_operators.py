@@ -189,6 +189,19 @@ def test_suffix_dedup_equals_brute_force(spark, docs):
     assert got == sorted(want)
 
 
+def test_suffix_dedup_of_rows_without_ids_in_many_blocks(spark):
+    """A row without an id loses what a row with one holds, and nothing for another row without one, in whatever block."""
+    common, own = "this passage of more than fifty bytes is in many of the documents. ", "and this one of more than fifty bytes only where no id is given to it. "
+    rows = [(i, f"row {i} " * 20 + common) for i in range(40)] + [(None, common + own + f"{i}" * 30) for i in range(60)] + [(2**63 - 1, "z" * 60)]
+    df = spark.createDataFrame(rows, "doc_id long, text string")
+    out = suffix_dedup.remove_repeats(df, block_bytes=600, keep_bytes=True).collect()
+    assert sum(r.doc_id is None for r in out) == 60 and sum(r.doc_id == 2**63 - 1 for r in out) == 1
+    for r in out:
+        if r.doc_id is None:
+            assert own.encode()[2:] in bytes(r.kept) and common.encode()[2:] not in bytes(r.kept)
+    assert sorted(bytes(r.kept).count(common.encode()) for r in out if r.doc_id is not None) == [0] * 40 + [1]
+
+
 def test_cover_has_every_difference():
     assert {(a - b) % 8 for a in suffix_dedup.COVER for b in suffix_dedup.COVER} == set(range(8))
 

@@ -194,7 +194,7 @@ def decode(ids: list[int], v: Vocabulary) -> str:
     return " ".join([v.text[i] for i in ids])
 
 
-_encoders: dict[int, Encoder] = {}
+_encoder: list[Encoder] = []  # of the vocabulary used last: a reused worker keeps no others
 
 
 def _batches(table: pa.RecordBatch, encoder: Encoder):
@@ -218,7 +218,9 @@ def encode(docs: DataFrame, path: str, id_col: str = "doc_id", text_col: str = "
 
     def run(batches):
         v = shared.value
-        encoder = _encoders.get(id(v)) or _encoders.setdefault(id(v), Encoder(v))
+        if not _encoder or _encoder[0].v is not v:
+            _encoder[:] = [Encoder(v)]
+        encoder = _encoder[0]
         digest = lambda s: hashlib.sha256(s.encode("utf-8", "surrogatepass")).hexdigest()
         for batch in batches:
             for part, coded in _batches(batch, encoder):

@@ -11,7 +11,7 @@ from __future__ import annotations
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .storage import materialize
+from .storage import materialize, release
 
 
 def components(edges: DataFrame, most_rounds: int = 40) -> DataFrame:
@@ -29,7 +29,8 @@ def components(edges: DataFrame, most_rounds: int = 40) -> DataFrame:
         large = materialize(large, "large")
         least = materialize(large.groupBy("u").agg(F.min("v").alias("m")), "least")
         small = large.join(least, "u").select(F.when(F.col("v") == F.col("m"), F.col("u")).otherwise(F.col("v")).alias("u"), F.col("m").alias("v"))
-        e = materialize(small.where("u != v").distinct(), "edges")
+        last, e = e, materialize(small.where("u != v").distinct(), "edges")
+        release(last, low, large, least)
         now = tuple(e.agg(F.count("*"), F.sum(F.xxhash64("u", "v") % 1_000_003), F.sum(F.xxhash64("v", "u") % 999_983)).first())
         if now == seen:
             break

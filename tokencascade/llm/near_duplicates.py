@@ -35,7 +35,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from .components import components
-from .storage import materialize
+from .storage import materialize, release
 
 COORDINATES = 128
 HUBS = 8
@@ -252,6 +252,7 @@ def near_duplicates(docs: DataFrame, id_col: str = "doc_id", text_col: str = "te
     shared = materialize(paths.groupBy("leaf").agg(F.min("doc_id").alias("m"), F.max("doc_id").alias("x")).where("m < x").select("leaf", "m"), "leaves")
     ties = paths.join(shared, "leaf").where("doc_id != m").select(F.col("doc_id").alias("a"), F.col("m").alias("b"))
     candidates = materialize(components(ties), "candidates")
+    release(shared, sketched, classes)
     links = _links(docs, candidates, size, percent, chunk)
     twice = rows.where("rep is not null").groupBy("doc_id").agg(F.min("rep").alias("a"), F.max("rep").alias("b")).where("a < b").select("a", "b")
     final = materialize(components(links.union(twice)), "components")

@@ -1,35 +1,5 @@
-"""Shared-folder tables that cut lineage between the jobs of one operator.
+"""Tables between the jobs of one operator: those of the library's shared folder."""
 
-The folder is the one the cluster names in ``spark.checkpoint.dir``; where none is set (tests, a single machine) a
-folder under /tmp/checkpoints is used and removed when the driver ends. Nothing here touches files except through
-Spark and Hadoop, so any store that Spark can write will do.
-"""
+from ..sources.shared import materialize, new_path, release, shared_dir
 
-from __future__ import annotations
-
-import atexit
-import shutil
-import uuid
-
-from pyspark.sql import DataFrame, SparkSession
-
-_own: list[str] = []
-
-
-def shared_dir(spark: SparkSession) -> str:
-    """The shared folder of this session, without a trailing slash."""
-    found = spark.conf.get("spark.checkpoint.dir", None) or spark.sparkContext.getConf().get("spark.checkpoint.dir")
-    if found:
-        return found.rstrip("/")
-    if not _own:
-        _own.append(f"/tmp/checkpoints/{uuid.uuid4().hex}")
-        atexit.register(shutil.rmtree, _own[0], ignore_errors=True)
-    return f"file://{_own[0]}"
-
-
-def materialize(df: DataFrame, name: str) -> DataFrame:
-    """Write ``df`` once as Parquet in the shared folder and return a reader of it: later jobs restart from there."""
-    spark = df.sparkSession
-    path = f"{shared_dir(spark)}/{name}-{uuid.uuid4().hex}"
-    df.write.parquet(path)
-    return spark.read.schema(df.schema).parquet(path)
+__all__ = ["materialize", "new_path", "release", "shared_dir"]

@@ -43,6 +43,7 @@ CONTEXT = 2 * (LENGTH - GRAM) + GRAM
 ENTRY = 12  # bytes of an entry: the low 32 bits of the gram's hash and all 64 of the region's
 COVER = (0, 1, 2, 4)  # every difference modulo 8 occurs between two of these
 NULL_ID = 2**63 - 1
+EDGES = 50_000
 _U = np.uint64
 _BYTE = np.random.default_rng(41).integers(0, 2**63, 256, dtype=np.uint64) * _U(2) + _U(1)
 _STEP = np.random.default_rng(43).integers(0, 2**63, 8, dtype=np.uint64) * _U(2) + _U(1)
@@ -120,7 +121,13 @@ class Block:
         self.entry[order] = np.cumsum(new) - 1
         self.gram, self.region = g[heads], r[heads]
         self.first = order[heads]  # an occurrence of the entry in its smallest document
-        self.bounds = np.searchsorted(bucket[order][heads], np.arange(buckets + 1))
+        self.buckets, cut = np.unique(bucket[order][heads], return_index=True)  # only those that the block has entries in
+        self.cut = np.r_[cut, len(heads)]
+
+    def part(self, bucket: int) -> slice:
+        """The entries of a bucket."""
+        k = int(np.searchsorted(self.buckets, bucket))
+        return slice(int(self.cut[k]), int(self.cut[k + 1]))
 
     def starts(self, status: np.ndarray, mask: np.ndarray) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
         """(document, start, windows) of runs of repeated windows, given the answers to the entries."""
@@ -139,33 +146,36 @@ def _entries(buckets: int):
     def run(group: pd.DataFrame) -> pd.DataFrame:
         block = Block(group["doc_id"].tolist(), group["z"].tolist(), buckets)
         out = []
-        for b in range(buckets):
-            g, r = block.gram[block.bounds[b] : block.bounds[b + 1]], block.region[block.bounds[b] : block.bounds[b + 1]]
-            if len(g):
-                data = (g & _U(0xFFFFFFFF)).astype("<u4").tobytes() + r.astype("<u8").tobytes()
-                out.append((b, int(group["block"].iloc[0]), data))
+        number = int(group["block"].iloc[0])
+        for k, b in enumerate(block.buckets.tolist()):
+            g, r = block.gram[block.cut[k] : block.cut[k + 1]], block.region[block.cut[k] : block.cut[k + 1]]
+            out.append((b, number, (g & _U(0xFFFFFFFF)).astype("<u4").tobytes() + r.astype("<u8").tobytes()))
         return pd.DataFrame(out, columns=["bucket", "block", "data"])
 
     return run
 
 
-def _rank_sample(group: pd.DataFrame) -> pd.DataFrame:
-    """Statuses of the entries of a bucket: 1 for a region that an earlier block has, 2 for a first one among several
-    regions of its gram, else 0."""
-    counts = [len(d) // ENTRY for d in group["data"]]
-    gram = np.concatenate([np.frombuffer(d, "<u4", n) for d, n in zip(group["data"], counts, strict=True)])
-    region = np.concatenate([np.frombuffer(d, "<u8", n, 4 * n) for d, n in zip(group["data"], counts, strict=True)])
-    block = np.repeat(group["block"].to_numpy(), counts)
-    order = np.lexsort((block, region, gram))
-    g, r = gram[order], region[order]
-    new_gram = np.r_[True, g[1:] != g[:-1]]
-    new = new_gram | np.r_[True, r[1:] != r[:-1]]
-    kinds = np.add.reduceat(new.astype(np.int64), np.flatnonzero(new_gram))[np.cumsum(new_gram) - 1]
-    status = np.empty(len(order), np.uint8)
-    status[order] = np.where(~new, 1, np.where(kinds > 1, 2, 0))
-    pack = zstandard.ZstdCompressor(level=1)
-    parts = np.split(status, np.cumsum(counts)[:-1])
-    return pd.DataFrame({"block": group["block"], "bucket": group["bucket"], "kind": 1, "data": [pack.compress(p.tobytes()) for p in parts]})
+def _rank_sample(null_from: int):
+    def run(group: pd.DataFrame) -> pd.DataFrame:
+        """Statuses of the entries of a bucket: 1 for a region that an earlier block has, 2 for a first one among several
+        regions of its gram, else 0. Blocks from ``null_from`` on hold rows without an id, none of which is earlier."""
+        counts = [len(d) // ENTRY for d in group["data"]]
+        gram = np.concatenate([np.frombuffer(d, "<u4", n) for d, n in zip(group["data"], counts, strict=True)])
+        region = np.concatenate([np.frombuffer(d, "<u8", n, 4 * n) for d, n in zip(group["data"], counts, strict=True)])
+        block = np.minimum(np.repeat(group["block"].to_numpy(), counts), null_from)
+        order = np.lexsort((block, region, gram))
+        g, r, block = gram[order], region[order], block[order]
+        new_gram = np.r_[True, g[1:] != g[:-1]]
+        new = new_gram | np.r_[True, r[1:] != r[:-1]]
+        first = block == block[np.flatnonzero(new)][np.cumsum(new) - 1]
+        kinds = np.add.reduceat(new.astype(np.int64), np.flatnonzero(new_gram))[np.cumsum(new_gram) - 1]
+        status = np.empty(len(order), np.uint8)
+        status[order] = np.where(~first, 1, np.where(kinds > 1, 2, 0))
+        pack = zstandard.ZstdCompressor(level=1)
+        parts = np.split(status, np.cumsum(counts)[:-1])
+        return pd.DataFrame({"block": group["block"], "bucket": group["bucket"], "kind": 1, "data": [pack.compress(p.tobytes()) for p in parts]})
+
+    return run
 
 
 def _answers(block: Block, replies: pd.DataFrame, buckets: int) -> tuple[np.ndarray, np.ndarray]:
@@ -174,7 +184,7 @@ def _answers(block: Block, replies: pd.DataFrame, buckets: int) -> tuple[np.ndar
     for kind, bucket, data in zip(replies["kind"], replies["bucket"], replies["data"], strict=True):
         data = unzip.decompress(data)
         if kind == 1:
-            status[block.bounds[bucket] : block.bounds[bucket + 1]] = np.frombuffer(data, np.uint8)
+            status[block.part(bucket)] = np.frombuffer(data, np.uint8)
         else:
             pairs = np.frombuffer(data, "<u4").reshape(-1, 2)
             mask[pairs[:, 0]] = pairs[:, 1]
@@ -200,10 +210,10 @@ def _ties(buckets: int):
             text = block.texts[d][max(0, at - back) : at + LENGTH]
             skip = max(0, back - at)
             rows["bytes"][k, skip : skip + len(text)] = np.frombuffer(text, np.uint8)
-        cut = np.searchsorted(tied, block.bounds)
+        cut = np.searchsorted(tied, block.cut)
         pack = zstandard.ZstdCompressor(level=3)
         number = int(docs["block"].iloc[0])
-        out = [(b, number, pack.compress(rows[cut[b] : cut[b + 1]].tobytes())) for b in range(buckets) if cut[b] < cut[b + 1]]
+        out = [(b, number, pack.compress(rows[cut[k] : cut[k + 1]].tobytes())) for k, b in enumerate(block.buckets.tolist()) if cut[k] < cut[k + 1]]
         return pd.DataFrame(out, columns=["bucket", "block", "data"])
 
     return run
@@ -289,48 +299,61 @@ def _cut(buckets: int):
                     gone = np.cumsum(steps[:-1]) > 0
                     removed, spans = int(gone.sum()), int(gone[0]) + int((gone[1:] & ~gone[:-1]).sum())
                     kept = np.frombuffer(text, np.uint8)[~gone].tobytes()
-                out.append((i, len(text), removed, spans, hashlib.sha256(kept).hexdigest(), kept))
-        return pd.DataFrame(out, columns=["doc_id", "n_bytes", "n_removed", "n_spans", "kept_sha256", "kept"])
+                out.append((int(docs["block"].iloc[0]), i, len(text), removed, spans, hashlib.sha256(kept).hexdigest(), kept))
+        return pd.DataFrame(out, columns=["block", "doc_id", "n_bytes", "n_removed", "n_spans", "kept_sha256", "kept"])
 
     return run
 
 
-def _deflate(ids_and_texts):
+def _deflate(edges: np.ndarray, low: int, high: int, parts: int, null_from: int, null_blocks: int):
+    """Rows (doc_id, text) to (block, doc_id, compressed text). Between two edges ids are dealt evenly into ``parts`` blocks;
+    rows without an id have blocks of their own, by a hash of the text."""
     import pyarrow as pa
+    import xxhash
+
+    def run(batches):
+        pack = zstandard.ZstdCompressor(level=1)
+        lows, highs = np.r_[low, edges].astype(float), np.r_[edges, high].astype(float)
+        for batch in batches:
+            raw = [(t.as_py() or "").encode("utf-8", "surrogatepass") for t in batch.column(1)]
+            lost = np.asarray(batch.column(0).is_null())
+            ids = np.asarray(batch.column(0).fill_null(NULL_ID))
+            at = np.searchsorted(edges, ids, side="left")
+            share = (ids - lows[at]) / np.maximum(highs[at] - lows[at], 1)
+            block = at * parts + np.clip(np.floor(share * parts), 0, parts - 1).astype(np.int64)
+            block = np.where(lost, null_from + np.array([xxhash.xxh3_64_intdigest(r) % null_blocks if l else 0 for r, l in zip(raw, lost, strict=True)], np.int64), block)
+            yield pa.RecordBatch.from_arrays([pa.array(block), pa.array(ids), pa.array([pack.compress(r) for r in raw], pa.binary())], names=["block", "doc_id", "z"])
 
-    pack = zstandard.ZstdCompressor(level=1)
-    for batch in ids_and_texts:
-        data = pa.array([pack.compress((t.as_py() or "").encode("utf-8", "surrogatepass")) for t in batch.column(2)], pa.binary())
-        yield pa.RecordBatch.from_arrays([batch.column(0), batch.column(1), data], names=["block", "doc_id", "z"])
+    return run
 
 
 def remove_repeats(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", block_bytes: int = 6_000_000,
                    bucket_bytes: int = 8_000_000, keep_bytes: bool = False) -> DataFrame:
     """(doc_id, n_bytes, n_removed, n_spans, kept_sha256) per input row, and kept (the remaining bytes) on request.
 
-    Blocks are ranges of doc_id at quantiles of the table; their edges (one number a block, at most 100,000) are all
-    that the driver holds. Blocks grow beyond ``block_bytes`` only where that many would not do.
+    Blocks are ranges of doc_id. Their edges are quantiles of the table, at most EDGES numbers however large it is; where
+    that many ranges are more than ``block_bytes`` each, the ids between two edges are dealt evenly into several blocks.
     """
-    docs = docs.select(F.coalesce(F.col(id_col).cast("long"), F.lit(NULL_ID)).alias("doc_id"), F.col(text_col).alias("text"))
-    total = docs.agg(F.coalesce(F.sum(F.octet_length("text")), F.lit(0)).alias("n")).first()["n"]
-    blocks = min(100_000, max(1, math.ceil(total / block_bytes)))
-    buckets = max(12, math.ceil(total * ENTRY / 16 / bucket_bytes))
-    edges = docs.approxQuantile("doc_id", [i / blocks for i in range(1, blocks)], 1 / (8 * blocks)) if blocks > 1 else []
-    edges = sorted({int(e) for e in edges})
-    number = F.lit(0)
-    if edges:
-        ladder = F.array(*[F.lit(e) for e in edges]) if len(edges) <= 2000 else F.from_json(F.lit(str(edges)), "array<bigint>")
-        number = F.size(F.filter(ladder, lambda e: e < F.col("doc_id")))
-    packed = docs.select(number.cast("int").alias("block"), "doc_id", "text").mapInArrow(_deflate, "block int, doc_id long, z binary")
-    entries = packed.groupBy("block").applyInPandas(_entries(buckets), "bucket int, block int, data binary")
-    reply = "block int, bucket int, kind int, data binary"
-    ranks = materialize(entries.groupBy("bucket").applyInPandas(_rank_sample, reply), "ranks")
-    ties = packed.groupBy("block").cogroup(ranks.groupBy("block")).applyInPandas(_ties(buckets), "bucket int, block int, data binary")
+    docs = docs.select(F.col(id_col).cast("long").alias("doc_id"), F.col(text_col).alias("text"))
+    size = F.sum(F.octet_length("text"))
+    of = docs.agg(F.coalesce(size, F.lit(0)).alias("n"), F.coalesce(F.sum(F.when(F.col("doc_id").isNull(), F.octet_length("text"))), F.lit(0)).alias("lost"), F.coalesce(F.min("doc_id"), F.lit(0)).alias("low"), F.coalesce(F.max("doc_id"), F.lit(0)).alias("high")).first()
+    blocks = max(1, math.ceil(of["n"] / block_bytes))
+    ranges = min(EDGES, blocks)
+    parts, null_blocks = math.ceil(blocks / ranges), max(1, math.ceil(of["lost"] / block_bytes))
+    buckets = max(12, math.ceil(of["n"] * ENTRY / 16 / bucket_bytes))
+    edges = docs.where("doc_id is not null").approxQuantile("doc_id", [i / ranges for i in range(1, ranges)], 1 / (8 * ranges)) if ranges > 1 else []
+    edges = np.array(sorted({int(e) for e in edges}), np.int64)
+    null_from = (len(edges) + 1) * parts
+    packed = docs.mapInArrow(_deflate(edges, of["low"], of["high"], parts, null_from, null_blocks), "block long, doc_id long, z binary")
+    entries = packed.groupBy("block").applyInPandas(_entries(buckets), "bucket long, block long, data binary")
+    reply = "block long, bucket long, kind int, data binary"
+    ranks = materialize(entries.groupBy("bucket").applyInPandas(_rank_sample(null_from), reply), "ranks")
+    ties = packed.groupBy("block").cogroup(ranks.groupBy("block")).applyInPandas(_ties(buckets), "bucket long, block long, data binary")
     masks = materialize(ties.groupBy("bucket").applyInPandas(_resolve, reply), "masks")
     out = packed.groupBy("block").cogroup(ranks.union(masks).groupBy("block")).applyInPandas(
-        _cut(buckets), "doc_id long, n_bytes long, n_removed long, n_spans long, kept_sha256 string, kept binary"
+        _cut(buckets), "block long, doc_id long, n_bytes long, n_removed long, n_spans long, kept_sha256 string, kept binary"
     )
-    out = out.withColumn("doc_id", F.when(F.col("doc_id") != NULL_ID, F.col("doc_id")))
+    out = out.withColumn("doc_id", F.when(F.col("block") < null_from, F.col("doc_id"))).drop("block")
     return out if keep_bytes else out.drop("kept")
 
 

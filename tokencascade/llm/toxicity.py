@@ -39,7 +39,7 @@ import zstandard
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
-from .storage import materialize
+from .storage import materialize, release
 
 HISTORY, SHORT = 7, 2  # bytes of history in the classes' models and in the shared one
 #: Discounts of counts 1, 2 and more. Larger than counts of counts would give: what one or two documents hold says little.
@@ -358,6 +358,7 @@ def score(docs: DataFrame, labels: DataFrame, threshold: float = 0.7, fit_docs:
     sample = pack(docs.join(F.broadcast(picks.select("doc_id")), "doc_id", "left_semi"))
     rows = measure(sample, table, "_0").join(F.broadcast(picks), "doc_id").select("label", *NAMES).toPandas()
     measured = measure(packed, table)
+    release(packed, sample, counted, table)
     y = rows["label"].to_numpy(float)
     if 0 < y.sum() < len(y):
         weight = np.where(y == 1, share / y.mean(), (1 - share) / (1 - y.mean()))
