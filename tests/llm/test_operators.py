@@ -315,3 +315,58 @@ def test_pipeline_stages(spark):
     mixed = p.mixture(spark, masked, SF)
     assert mixed.columns == docs.columns and mixed.count() > 0
     assert p.tokens(spark, mixed, SF).count() == mixed.count()
+
+
+def test_pipeline_of_odd_and_empty_tables(spark, odd, tmp_path):
+    import corpus_pipeline as p
+
+    odd = odd.withColumn("_gone", F.lit(1)).withColumn("_row", F.lit("x")).withColumn("component_id", F.lit(2)).withColumn("n", F.lit(3))
+    good = odd.limit(1).withColumn("doc_id", F.lit(9).cast("long")).withColumn("text", F.lit(" ".join(f"word{i}" for i in range(80))))
+    odd = odd.union(good).union(good)
+    for name, df, rows in (("odd", odd, True), ("empty", odd.limit(0), False)):
+        df.write.parquet(f"{tmp_path}/{name}/documents.parquet")
+        docs = spark.read.parquet(f"{tmp_path}/{name}/documents.parquet")
+        for _, stage in p.STAGES[:-1]:
+            assert stage(spark, docs, str(tmp_path)).columns == odd.columns
+        out = p.run(spark, f"{tmp_path}/{name}")
+        assert (out.count() > 0) == rows and out.columns == ["doc_id", "n_tokens", "ids_sha256", "decoded_sha256"]
+    assert "5" in {str(r.doc_id) for r in p.deduplicate(spark, odd, "").collect()}
+
+
+def test_empty_tables_of_the_other_operators(spark, odd):
+    empty = odd.limit(0)
+    pages = spark.createDataFrame([], "page_id long, url string, html string, host string")
+    assert secret_scan.scan(empty).count() == html_extract.extract(pages).count() == bpe.encode(empty, _tokenizer_assets.path("word_bpe_49k.json")).count() == 0
+    assert language_id.identify(pages, odd).count() == 0
+    long = spark.createDataFrame([(1, "http://a.de/", "<html><body><p>" + "Ein langer, sehr langer Satz. " * 100_000 + "</p></body></html>")], "page_id long, url string, html string")
+    assert html_extract.extract(long).first().n_chars > 2_900_000 and language_id.identify(long, odd).count() == 1
+
+
+def test_language_posteriors_equal_brute_force(spark, docs):
+    """Evidence and priors worked out by loops over the pages, with texts that contradict what is declared."""
+    texts = {lang: docs.where(F.col("lang") == lang).first().text for lang in ("de", "en", "fr")}
+    rows = [(i, f"http://www.{h}/x", f"<html{d}><body><p>{texts[t][:400]}, a, b, c.</p></body></html>") for i, (h, d, t) in enumerate([
+        ("a.example.com", "", "de"), ("a.example.com", "", "de"), ("b.example.com", " lang='fr'", "de"), ("c.example.com", " lang='en'", "en"), ("x.de", " lang='en'", "fr"), ("x.de", "", "fr"), ("y.org", " lang='xx'", "en")])]
+    got = {r.page_id: r for r in language_id.identify(spark.createDataFrame(rows, "page_id long, url string, html string"), docs).collect()}
+    model = language_id.train(docs)
+    langs = model.languages
+    e, p, hosts = [], [], []
+    for _, url, page in rows:
+        host, domain, codes = language_id.address(url)
+        v = list(model.evidence(html_extract.main_text(page)))
+        for code, right in [(language_id.declared(page), language_id.DECLARED)] + [(c, language_id.ADDRESS) for c in codes]:
+            if code in langs:
+                v = [x + math.log(right if l == code else (1 - right) / (len(langs) - 1)) for x, l in zip(v, langs, strict=True)]
+        w = [math.exp(x - max(v)) for x in v]
+        e.append(v), p.append([x / sum(w) for x in w]), hosts.append((host, domain))
+    for i in range(len(rows)):
+        t = []
+        for k in range(len(langs)):
+            world = (sum(q[k] for q in p) + 1) / (len(rows) + len(langs))
+            same = [q[k] for j, q in enumerate(p) if hosts[j][1] == hosts[i][1] and j != i]
+            domain = (sum(same) + language_id.DOMAIN_WEIGHT * world) / (len(same) + language_id.DOMAIN_WEIGHT)
+            same = [q[k] for j, q in enumerate(p) if hosts[j][0] == hosts[i][0] and j != i]
+            t.append(e[i][k] + math.log((sum(same) + language_id.HOST_WEIGHT * domain) / (len(same) + language_id.HOST_WEIGHT)))
+        assert got[i].lang == langs[t.index(max(t))] and math.isclose(got[i].confidence, 1 / sum(math.exp(x - max(t)) for x in t), rel_tol=1e-6)
+    # the text decides against nothing, and against one contradicting sign
+    assert got[0].lang == "de" and got[2].lang == "de" and got[4].lang == "fr"

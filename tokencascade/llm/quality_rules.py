@@ -104,17 +104,16 @@ def judge(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", host_
 def keep(docs: DataFrame, bad_rate: float = 0.5) -> DataFrame:
     """The rows of ``docs`` (columns doc_id, text, source and any others) that ``judge`` keeps, all columns as they are.
 
-    A first pass finds the hosts' rates, a second measures each row again beside the row itself, so that no text is
-    shuffled as long as the host table is small enough to be broadcast.
+    The rows are measured once and written beside their measures; the hosts' rates come from the measures alone, and a
+    second read filters the rows, so that no text is shuffled as long as the host table is small enough to be broadcast.
     """
-    hosts = materialize(host_rates(measure(docs)), "hosts").select(F.col("host").alias("_h"), "rate")
+    measured = materialize(measure(docs, carry=True), "measured")
+    hosts = materialize(host_rates(measured), "hosts").select(F.col("host").alias("_h"), "rate")
     if hosts.limit(BROADCAST_HOSTS + 1).count() <= BROADCAST_HOSTS:
         hosts = F.broadcast(hosts)
-    # a filter is not pushed below a non-deterministic column, where it would repeat the nested rule expressions
-    measured = measure(docs, carry=True).withColumn("_barrier", F.rand())
     out = measured.join(hosts, F.col("host").eqNullSafe(F.col("_h")), "left")
     bad = F.col("base_failed") | ((F.col("rate") > bad_rate) & soft_failed())
-    return out.where(~bad & (F.col("_barrier") >= 0)).select("_row.*")
+    return out.where(~bad).select("_row.*")
 
 
 SQL = r"""
