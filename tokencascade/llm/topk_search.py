@@ -31,9 +31,10 @@ from pyspark.sql import functions as F
 
 from .storage import materialize
 
-LEVELS = 32  # impact levels of a block, at most
+LEVELS = 16  # impact levels of a block, at most
 FEW = 32  # possible members at which a query stops
-BATCH = 256  # queries whose scores a task holds at a time
+BATCH = 64  # queries whose scores a task holds at a time: they stay in a core's cache
+PROBE = 4  # queries that are tried for a proof before all are
 
 
 def whole_numbers(rows: list) -> np.ndarray:
@@ -84,32 +85,40 @@ class ImpactIndex:
         n, out = len(self.x), [np.empty(0, np.int64)] * len(queries)
         floor = np.full(len(queries), -np.inf) if floor is None else floor
         open_ = np.flatnonzero(self.bounds(queries) >= floor) if n else np.empty(0, np.int64)
-        small = self.x.dtype == queries.dtype == np.int64 and float(np.abs(queries.astype(float)).sum(1).max(initial=0)) * max(float(np.abs(self.x.astype(float)).max(initial=0)), 1) < 2.0**62
-        kind = np.int64 if small else object
+        reach = float(np.abs(queries.astype(float)).sum(1).max(initial=0)) * max(float(np.abs(self.x.astype(float)).max(initial=0)), 1)
+        small = self.x.dtype == queries.dtype == np.int64 and reach < 2.0**62
+        kind = (np.float64 if reach < 2.0**53 else np.int64) if small else object  # whole numbers below 2 ** 53 are exact in either
         x, queries = self.x.astype(kind), queries.astype(kind)
         segments = self.segments if small else []
         norms, sums = (np.sqrt((queries.astype(float) ** 2).sum(1)), np.abs(queries.astype(float)).sum(1)) if small else (None, None)
-        scores = np.zeros((n, len(open_)), np.int64)
+        scores = np.zeros((n, len(open_)), kind if small else np.int64)
         asked = np.ascontiguousarray(queries[open_].T)
         for lists, left, edge in segments:
             for dim, vec, value in lists:
-                scores[vec] += value[:, None] * asked[dim][None, :]
-            now = np.where(own[open_].T, -np.inf, scores.astype(float))
-            slack = np.minimum(left[:, None] * norms[open_][None, :], sums[open_][None, :] * edge) * (1 + 1e-9) + 1e-12 * np.abs(scores.astype(float)) + 1
-            kth = np.partition(now - slack, max(0, n - k), axis=0)[max(0, n - k)]
-            possible = now + slack >= np.maximum(kth, floor[open_])[None, :]
-            done = possible.sum(0) <= max(FEW, k)
+                scores[vec] += value.astype(kind)[:, None] * asked[dim][None, :]
+            for some in (np.arange(min(PROBE, len(open_))), np.arange(len(open_))):
+                part, which = scores[:, some].astype(float), open_[some]
+                slack = np.minimum(left[:, None] * norms[which][None, :], sums[which][None, :] * edge) * (1 + 1e-9) + 1e-12 * np.abs(part) + 1
+                now = np.where(own[which].T, -np.inf, part)
+                kth = np.partition(now - slack, max(0, n - k), axis=0)[max(0, n - k)]
+                possible = now + slack >= np.maximum(kth, floor[which])[None, :]
+                done = possible.sum(0) <= max(FEW, k)
+                if not done.any():
+                    break
+            if not done.any():
+                continue
             for c in np.flatnonzero(done):
                 out[open_[c]] = np.flatnonzero(possible[:, c] & ~own[open_[c]])
-            open_, scores, asked = open_[~done], scores[:, ~done], np.ascontiguousarray(asked[:, ~done])
+            open_, scores, asked = open_[~done], np.ascontiguousarray(scores[:, ~done]), np.ascontiguousarray(asked[:, ~done])
             if not len(open_):
                 break
         for q in open_:
             out[q] = np.flatnonzero(~own[q])
         result = []
         for q, places in enumerate(out):
-            exact = (x[places] * queries[q]).sum(1) if len(places) else np.empty(0, np.int64)
-            order = sorted(range(len(places)), key=lambda i: (-exact[i], ids[places[i]]))[:k]
+            exact = x[places] @ queries[q] if len(places) else np.empty(0, np.int64)
+            few = np.flatnonzero(exact >= np.sort(exact)[-k]) if len(places) > k else np.arange(len(places))
+            order = sorted(few.tolist(), key=lambda i: (-int(exact[i]), ids[places[i]]))[:k]
             result.append((places[order], exact[order]))
         return result
 
