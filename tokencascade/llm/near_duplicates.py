@@ -213,11 +213,13 @@ def _links(docs: DataFrame, candidates: DataFrame, size: int, percent: int, chun
     sizes = candidates.groupBy("component").agg(F.count("*").alias("n"), *first)
     sizes = materialize(sizes.select("component", F.ceil(F.col("n") / chunk).cast("int").alias("k"), F.array_distinct(F.array(*[f"h{h}" for h in range(HUBS)])).alias("hubs")), "sizes")
     placed = candidates.join(sizes.select("component", "k"), "component").select(F.col("node").alias("doc_id"), "component", "k", F.pmod(F.xxhash64("node"), F.col("k")).cast("int").alias("c"))
-    placed = materialize(placed, "placed")
+    # the texts of candidates, once: what is compared later is read from here
+    texts = materialize(docs.join(placed, "doc_id"), "texts")
     crowded = sizes.where("k > 1")
-    hubs = crowded.select(F.explode("hubs").alias("doc_id"), "component", "k").select("doc_id", "component", F.explode(F.sequence(F.lit(0), F.col("k") - 1)).alias("c"), F.lit(True).alias("hub"))
-    texts = docs.join(placed.select("doc_id", "component", "c", F.lit(False).alias("hub")).union(hubs), "doc_id")
-    found = materialize(texts.groupBy("component", "c").applyInPandas(_compare(size, percent), result), "compared")
+    hubs = crowded.select(F.explode("hubs").alias("doc_id"), "k").withColumn("c", F.explode(F.sequence(F.lit(0), F.col("k") - 1))).select("doc_id", F.col("c").alias("to"))
+    own = texts.select("doc_id", "text", "component", "c", F.lit(False).alias("hub"))
+    guests = texts.where("k > 1").join(hubs, "doc_id").select("doc_id", "text", "component", F.col("to").alias("c"), F.lit(True).alias("hub"))
+    found = materialize(own.union(guests).groupBy("component", "c").applyInPandas(_compare(size, percent), result), "compared")
     links = found.where("kind = 0").select("a", "b")
     if not crowded.limit(1).count():
         return links
@@ -231,10 +233,10 @@ def _links(docs: DataFrame, candidates: DataFrame, size: int, percent: int, chun
     blocks = left.groupBy("component").agg(F.ceil(F.count("*") / chunk).cast("int").alias("m"))
     blocks = materialize(blocks.join(crowded.select("component", "k"), "component"), "blocks")
     some = left.join(blocks, "component").select("doc_id", "component", F.explode(F.sequence(F.lit(0), F.col("k") - 1)).alias("c"), F.pmod(F.xxhash64("doc_id", F.lit(1)), F.col("m")).cast("int").alias("o"))
-    every = placed.join(blocks.select("component", "m"), "component").select("doc_id", "component", "c", F.explode(F.sequence(F.lit(0), F.col("m") - 1)).alias("o"))
-    pairs = some.union(every).distinct()
-    texts = docs.join(pairs, "doc_id").withColumn("hub", F.lit(False))
-    return links.union(texts.groupBy("component", "c", "o").applyInPandas(_compare(size, percent), result).where("kind = 0").select("a", "b"))
+    every = texts.select("doc_id", "component", "c").distinct().join(blocks.select("component", "m"), "component").select("doc_id", "component", "c", F.explode(F.sequence(F.lit(0), F.col("m") - 1)).alias("o"))
+    pairs = some.union(every).distinct().withColumnsRenamed({"component": "of", "c": "at"})
+    rest = texts.where("k > 1").select("doc_id", "text", "component").join(pairs, "doc_id").select("doc_id", "text", "component", F.col("at").alias("c"), "o", F.lit(False).alias("hub"))
+    return links.union(rest.groupBy("component", "c", "o").applyInPandas(_compare(size, percent), result).where("kind = 0").select("a", "b"))
 
 
 def near_duplicates(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", size: int = 5, percent: int = 80,
