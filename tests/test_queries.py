@@ -8,7 +8,6 @@ from tokencascade.queries import QUERIES, SQL
 from .conftest import SF
 
 TABLES = "region nation customer supplier part orders lineitem events documents pages benchmark labels conversations".split()
-SLOW = {"macro_scores", "micro_scores", "system_ranking", "score_ranges", "results_table", "error_items", "revision_ablation"}
 
 
 @pytest.fixture(scope="module")
@@ -25,7 +24,7 @@ def plain(v):
     return None if isinstance(v, float) and math.isnan(v) else round(v, 9) if isinstance(v, float) else v
 
 
-@pytest.mark.parametrize("name", sorted(set(SQL) - SLOW))
+@pytest.mark.parametrize("name", sorted(SQL))
 def test_equals_oracle(spark, duck, name):
     df = QUERIES[name](spark, SF)
     cols = sorted(df.columns)

@@ -87,4 +87,36 @@ PLANTS: tuple[tuple, ...] = (
     ("web", "d.h. so", ("d.", "h.", "so"), ("d", ".", "h", ".", "so"), None, None, "abbreviation", ""),
     ("web", "https://example.org/a-b.c", ("https://example.org/a-b.c",), ("https", ":", "//example", ".", "org/a", "-", "b", ".", "c"), None, None, "url", ""),
     ("web", "Mein StudentInnen Rat", ("Mein", "StudentInnen", "Rat"), None, None, None, "internal_i", ""),
+    ("cmc", "C&A", ("C&A",), None, None, None, "amp_plus_name", ""),
+    ("cmc", "MySpace", ("MySpace",), None, None, None, "camel_name", ""),
+    ("cmc", "emojiQcatFaceWithWrySmile", ("emojiQcatFaceWithWrySmile",), None, None, None, "emoji_name", ""),
+    ("cmc", "so #lyrik", ("so", "#lyrik"), None, None, None, "hashtag", ""),
+    ("cmc", "ja aka nein", ("ja", "aka", "nein"), None, None, None, "netspeak", ""),
+    ("cmc", "da --> dort", ("da", "-->", "dort"), ("da", "-", "-", ">", "dort"), None, None, "arrow", ""),
+    ("cmc", "na...", ("na", "..."), ("na", ".", ".", "."), None, None, "ellipsis", ""),
+    ("cmc", "ja :3", ("ja", ":3"), ("ja", ":", "3"), None, None, "emoticon", ""),
+    ("cmc", "xD", ("xD",), None, None, None, "emoticon", ""),
+    ("web", "<!-- a --> b", ("<!-- a -->", "b"), ("<", "!", "-", "-", "a", "-", "-", ">", "b"), None, None, "xml_tag", ""),
+    ("web", "Prof. Wolf", ("Prof.", "Wolf"), ("Prof", ".", "Wolf"), None, None, "abbreviation", ""),
+    ("web", "Dipl.-Ing. Wolf", ("Dipl.-Ing.", "Wolf"), ("Dipl", ".", "-", "Ing", ".", "Wolf"), None, None, "abbreviation", ""),
+    ("web", "(so)", ("(", "so", ")"), None, None, None, "bracket", ""),
+    ("web", "„so“", ("„", "so", "“"), ("„so“",), None, None, "quote", ""),
+    ("web", "'Hallo'", ("'", "Hallo", "'"), None, None, None, "quote", ""),
+    ("web", "am 1/2 Tag", ("am", "1/2", "Tag"), None, None, None, "fraction", ""),
+    ("web", "-3,5e+7", ("-3,5e+7",), ("-", "3", ",", "5e", "+", "7"), None, None, "number", ""),
+    ("web", "bild.jpg", ("bild.jpg",), ("bild", ".", "jpg"), None, None, "file_name", ""),
+    ("web", "a@b.de", ("a@b.de",), ("a@b", ".", "de"), None, None, "email", ""),
+    ("web", "www.example.org/x", ("www.example.org/x",), ("www", ".", "example", ".", "org/x"), None, None, "url", ""),
+    ("web", "shop.example.de", ("shop.example.de",), ("shop", ".", "example", ".", "de"), None, None, "url", ""),
 )
+
+#: Classes of the tokens that the revised rules make of a plant, where they are not one token of its class. Fixed values.
+CLASSES: dict[str, tuple[str, ...]] = {
+    "deineMutter": ("camel_part", "camel_part"), "*kopfkraatz*": ("symbol", "action_word", "symbol"), "Thomas&Peter": ("word", "symbol", "word"),
+    "Was?!?": ("word", "punct_run"), "Ende.Dann": ("word",), "um 12:30 los": ("word", "time", "word"), "Herford–Lage–Detmold": ("word", "dash", "word", "dash", "word"),
+    "Seiten 3-5": ("word", "word"), "bis zum.": ("word", "word", "punct"), "am 3. Juli": ("word", "ordinal", "word"), "Muster2007": ("word",),
+    "2016-05-15": ("date_part",) * 3, "80kg": ("number", "unit"), "d.h. so": ("abbreviation", "abbreviation", "word"), "Mein StudentInnen Rat": ("word", "internal_i", "word"),
+    "so #lyrik": ("word", "hashtag"), "ja aka nein": ("word", "netspeak", "word"), "da --> dort": ("word", "arrow", "word"), "na...": ("word", "ellipsis"), "ja :3": ("word", "emoticon"),
+    "<!-- a --> b": ("xml_tag", "word"), "Prof. Wolf": ("abbreviation", "word"), "Dipl.-Ing. Wolf": ("abbreviation", "word"), "(so)": ("bracket", "word", "bracket"),
+    "„so“": ("quote", "word", "quote"), "'Hallo'": ("quote", "word", "quote"), "am 1/2 Tag": ("word", "fraction", "word"),
+}

@@ -9,6 +9,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from ..operators.tokenizer import tokenize
+from ..sources.shared import new_path
 
 EVENTS = "event_id long, ts timestamp, user_id long, event_type string, value double, props string"
 
@@ -35,8 +36,9 @@ def once_only(stream: DataFrame, key: str = "event_id", late: str = "10 minutes"
     return stream.withWatermark("ts", late).dropDuplicatesWithinWatermark([key])
 
 
-def running_vocabulary(tokens: DataFrame) -> DataFrame:
-    """(token, n) so far, updated with each micro-batch: one counter a token in state, dropped a day after its last use."""
+def running_vocabulary(tokens: DataFrame, keep_ms: int | None = 86_400_000) -> DataFrame:
+    """(token, n) so far, updated with each micro-batch: one counter a token in state, dropped ``keep_ms`` after its last
+    use, or never where that is None (a stream that is to end by itself must not wait for timeouts)."""
 
     def count(key: tuple, batches: Iterator[pd.DataFrame], state) -> Iterator[pd.DataFrame]:
         if state.hasTimedOut:
@@ -44,7 +46,27 @@ def running_vocabulary(tokens: DataFrame) -> DataFrame:
             return
         n = (state.get[0] if state.exists else 0) + sum(map(len, batches))
         state.update((n,))
-        state.setTimeoutDuration(86_400_000)
+        if keep_ms is not None:
+            state.setTimeoutDuration(keep_ms)
         yield pd.DataFrame({"token": [key[0]], "n": [n]})
 
-    return tokens.groupBy("token").applyInPandasWithState(count, "token string, n long", "n long", "update", "ProcessingTimeTimeout")
+    return tokens.groupBy("token").applyInPandasWithState(count, "token string, n long", "n long", "update", "NoTimeout" if keep_ms is None else "ProcessingTimeTimeout")
+
+
+def events(spark, sf_dir: str) -> DataFrame:
+    """The events table, a file or a folder of them, as a stream of files. A stream's path must be a folder or a pattern, so
+    the name is written as a pattern that fits it alone."""
+    return spark.readStream.schema(EVENTS).parquet(f"{sf_dir}/event[s].parquet")
+
+
+def drained(stream: DataFrame, mode: str = "append") -> DataFrame:
+    """All that a stream gives until its source is used up, written batch by batch in the shared folder and read back; in
+    mode 'complete' the last batch, which is the whole result."""
+    spark = stream.sparkSession
+    path = new_path(spark, "stream")
+
+    def sink(batch: DataFrame, number: int) -> None:
+        batch.write.mode("overwrite").parquet(f"{path}/rows" if mode == "complete" else f"{path}/rows/batch={number}")
+
+    stream.writeStream.outputMode(mode).foreachBatch(sink).option("checkpointLocation", f"{path}/state").trigger(availableNow=True).start().awaitTermination()
+    return spark.read.schema(stream.schema).parquet(f"{path}/rows")
