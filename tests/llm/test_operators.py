@@ -370,3 +370,25 @@ def test_language_posteriors_equal_brute_force(spark, docs):
         assert got[i].lang == langs[t.index(max(t))] and math.isclose(got[i].confidence, 1 / sum(math.exp(x - max(t)) for x in t), rel_tol=1e-6)
     # the text decides against nothing, and against one contradicting sign
     assert got[0].lang == "de" and got[2].lang == "de" and got[4].lang == "fr"
+
+
+def test_verdicts_settled_by_the_bound_are_those_of_the_full_count(spark):
+    import random
+
+    r = random.Random(5)
+    texts = [None, "", "a b c " * 20, "a " * 49, "a " * 50]
+    for n in (49, 50, 51, 60, 100, 400):
+        for distinct in (2, 5, 20, 40, 100, 300):
+            texts.append(" ".join(str(r.randrange(distinct)) for _ in range(n)))
+            texts.append(" ".join(str(i % distinct) if i < n // 2 else f"u{i}" for i in range(n)))
+            texts.append(" ".join(f"x y z u{i}" for i in range(n // 4)))
+    docs = spark.createDataFrame([(i, t, "h") for i, t in enumerate(texts)], "doc_id long, text string, source string")
+    full = {x.doc_id: x for x in quality_rules.measure(docs).collect()}
+    quick = {x.doc_id: x for x in quality_rules.measure(docs, verdict_only=True).collect()}
+    for i, t in enumerate(texts):
+        words = (t or "").split()
+        windows = [tuple(words[j : j + 3]) for j in range(len(words) - 2)]
+        covered = {j + k for j, w in enumerate(windows) if windows.count(w) > 1 for k in range(3)}
+        assert full[i].n_repeat_words == len(covered)
+        assert quick[i].base_failed == full[i].base_failed == (len(words) < 50 or 2 * len(covered) > len(words))
+        assert quick[i].n_repeat_words in (None, len(covered))

@@ -23,14 +23,12 @@ SYMBOLS = "#*$%&|<>"
 BROADCAST_HOSTS = 20_000
 
 
-def _repeat_words(words: str) -> tuple[Column, Column, Column]:
+def _repeat_words(hashes: str, wanted: Column) -> tuple[Column, Column, Column]:
     """Columns, each built on the one before: sorted (hash, place) of 3-word windows, places of windows found more than
-    once, and the number of words those windows cover."""
-    places = F.when(F.size(words) >= 3, F.sequence(F.lit(0), F.size(words) - 3)).otherwise(F.array().cast("array<int>"))
-    at = lambda i: F.get(F.col(words), i)
-    pairs = F.array_sort(F.transform(places, lambda i: F.struct(F.xxhash64(at(i), at(i + 1), at(i + 2)).alias("h"), i.alias("i"))))
+    once, and the number of words those windows cover. Sorting is the dear part: it is done only where ``wanted``."""
+    pairs = F.when(wanted, F.sort_array(F.transform(hashes, lambda h, i: F.struct(h.alias("h"), i.alias("i")))))
     same = lambda x, j: x["h"] == F.get(F.col("_pairs"), j)["h"]
-    found = F.array_sort(F.transform(F.filter("_pairs", lambda x, j: same(x, j - 1) | same(x, j + 1)), lambda x: x["i"]))
+    found = F.sort_array(F.transform(F.filter("_pairs", lambda x, j: same(x, j - 1) | same(x, j + 1)), lambda x: x["i"]))
     covered = F.aggregate(
         F.transform("_found", lambda x, j: F.least(F.lit(3), F.coalesce(F.get(F.col("_found"), j + 1) - x, F.lit(3)))),
         F.lit(0), lambda a, x: a + x,
@@ -38,14 +36,23 @@ def _repeat_words(words: str) -> tuple[Column, Column, Column]:
     return pairs, found, covered
 
 
-def measure(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", host_col: str = "source", carry: bool = False) -> DataFrame:
+def measure(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", host_col: str = "source", carry: bool = False, verdict_only: bool = False) -> DataFrame:
     """(doc_id, host, n_words, word_chars, n_symbols, n_dup_lines, n_repeat_words, n_lines, base_failed) per row, and with ``carry`` the whole
-    input row as struct _row."""
+    input row as struct _row.
+
+    A text whose windows are all distinct repeats no word. With ``verdict_only`` n_repeat_words is also left null where it
+    cannot decide base_failed: in short texts, and where d surplus windows (windows less distinct ones) are too few. At
+    most 2d windows have an equal one, and they cover at most 6d words, which is half the text only if 12d > n_words."""
     text = F.coalesce(F.col(text_col), F.lit(""))
     df = docs.select(F.col(id_col).alias("doc_id"), F.col(host_col).cast("string").alias("host"), text.alias("_t"), *([F.struct("*").alias("_row")] if carry else []))
     df = df.withColumn("_w", F.filter(F.split("_t", SPACE), lambda x: x != ""))
     df = df.withColumn("_lines", F.filter(F.split("_t", "\n"), lambda x: x.rlike(r"[^\x20\x09-\x0D]")))
-    pairs, found, covered = _repeat_words("_w")
+    places = F.when(F.size("_w") >= 3, F.sequence(F.lit(0), F.size("_w") - 3)).otherwise(F.array().cast("array<int>"))
+    at = lambda i: F.get(F.col("_w"), i)
+    df = df.withColumn("_h", F.transform(places, lambda i: F.xxhash64(at(i), at(i + 1), at(i + 2))))
+    df = df.withColumn("_surplus", F.size("_h") - F.size(F.array_distinct("_h")))
+    wanted = (F.size("_w") >= 50) & (12 * F.col("_surplus") > F.size("_w")) if verdict_only else F.col("_surplus") > 0
+    pairs, found, covered = _repeat_words("_h", wanted)
     df = df.withColumn("_pairs", pairs).withColumn("_found", found)
     df = df.select(
         "doc_id", "host", *(["_row"] if carry else []),
@@ -53,10 +60,10 @@ def measure(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", hos
         F.length(F.array_join("_w", "")).cast("long").alias("word_chars"),
         (F.length("_t") - F.length(F.translate("_t", SYMBOLS, ""))).cast("long").alias("n_symbols"),
         (F.size("_lines") - F.size(F.array_distinct("_lines"))).cast("long").alias("n_dup_lines"),
-        covered.cast("long").alias("n_repeat_words"),
+        (covered if verdict_only else F.coalesce(covered, F.lit(0))).cast("long").alias("n_repeat_words"),
         F.size("_lines").cast("long").alias("n_lines"),
     )
-    return df.withColumn("base_failed", (F.col("n_words") < 50) | (100 * F.col("n_repeat_words") > 50 * F.col("n_words")))
+    return df.withColumn("base_failed", (F.col("n_words") < 50) | F.coalesce(100 * F.col("n_repeat_words") > 50 * F.col("n_words"), F.lit(False)))
 
 
 def soft_failed() -> Column:
@@ -107,11 +114,11 @@ def keep(docs: DataFrame, bad_rate: float = 0.5) -> DataFrame:
     A first pass finds the hosts' rates, a second measures each row again beside the row itself, so that no text is
     shuffled as long as the host table is small enough to be broadcast.
     """
-    hosts = materialize(host_rates(measure(docs)), "hosts").select(F.col("host").alias("_h"), "rate")
+    hosts = materialize(host_rates(measure(docs, verdict_only=True)), "hosts").select(F.col("host").alias("_h"), "rate")
     if hosts.limit(BROADCAST_HOSTS + 1).count() <= BROADCAST_HOSTS:
         hosts = F.broadcast(hosts)
     # a filter is not pushed below a non-deterministic column, where it would repeat the nested rule expressions
-    measured = measure(docs, carry=True).withColumn("_barrier", F.rand())
+    measured = measure(docs, carry=True, verdict_only=True).withColumn("_barrier", F.rand())
     out = measured.join(hosts, F.col("host").eqNullSafe(F.col("_h")), "left")
     bad = F.col("base_failed") | ((F.col("rate") > bad_rate) & soft_failed())
     return out.where(~bad & (F.col("_barrier") >= 0)).select("_row.*")
