@@ -106,3 +106,17 @@ def test_stream_equals_batch(spark, tmp_path):
     run.awaitTermination(120)
     batch = stream.class_counts(stream.token_stream(spark.read.parquet(f"{SF}/events.parquet").select("event_id", "ts", "props")))
     assert sorted(map(tuple, spark.table("counted").collect())) == sorted(map(tuple, batch.collect()))
+
+
+def test_plain_words_are_set_aside_and_nothing_else(spark):
+    """Runs of plain words pass by the rules in one segment; words of lists, and what a rule reads from a neighbour, do not change."""
+    from tokencascade.functions.rules import plain_words, rules
+
+    plain = tokenizer._python(plain_words(rules()).pattern.replace(r"\z", r"\Z"))
+    assert [m[0] for m in plain.finditer("so ja aka nein  Wort. am 3. Mai xD gut\n")] == ["so ja ", "nein  ", "am ", "Mai ", "gut\n"]
+    assert plain_words(rules(lexicons={"netspeak": ("na ja",)})) is None
+    texts = ["am 3. so ja 3.", "aka Aka lol. so\n 's ist", "max [at] so [dot] de ja", "'so ja' er'", "XD so xD", "so , ja 3.\n wort", "a B c", "ja"]
+    for options in ({}, {"profile": "submission"}, {"lexicons": {"netspeak": ("so", "ja"), "multi_dot": ("wo",)}}):
+        for text in texts:
+            r = tokenizer.token_arrays(spark.createDataFrame([(text,)], "text string"), **options).first()
+            assert [(x.token, x.token_class) for x in r.tokens] == tokenizer.python_tokens(text, rules(**options)), (text, options)

@@ -10,15 +10,20 @@ SET_OFF = r"""([.!?,:;+*()"' -])"""
 SET_OFF_BACKSLASH = r"""([.!?,:;+*()\\"' -])"""
 
 
+def _pattern(backslash: bool) -> str:
+    """The class without its blank, at which the line is split anyhow."""
+    return (SET_OFF_BACKSLASH if backslash else SET_OFF).replace("' -", "'-")
+
+
 def baseline_arrays(df: DataFrame, text_col: str = "text", out: str = "tokens", backslash: bool = False) -> DataFrame:
     """``df`` with ``out``: tokens of all lines in order; a line that is one tag is passed over as a whole."""
-    line = lambda x: F.when(x.rlike(r"^<[^>]+>$"), F.array(x)).otherwise(F.split(F.regexp_replace(x, SET_OFF_BACKSLASH if backslash else SET_OFF, " $1 "), r"\s+"))
+    line = lambda x: F.when(x.rlike(r"^<[^>]+>$"), F.array(x)).otherwise(F.split(F.regexp_replace(x, _pattern(backslash), " $1 "), r"\s+"))
     return df.withColumn(out, F.filter(F.flatten(F.transform(F.split(text_col, "\n"), line)), lambda x: x != ""))
 
 
 def baseline_tokenize(df: DataFrame, text_col: str = "text", keys: tuple[str, ...] = ("doc_id",), backslash: bool = False) -> DataFrame:
     """(keys, line_no, token_no, token), both numbers from 0, lines with no token left out."""
-    pattern = SET_OFF_BACKSLASH if backslash else SET_OFF
+    pattern = _pattern(backslash)
     lines = df.select(*keys, F.posexplode_outer(F.split(text_col, "\n")).alias("line_no", "line")).where("line is not null")
     tokens = F.when(F.col("line").rlike(r"^<[^>]+>$"), F.array("line")).otherwise(F.split(F.regexp_replace("line", pattern, " $1 "), r"\s+"))
     rows = lines.select(*keys, "line_no", F.posexplode_outer(F.filter(tokens, lambda x: x != "")).alias("token_no", "token"))

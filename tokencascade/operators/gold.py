@@ -20,7 +20,7 @@ PAGES = 10**12  # keys of pages begin here
 
 def carriers(text: str):
     """The words of a text that every tokenizer leaves whole: small letters, the first perhaps a capital."""
-    return F.filter(F.split(text, r"[\s ]+"), lambda x: x.rlike(r"^\p{Lu}?\p{Ll}{2,}$"))
+    return F.regexp_extract_all(text, F.lit(r"(?<![^\s\u00a0])\p{Lu}?\p{Ll}{2,}+(?![^\s\u00a0])"), 0)
 
 
 def plants(spark: SparkSession) -> DataFrame:
