@@ -1,6 +1,7 @@
 import re
 
 import pytest
+from pyspark.sql import functions as F
 
 from tokencascade.functions.rules import rules
 from tokencascade.operators import baseline, evaluate, mining, tokenizer
@@ -120,3 +121,13 @@ def test_plain_words_are_set_aside_and_nothing_else(spark):
         for text in texts:
             r = tokenizer.token_arrays(spark.createDataFrame([(text,)], "text string"), **options).first()
             assert [(x.token, x.token_class) for x in r.tokens] == tokenizer.python_tokens(text, rules(**options)), (text, options)
+
+
+def test_python_executor_holds_few_texts_at_a_time(spark):
+    """Batches go back every so many characters; rows, nulls and other columns stay."""
+    df = spark.createDataFrame([(i, "Am 3. Mai, d.h. 80kg." if i % 5 else None) for i in range(40)], "doc_id long, text string").coalesce(1)
+    whole = tokenizer.tokenize(df).orderBy("doc_id", "token_no").collect()
+    for at_once in (1, 50, 10**6):
+        assert tokenizer.tokenize_pandas(df, at_once=at_once).orderBy("doc_id", "token_no").collect() == whole
+    rows = tokenizer.tokenize_pandas(df.withColumn("n", F.array(F.lit(1))), keys=("doc_id", "n"), explode=False, at_once=50).collect()
+    assert [(r.doc_id, r.n, len(r.tokens)) for r in rows] == [(i, [1], 9 if i % 5 else 0) for i in range(40)]
