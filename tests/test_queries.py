@@ -52,3 +52,8 @@ def test_letter_dots_of_whole_texts(spark, duck, tmp_path):
     duck.execute(f"create or replace temp view documents as select * from '{tmp_path}/documents.parquet/*.parquet'")
     assert sorted(duck.execute(SQL["mark_letter_dot_documents"]).fetchall()) == [tuple(r) for r in got]
     duck.execute("drop view temp.documents")
+
+
+@pytest.mark.parametrize("name", ["lexicon_sizes", "rule_table", "udtf_tokens", "sql_tokenize", "published_ranking", "published_macro", "published_harmonic", "published_error_sums", "worked_examples"])
+def test_reads_a_given_table(spark, name):
+    assert "FileScan parquet" in QUERIES[name](spark, SF)._jdf.queryExecution().executedPlan().toString()
