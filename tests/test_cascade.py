@@ -131,3 +131,22 @@ def test_python_executor_holds_few_texts_at_a_time(spark):
         assert tokenizer.tokenize_pandas(df, at_once=at_once).orderBy("doc_id", "token_no").collect() == whole
     rows = tokenizer.tokenize_pandas(df.withColumn("n", F.array(F.lit(1))), keys=("doc_id", "n"), explode=False, at_once=50).collect()
     assert [(r.doc_id, r.n, len(r.tokens)) for r in rows] == [(i, [1], 9 if i % 5 else 0) for i in range(40)]
+
+
+def test_dictionary_counts_equal_boundary_counts(spark):
+    """Counted where the tokens are made, in parts of any size, with nulls, empty texts and tokens; nothing but counts shuffles."""
+    texts = ["Am 3. Mai, d.h. 80kg.", None, "", "max (at) example (dot) org <a b='c d'>3.  x</a>", "😀\u00a0ab", "so ja nein"] * 7
+    rows = [("ab"[i % 2], t, (t or "").split(" ") + ["", "x y"][: i % 3], [t] if t and i % 4 else None) for i, t in enumerate(texts)]
+    df = spark.createDataFrame(rows, "dataset string, text string, gold array<string>, baseline array<string>").coalesce(1)
+    arrays = df
+    for p in ("submission", "revised"):
+        arrays = tokenizer.token_arrays(arrays, "text", p, profile=p).withColumn(p, F.transform(p, lambda t: t["token"]))
+    want = sorted(map(tuple, evaluate.boundary_counts(arrays, ("submission", "revised")).collect()))
+    base = sorted(map(tuple, evaluate.boundary_counts(df.where("baseline is not null"), ("baseline",)).collect()))
+    for at_once in (1, 30, 10**6):
+        got = evaluate.dictionary_counts(df, (), ("submission", "revised"), at_once=at_once)
+        assert sorted(map(tuple, got.collect())) == want
+        got = evaluate.dictionary_counts(df.where("baseline is not null"), ("baseline",), (), at_once=at_once)
+        assert sorted(map(tuple, got.collect())) == base
+    plan = evaluate.dictionary_counts(df, ("baseline",), ("revised",))._jdf.queryExecution().executedPlan().toString()
+    assert "MapInArrow" in plan and "ArrowEvalPython" not in plan
