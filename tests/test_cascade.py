@@ -150,3 +150,17 @@ def test_dictionary_counts_equal_boundary_counts(spark):
         assert sorted(map(tuple, got.collect())) == base
     plan = evaluate.dictionary_counts(df, ("baseline",), ("revised",))._jdf.queryExecution().executedPlan().toString()
     assert "MapInArrow" in plan and "ArrowEvalPython" not in plan
+
+
+def test_dictionary_agrees_in_the_row(spark, tmp_path):
+    """Tokens of both executors are compared in the row: no join or exchange of them, and texts of one key do not mix."""
+    from tokencascade.queries import QUERIES
+
+    texts = ["Am 3. Mai\u2028 und 3.\u2028", "٣:٤٥ ٣.٤ und 3.\r\n<b>x</b>", None, "", " \n", "das ist 'so'\u2029 3.", "so. So, a.b.c. 12.5.2016 80kg ;-) A&B"]
+    spark.createDataFrame([(1, 1, t) for t in texts], "conv_id long, turn int, text string").write.parquet(f"{tmp_path}/conversations.parquet")
+    spark.createDataFrame([(1, t) for t in texts], "doc_id long, text string").write.parquet(f"{tmp_path}/documents.parquet")
+    spark.createDataFrame([(1, t) for t in texts], "page_id long, html string").write.parquet(f"{tmp_path}/pages.parquet")
+    df = QUERIES["dictionary_agrees"](spark, str(tmp_path))
+    plan = df._jdf.queryExecution().executedPlan().toString()
+    assert "Join" not in plan and "collect_list" not in plan and "hashpartitioning" not in plan
+    assert sorted(map(tuple, df.collect())) == [("conversations", 0), ("documents", 0), ("pages", 0)]
