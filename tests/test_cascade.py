@@ -1,5 +1,6 @@
 import re
 
+import pyarrow as pa
 import pytest
 from pyspark.sql import functions as F
 
@@ -152,6 +153,38 @@ def test_dictionary_counts_equal_boundary_counts(spark):
     assert "MapInArrow" in plan and "ArrowEvalPython" not in plan
 
 
+ODD = ["Am 3. Mai\u2028 und\u2029 3.\x85 so", "3.\u00a0 Mai 12. \u00a0x", "max [at] example [dot] org a@b.de", "<a b='c d'>\n<x>\r\nvor <b> x\n<y>\x85", None, "", " \n\t", "\u00a0", "Äß ÷x é× Ωμέγα naïve œuvre",
+       "lol lolita xd Xd XD :D km kmh nein-ja d.h. dh.", "3.", "3. ", "a\x0bb\x0cc\x1cd", "x  \n 4.  \n y", "<!-- a --> b < c", "\x00 😀é ١. x"]
+
+
+def test_sizes_by_distinct_chunks_equal_those_of_the_texts(spark):
+    """Cut at the bytes of all texts at once, from any place of an array: the same tokens as text by text, also those of the baseline in Spark."""
+    some = [tuple(rules(profile=p)) for p in ("submission", "revised")]
+    texts = ODD + [t for _, t, _ in EXAMPLES] + [f"so {p[1]} ja. {p[1]}" for p in PLANTS]
+    base = baseline.baseline_arrays(spark.createDataFrame(list(enumerate(texts)), "i int, text string")).orderBy("i").collect()
+    assert [r.tokens or [] for r in base] == [baseline.python_tokens(t) for t in texts]
+    want = [[tokenizer.bare_lengths(x for x, _ in tokenizer.python_tokens(t, r)) for t in texts] for r in some] + [[tokenizer.bare_lengths(r.tokens or []) for r in base]]
+    sizes = evaluate.Sizes(tuple(some), True)
+    for start, end in [(0, len(texts)), *((i, i + 2) for i in range(len(texts) - 1)), (3, 3)]:
+        got = list(sizes.texts(pa.array(["3. ", *texts, "x"]).slice(start + 1, end - start)))
+        assert [(a.tolist(), n.tolist()) for a, n in got] == [([x for t in w[start:end] for x in t], [len(t) for t in w[start:end]]) for w in want]
+
+
+def test_plain_words_reach_no_rule_and_no_dictionary(spark):
+    """Score queries: words that no rule matches cost no look-up, however many there are, and the baseline's tokens are not made by Spark."""
+    from tokencascade.queries import QUERIES
+
+    sizes = evaluate.Sizes(tuple(tuple(rules(profile=p)) for p in ("submission", "revised")), True)
+    words = ["".join(chr(97 + i // 26**k % 26) for k in range(4)) + "ende" for i in range(20_000)]
+    got = list(sizes.texts(pa.array([" ".join(words), "Äußerst lol", "x" * 10**6])))
+    assert [(a.tolist(), n.tolist()) for a, n in got] == [([8] * 20_000 + [7, 3, 10**6], [20_000, 2, 1])] * 3 and list(sizes.known) == ["lol"]
+    # a rule of which nothing is known, or with entries that a longer word may begin with, sends every chunk to the dictionary
+    listed = rules(lexicons={"multi_dot": ["so"]})
+    assert evaluate.Sizes((tuple(listed),), False).listed is None and [a.tolist() for a, _ in evaluate.Sizes((tuple(listed),), False).texts(pa.array(["sofort anders"]))] == [tokenizer.bare_lengths(x for x, _ in tokenizer.python_tokens("sofort anders", listed))]
+    plan = QUERIES["score_ranges"](spark, SF)._jdf.queryExecution().executedPlan().toString()
+    assert "MapInArrow" in plan and "baseline#" not in plan
+
+
 def test_dictionary_agrees_in_the_row(spark, tmp_path):
     """Tokens of both executors are compared in the row: no join or exchange of them, and texts of one key do not mix."""
     from tokencascade.queries import QUERIES

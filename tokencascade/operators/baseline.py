@@ -2,6 +2,8 @@
 
 from __future__ import annotations
 
+import re
+
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
@@ -21,6 +23,17 @@ def baseline_arrays(df: DataFrame, text_col: str = "text", out: str = "tokens",
     return df.withColumn(out, F.filter(F.flatten(F.transform(F.split(text_col, "\n"), line)), lambda x: x != ""))
 
 
+#: A line that is one tag, which Java lets a line end stand behind.
+_TAG = re.compile(r"<[^>]+>(?:\r\n|[\r\x85\u2028\u2029])?\Z")
+_SET_OFF, _BLANKS = re.compile(_pattern(False)), re.compile(r"[ \t\n\x0b\f\r]+")
+
+
+def python_tokens(text: str | None) -> list[str]:
+    """The tokens of baseline_arrays for one text in Python. Those of a text are those of its chunks where it holds no ``<``."""
+    lines = (text or "").split("\n")
+    return [t for x in lines for t in ([x] if _TAG.match(x) else _BLANKS.split(_SET_OFF.sub(r" \1 ", x))) if t]
+
+
 def baseline_tokenize(df: DataFrame, text_col: str = "text", keys: tuple[str, ...] = ("doc_id",), backslash: bool = False) -> DataFrame:
     """(keys, line_no, token_no, token), both numbers from 0, lines with no token left out."""
     pattern = _pattern(backslash)
